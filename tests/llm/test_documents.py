@@ -1,0 +1,163 @@
+"""Text operators against plain versions on small, hostile tables."""
+
+import base64
+import hashlib
+import random
+import re
+
+from derivex import _tokenizer_assets
+import pytest
+import tiktoken
+from pyspark.sql import types as T
+
+from derivex.llm import bpe, exact, mixing, quality, secrets
+
+SCHEMA = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("text", T.StringType()), T.StructField("lang", T.StringType()), T.StructField("source", T.StringType()), T.StructField("ids", T.StringType()), T.StructField("size", T.LongType())])
+
+
+def texts() -> list[str | None]:
+    rnd = random.Random(5)
+    words = ["the", "anes", "über", "niño", "x", "token", "AB", "été", "42", "你好", "🙂"]
+    out: list[str | None] = [None, "", " ", "\n\n\t", "a" * 700, " " * 300, "\x0b\x0c x", " nbsp em", "é combining", "<|endoftext|>"]
+    out += [" ".join(rnd.choice(words) for _ in range(rnd.randint(1, 400))) for _ in range(25)]
+    out += ["".join(rnd.choice("abcdefghij ") for _ in range(3000)), "line one\nline one\n \nline two\nline one", "w1 w2 w3 w4 w5 w6 w7 w8 " * 5 + "tail"]
+    out += ['password="hunter2hunter2" and Secret: abc', "API_KEY = 'AKIA" + "Q" * 16 + "'", "AKIA123", "deadbeef" * 4 + " " + "deadbeef" * 3, "toKen=abcdefghijk paſſword=abcdefghijk", "auth header Xk29fLq0ZpWv83hTtY61mNs7\nplain", "token=abcdefgh" * 3]
+    return out + ["same text"] * 5
+
+
+@pytest.fixture(scope="module")
+def rows():
+    own = [(i, t, None if i % 7 == 0 else "en", None if i % 11 == 0 else f"s{i % 4}", "clash", -1) for i, t in enumerate(texts())]
+    return [*own, own[3], own[20], (None, "no id", "en", "s1", None, None)]
+
+
+@pytest.fixture(scope="module")
+def docs(spark, rows):
+    return spark.createDataFrame(rows, SCHEMA).repartition(3)
+
+
+@pytest.fixture(scope="module")
+def empty(spark):
+    return spark.createDataFrame([], SCHEMA)
+
+
+def test_bpe_as_the_library(docs, rows):
+    with open(_tokenizer_assets.path(bpe.VOCABULARY), "rb") as f:
+        ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
+    own = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    got = bpe.decode(bpe.encode(docs)).collect()
+    want = sorted((str(i), str(own.encode_ordinary(t or "")), (t or "").encode()) for i, t, *_ in rows)
+    assert sorted((str(r.doc_id), str(list(r.ids)), bytes(r.data)) for r in got) == want
+
+
+def test_long_piece_paths_agree():
+    codec = bpe.codec(_tokenizer_assets.path(bpe.VOCABULARY), _tokenizer_assets.PATTERN)
+    rnd = random.Random(3)
+    pieces = ["".join(rnd.choice("abcdeth ") for _ in range(rnd.randint(2, 90))).encode() for _ in range(200)] + [b"a" * 40, b"ab" * 33]
+    assert codec.merge(pieces) == [codec.merge_long(p) for p in pieces]
+
+
+def plain_secrets(text: str) -> list[tuple[int, int, int]]:
+    out = []
+    for kind, pattern, flags, least, group in ((0, r"(password|passwd|secret|token|api_?key)[\"']?\x20*[:=]\x20*[\"']?([A-Za-z0-9+/_.=-]+)", re.I | re.A, 8, 2), (1, "AKIA[A-Z0-9]+", 0, 16, 0), (2, "[0-9a-f]+", 0, 32, 0)):
+        out += [(m.start(), kind, m.end()) for m in re.finditer(pattern, text, flags) if len(m[group]) >= least]
+    return sorted(out)
+
+
+def test_secret_bases(docs, rows):
+    want = sorted((str(i), str(plain_secrets(t or ""))) for i, t, *_ in rows)
+    got = sorted((str(r.doc_id), str([(x.start, secrets.KINDS.index(x.kind), x.end) for x in r.spans if x.kind != "novel"])) for r in secrets.scan(docs).collect())
+    assert got == want
+
+
+def test_secret_novelty_tells_keys_from_words():
+    measure = secrets.Novelty()
+    for text, found in (("auth header Xk29fLq0ZpWv83hTtY61mNs7\nplain", 1), ("auth header authorization_configuration_settings", 0), ("see Xk29fLq0ZpWv83hTtY61mNs7", 0), ("token=Xk29fLq0ZpWv83hTtY61mNs7", 0)):
+        assert len(secrets.novel_spans(text, secrets.base_spans(text), measure)) == found, text
+
+
+def plain_quality(text: str) -> tuple[int, ...]:
+    words = [w for w in re.split(r"[\x20\x09-\x0D]+", text) if w]
+    lines, dup = set(), 0
+    for line in text.split("\n"):
+        if re.search(r"[^\x20\x09-\x0D]", line):
+            dup += line in lines
+            lines.add(line)
+    grams: dict[tuple, list[int]] = {}
+    for i in range(len(words) - 7):
+        grams.setdefault(tuple(words[i : i + 8]), []).append(i)
+    hit = {j for at in grams.values() if len(at) > 1 for i in at for j in range(i, i + 8)}
+    return len(words), sum(map(len, words)), len(re.findall(r"[#*$%&|<>]", text)), dup, len(hit)
+
+
+def test_quality_counts(docs, rows, spark):
+    labels = spark.createDataFrame([(i, i % 2, 0) for i in range(0, 40)], "doc_id long, quality int, toxic int")
+    got = quality.verdicts(docs, labels).collect()
+    assert sorted((str(r.doc_id), r.n_words, r.word_chars, r.n_symbols, r.n_dup_lines, r.n_repeat_words) for r in got) == sorted((str(i), *plain_quality(t or "")) for i, t, *_ in rows)
+    for r in got:
+        assert r.base_failed == (r.n_words < 20 or 100 * r.n_repeat_words > 30 * r.n_words) and not (r.base_failed and r.kept)
+
+
+def test_quality_bound_is_exact_and_holds():
+    from math import comb
+
+    for k, n in ((0, 50), (3, 80), (10, 40)):
+        p = quality.upper_bound(k, n, 0.05)
+        assert abs(sum(comb(n, i) * p**i * (1 - p) ** (n - i) for i in range(k + 1)) - 0.05) < 1e-9
+    assert quality.upper_bound(5, 5, 0.1) == 1
+
+
+def test_quality_learns_only_what_it_can_prove(spark):
+    rnd = random.Random(2)
+    good = [(i, " ".join(f"w{rnd.randint(0, 900)}" for _ in range(60)), "en") for i in range(6000)]
+    bad = [(i, " ".join(f"W{rnd.randint(0, 900)}!!" for _ in range(60)), "en") for i in range(6000, 6400)]
+    few = [(i, "%% " * 30, "de") for i in range(7000, 7020)]
+    docs = spark.createDataFrame(good + bad + few, "doc_id long, text string, lang string")
+    labels = spark.createDataFrame([(i, int(i < 6000), 0) for i, *_ in good + bad], "doc_id long, quality int, toxic int")
+    kept = {r.doc_id: r.kept for r in quality.verdicts(docs, labels).collect()}
+    assert sum(kept[i] for i, *_ in good) >= 5880 and not any(kept[i] for i, *_ in bad)
+    assert {r.doc_id for r in quality.keep_good(docs, labels).collect()} == {i for i, k in kept.items() if k}
+
+
+def test_exact_groups(docs, rows):
+    groups: dict[str, list] = {}
+    for i, t, *_ in rows:
+        groups.setdefault(t or "", []).append(-1 if i is None else i)
+    want = sorted((i, max(groups[t or ""]), len(groups[t or ""]), hashlib.sha256((t or "").encode()).hexdigest()) for i, t, *_ in ((-1 if r[0] is None else r[0], *r[1:]) for r in rows))
+    got = exact.exact_groups(docs, digest_all=True).collect()
+    assert sorted((-1 if r.doc_id is None else r.doc_id, -1 if r.keep_id is None else r.keep_id, r.group_size, r.full_hash) for r in got) == want
+    kept = exact.keep_one(docs).collect()
+    assert sorted((t or "") for _, t, *_ in ((r.doc_id, r.text) for r in kept)) == sorted(groups)
+
+
+def test_exact_reads_only_survivors(docs):
+    got = exact.exact_groups(docs).collect()
+    assert any(r.full_hash is None for r in got) and all(r.full_hash for r in got if r.group_size > 1)
+
+
+def test_mix_meets_targets(docs, spark):
+    got = mixing.mix(docs).collect()
+    by: dict = {}
+    for r in got:
+        by.setdefault(r.source, []).append(r)
+    assert len(got) == docs.count() and abs(sum(x[0].target for x in by.values()) - sum(r.size for r in got)) < 1e-6
+    for own in by.values():
+        assert sum(r.taken for r in own) == int(own[0].target + 1e-9) or own[0].source_size == 0
+        assert all(0 <= r.taken <= 3 * r.size for r in own) and own[0].target <= 3 * own[0].source_size
+    again = mixing.mix(docs.repartition(5)).collect()
+    key = lambda r: (str(r.doc_id), str(r.source), r.size, r.taken)
+    assert sorted(map(key, got)) == sorted(map(key, again))
+    texts = {t for t in mixing.mixed_documents(docs).select("text").toPandas().text}
+    assert texts <= {r.text for r in docs.collect()}
+
+
+def test_mix_caps_and_reshares(spark):
+    rows = [(i, "a b c d e", "en", "A" if i < 90 else "B" if i < 98 else "C") for i in range(100)]
+    got = {r.source: r.target for r in mixing.mix(spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")).collect()}
+    assert got == {"A": 350.0, "B": 120.0, "C": 30.0}
+
+
+def test_empty_tables(empty, spark):
+    labels = spark.createDataFrame([], "doc_id long, quality int, toxic int")
+    for df in (bpe.decode(bpe.encode(empty)), secrets.scan(empty), exact.exact_groups(empty), exact.keep_one(empty), mixing.mix(empty), mixing.mixed_documents(empty), quality.verdicts(empty, labels), quality.keep_good(empty, labels)):
+        assert df.count() == 0
