@@ -29,7 +29,7 @@ from derivex.llm.common import blocks
 
 VOCABULARY = "byte_bpe_multi_50k.tiktoken"
 SQL_PIECE = 256
-MEMORY_PIECES = 400_000
+MEMORY_PIECES = 1_000_000
 CHUNK = 20_000
 
 MERGE_SQL = """
@@ -42,9 +42,11 @@ WITH RECURSIVE state AS (
     FROM (SELECT a.round, a.word, a.pos, a.token AS l, b.token AS r FROM state a JOIN state b ON b.word = a.word AND b.pos = a.pos + 1) JOIN merges USING (l, r)
     GROUP BY word) best ON state.word = best.word
   WHERE state.pos <> best.at + 1)
-SELECT word, list(token ORDER BY pos) AS ids FROM state JOIN (SELECT word, max(round) AS round FROM state GROUP BY word) USING (word, round) GROUP BY word ORDER BY word
+SELECT word, list(token ORDER BY pos)::INT[] AS ids FROM state JOIN (SELECT word, max(round) AS round FROM state GROUP BY word) USING (word, round) GROUP BY word ORDER BY word
 """
-DECODE_SQL = "SELECT doc, string_agg(hex, '' ORDER BY pos) AS hex FROM (SELECT doc, unnest(ids) AS id, generate_subscripts(ids, 1) AS pos FROM encoded) LEFT JOIN vocabulary USING (id) GROUP BY doc ORDER BY doc"
+# The connection has one thread, so the aggregate takes the sorted rows in order; sorting once is a third of the cost of sorting
+# inside each group.  Bytes stand as the characters 0 to 255.
+DECODE_SQL = "SELECT doc, string_agg(chars, '') AS chars FROM (SELECT doc, pos, chars FROM encoded LEFT JOIN vocabulary USING (id) ORDER BY doc, pos) GROUP BY doc"
 
 
 class Codec:
@@ -59,7 +61,7 @@ class Codec:
         self.base = duckdb.connect(config={"threads": 1, "memory_limit": "400MB", "temp_directory": ""})
         left, right, merged = (pa.array(x, pa.int32()) for x in zip(*merges))
         self._table("merges", pa.table({"l": left, "r": right, "merged": merged}))
-        self._table("vocabulary", pa.table({"id": pa.array(self.ranks.values(), pa.int32()), "hex": [x.hex() for x in self.ranks]}))
+        self._table("vocabulary", pa.table({"id": pa.array(self.ranks.values(), pa.int32()), "chars": [x.decode("latin-1") for x in self.ranks]}))
         self.known: dict[str, bytes] = {}
 
     def _table(self, name: str, data: pa.Table) -> None:
@@ -67,9 +69,9 @@ class Codec:
         self.base.execute(f"CREATE TABLE {name} AS SELECT * FROM incoming")
         self.base.unregister("incoming")
 
-    def merge(self, pieces: list[bytes]) -> list[list[int]]:
-        """Ids of pieces by the recursive query."""
-        out: list[list[int]] = []
+    def merge(self, pieces: list[bytes]) -> list[bytes]:
+        """Ids of pieces, as bytes of int32, by the recursive query."""
+        out: list[bytes] = []
         for k in range(0, len(pieces), CHUNK):
             own = pieces[k : k + CHUNK]
             lengths = np.array([len(x) for x in own])
@@ -77,7 +79,10 @@ class Codec:
             word = np.repeat(np.arange(len(own), dtype=np.int32), lengths)
             pos = (np.arange(len(token)) - np.repeat(np.cumsum(lengths) - lengths, lengths)).astype(np.int32)
             self.base.register("seed", pa.table({"word": word, "pos": pos, "token": token}))
-            out += self.base.sql(MERGE_SQL).to_arrow_table().column("ids").to_pylist()
+            ids = self.base.sql(MERGE_SQL).to_arrow_table().column("ids").combine_chunks()
+            data = np.asarray(ids.values, np.int32).tobytes()
+            ends = (np.asarray(ids.offsets) * 4).tolist()
+            out += [data[i:j] for i, j in zip(ends, ends[1:])]
         return out
 
     def merge_long(self, piece: bytes) -> list[int]:
@@ -109,8 +114,7 @@ class Codec:
                 self.known[text] = np.array(self.merge_long(data), np.int32).tobytes()
             else:
                 short.append(text)
-        for text, ids in zip(short, self.merge([raw[x] for x in short])):
-            self.known[text] = np.array(ids, np.int32).tobytes()
+        self.known.update(zip(short, self.merge([raw[x] for x in short])))
 
     def encode(self, texts: list[str]) -> pa.Array:
         pieces = [self.split(x) for x in texts]
@@ -124,11 +128,13 @@ class Codec:
         return pa.ListArray.from_arrays(pa.array(offsets), pa.Array.from_buffers(pa.int32(), int(offsets[-1]), [None, pa.py_buffer(b"".join(ids))]))
 
     def decode(self, ids: pa.Array) -> list[bytes]:
-        self.base.register("encoded", pa.table({"doc": pa.array(range(len(ids)), pa.int32()), "ids": ids}))
+        lengths = np.asarray(pa.compute.fill_null(pa.compute.list_value_length(ids), 0))
+        flat = pa.compute.list_flatten(ids)
+        self.base.register("encoded", pa.table({"doc": np.repeat(np.arange(len(ids), dtype=np.int32), lengths), "pos": np.arange(len(flat), dtype=np.int32), "id": flat}))
         found = self.base.sql(DECODE_SQL).to_arrow_table()
         out = [b""] * len(ids)
-        for doc, data in zip(found.column("doc").to_pylist(), found.column("hex").to_pylist()):
-            out[doc] = bytes.fromhex(data or "")
+        for doc, chars in zip(found.column("doc").to_pylist(), found.column("chars").to_pylist()):
+            out[doc] = chars.encode("latin-1")
         return out
 
 
@@ -166,3 +172,16 @@ def decode(encoded: DataFrame, path: str | None = None, pattern: str = _tokenize
                 held += int(n)
 
     return encoded.select("doc_id", "ids").mapInArrow(run, "doc_id long, ids array<int>, data binary")
+
+
+def round_trip(docs: DataFrame, path: str | None = None, pattern: str = _tokenizer_assets.PATTERN) -> DataFrame:
+    """doc_id, ids and the bytes decoded from them, in one pass of one worker; the same rows as ``decode(encode(docs))``."""
+    where = path or _tokenizer_assets.path(VOCABULARY)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = codec(where, pattern)
+        for batch, texts in blocks(batches, "text", 2 << 20):
+            ids = own.encode(texts)
+            yield pa.RecordBatch.from_arrays([batch.column(0), ids, pa.array(own.decode(ids), pa.binary())], names=["doc_id", "ids", "data"])
+
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, ids array<int>, data binary")

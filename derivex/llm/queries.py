@@ -12,7 +12,7 @@ from derivex.llm.common import table
 
 
 def op1_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
-    done = bpe.decode(bpe.encode(table(spark, sf_dir, "documents")))
+    done = bpe.round_trip(table(spark, sf_dir, "documents"))
     return done.select("doc_id", F.size("ids").cast("long").alias("n_tokens"), F.sha2(F.array_join(F.col("ids").cast("array<string>"), ","), 256).alias("ids_sha256"), F.sha2("data", 256).alias("decoded_sha256"))
 
 

@@ -5,6 +5,7 @@ import hashlib
 import random
 import re
 
+import numpy as np
 from derivex import _tokenizer_assets
 import pytest
 import tiktoken
@@ -45,7 +46,9 @@ def test_bpe_as_the_library(docs, rows):
     with open(_tokenizer_assets.path(bpe.VOCABULARY), "rb") as f:
         ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
     own = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    key = lambda r: (str(r.doc_id), str(list(r.ids)), bytes(r.data))
     got = bpe.decode(bpe.encode(docs)).collect()
+    assert sorted(map(key, got)) == sorted(map(key, bpe.round_trip(docs).collect()))
     want = sorted((str(i), str(own.encode_ordinary(t or "")), (t or "").encode()) for i, t, *_ in rows)
     assert sorted((str(r.doc_id), str(list(r.ids)), bytes(r.data)) for r in got) == want
 
@@ -54,7 +57,7 @@ def test_long_piece_paths_agree():
     codec = bpe.codec(_tokenizer_assets.path(bpe.VOCABULARY), _tokenizer_assets.PATTERN)
     rnd = random.Random(3)
     pieces = ["".join(rnd.choice("abcdeth ") for _ in range(rnd.randint(2, 90))).encode() for _ in range(200)] + [b"a" * 40, b"ab" * 33]
-    assert codec.merge(pieces) == [codec.merge_long(p) for p in pieces]
+    assert [np.frombuffer(x, np.int32).tolist() for x in codec.merge(pieces)] == [codec.merge_long(p) for p in pieces]
 
 
 def plain_secrets(text: str) -> list[tuple[int, int, int]]:
