@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from derivex.llm.common import blocks
+from derivex.llm.common import blocks, checked_broadcast, stash
 from derivex.llm.shingles import mix
 
 VOCABULARY = 50_000
@@ -31,6 +31,8 @@ SLOTS = 1 << 20
 BIGRAM_SHARE = 0.6
 SMOOTHING = 1e-3  # pseudo-tokens of a word, as a share of the model's tokens per word of the vocabulary
 FLUSH_WORDS = 400_000
+#: Labelled ids that are sent to every reader; beyond, the texts are shuffled to them.
+BROADCAST_IDS = 1_000_000
 
 
 def _words(text: str) -> list[bytes]:
@@ -56,7 +58,15 @@ def _count_words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def vocabulary(docs: DataFrame, size: int = VOCABULARY) -> list[bytes]:
     """The most frequent words over all rows, ties by the word; at most ``size`` words come to the driver."""
     counted = docs.select("text").mapInArrow(_count_words, "word binary, n long").groupBy("word").agg(F.sum("n").alias("n"))
-    return [bytes(r.word) for r in counted.orderBy(F.desc("n"), "word").limit(size).collect()]
+    counted = stash(counted)
+    # a coarse histogram of counts bounds what the final sort takes: each task would else send ``size`` rows of its own
+    level = F.floor(F.log2("n") * 16).cast("int")
+    cut, held = 0, 0
+    for r in sorted(counted.groupBy(level.alias("level")).count().collect(), key=lambda r: -r["level"]):  # at most 16 * 64 rows
+        cut, held = r["level"], held + r["count"]
+        if held >= size:
+            break
+    return [bytes(r.word) for r in counted.where(level >= cut).orderBy(F.desc("n"), "word").limit(size).collect()]
 
 
 def _ids(texts: list[str], places: dict[bytes, int]) -> tuple[np.ndarray, np.ndarray]:
@@ -121,7 +131,8 @@ def fit(docs: DataFrame, labels: DataFrame, holdout: int = 0) -> Model:
         keys = np.flatnonzero(counts_of[1])
         yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(counts_of[0, keys]), pa.array(counts_of[1, keys])], names=["key", "target", "background"])
 
-    flagged = slim.join(good, "doc_id", "left").select("text", F.coalesce("good", F.lit(False)).alias("good"))
+    good = stash(good)
+    flagged = slim.join(checked_broadcast(good, good.count(), BROADCAST_IDS), "doc_id", "left").select("text", F.coalesce("good", F.lit(False)).alias("good"))
     summed = flagged.mapInArrow(run, "key long, target long, background long").groupBy("key").agg(F.sum("target").alias("target"), F.sum("background").alias("background"))
     got = summed.toArrow()  # at most SLOTS + VOCABULARY + 1 rows
     counts = np.zeros((2, SLOTS + len(words) + 1))
