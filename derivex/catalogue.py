@@ -2,5 +2,6 @@
 
 from derivex.registry import ORACLES, QUERIES
 from derivex.relational import queries as _relational  # noqa: F401
+from derivex.workloads import queries as _workloads  # noqa: F401
 
 __all__ = ["ORACLES", "QUERIES"]

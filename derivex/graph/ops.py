@@ -34,7 +34,7 @@ def register(op: Op) -> Op:
 
 
 def _p(i: int) -> Column:
-    return F.first("params")[i]
+    return F.get(F.first("params"), F.lit(i))
 
 
 def _v() -> Column:
@@ -48,8 +48,8 @@ def _sigmoid(x: Column) -> Column:
 register(Op("Sum", lambda: F.sum("value"), lambda: F.lit(1.0), "neutral", True))
 register(Op("Mul", lambda: F.product("value"), lambda: F.col("others"), "annihilate"))
 register(Op("Inv", lambda: 1 / _v(), lambda: -1 / (F.col("value") * F.col("value")), "annihilate"))
-register(Op("Exp", lambda: F.pow(_p(0), _v()), lambda: F.pow(F.col("params")[0], F.col("value")) * F.log(F.col("params")[0]), "annihilate"))
-register(Op("Scale", lambda: _p(0) * _v(), lambda: F.col("params")[0], "annihilate", True))
+register(Op("Exp", lambda: F.pow(_p(0), _v()), lambda: F.pow(F.get("params", F.lit(0)), F.col("value")) * F.log(F.get("params", F.lit(0))), "annihilate"))
+register(Op("Scale", lambda: _p(0) * _v(), lambda: F.get("params", F.lit(0)), "annihilate", True))
 register(Op("ReLU", lambda: F.greatest(_v(), F.lit(0.0)), lambda: F.when(F.col("value") > 0, 1.0).otherwise(0.0), "annihilate"))
 register(Op("Sigmoid", lambda: _sigmoid(_v()), lambda: F.col("out") * (1 - F.col("out")), "annihilate"))
 register(Op("NearestCentroid", lambda: F.min_by(F.col("pos").cast("double"), F.struct("value", "pos")), lambda: F.lit(0.0), "neutral"))

@@ -93,7 +93,7 @@ def deltas(graph: Graph, samples: DataFrame, within: DataFrame | None = None) ->
     for level in range(1, graph.depth() + 1):
         here = wide.where(F.col("level") == level)
         over = diff.all().select(*KEYS, F.col("vid").alias("src"), "d")
-        weight: Column = F.when(F.col("op") == "Scale", F.col("params")[0]).when(F.col("op") == "Affine", F.col("coef")).otherwise(1.0)
+        weight: Column = F.when(F.col("op") == "Scale", F.get("params", F.lit(0))).when(F.col("op") == "Affine", F.col("coef")).otherwise(1.0)
         moved = here.where(F.col("op").isin(linear_ops())).join(over, ["graph_id", "src"]).groupBy(*KEYS, F.col("out_vid").alias("vid")).agg(F.sum(weight * F.col("d")).alias("d"))
         other = here.where(~F.col("op").isin(linear_ops()))
         touched = other.join(over, ["graph_id", "src"]).select(*KEYS, "op_id").distinct()

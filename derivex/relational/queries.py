@@ -278,13 +278,15 @@ def agg_histogram(spark: SparkSession, d: str) -> DataFrame:
 
 # --- windows, sorts, sets --------------------------------------------------------------------------------------------------
 
-_W = W.partitionBy("o_custkey").orderBy(F.desc("o_totalprice"), "o_orderkey")
+
+def _by_price():
+    return W.partitionBy("o_custkey").orderBy(F.desc("o_totalprice"), "o_orderkey")
 
 
 @query("win_rank", "SELECT o_orderkey, row_number() OVER w AS rn, rank() OVER (PARTITION BY o_custkey ORDER BY o_orderpriority) AS rk, dense_rank() OVER (PARTITION BY o_custkey ORDER BY o_orderpriority) AS dr, round(percent_rank() OVER w, 6) AS pr, round(cume_dist() OVER w, 6) AS cd FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_totalprice DESC, o_orderkey)")
 def win_rank(spark: SparkSession, d: str) -> DataFrame:
     p = W.partitionBy("o_custkey").orderBy("o_orderpriority")
-    return table(spark, d, "orders").select("o_orderkey", F.row_number().over(_W).cast("long").alias("rn"), F.rank().over(p).cast("long").alias("rk"), F.dense_rank().over(p).cast("long").alias("dr"), F.round(F.percent_rank().over(_W), 6).alias("pr"), F.round(F.cume_dist().over(_W), 6).alias("cd"))
+    return table(spark, d, "orders").select("o_orderkey", F.row_number().over(_by_price()).cast("long").alias("rn"), F.rank().over(p).cast("long").alias("rk"), F.dense_rank().over(p).cast("long").alias("dr"), F.round(F.percent_rank().over(_by_price()), 6).alias("pr"), F.round(F.cume_dist().over(_by_price()), 6).alias("cd"))
 
 
 @query("win_ntile", "SELECT c_custkey, ntile(3) OVER (PARTITION BY c_mktsegment ORDER BY c_acctbal, c_custkey) AS t FROM customer")
@@ -292,17 +294,18 @@ def win_ntile(spark: SparkSession, d: str) -> DataFrame:
     return table(spark, d, "customer").select("c_custkey", F.ntile(3).over(W.partitionBy("c_mktsegment").orderBy("c_acctbal", "c_custkey")).cast("long").alias("t"))
 
 
-_E = W.partitionBy("user_id").orderBy("ts", "event_id")
+def _by_time():
+    return W.partitionBy("user_id").orderBy("ts", "event_id")
 
 
 @query("win_lead_lag", "SELECT event_id, lag(event_id) OVER w AS before, lead(event_id, 2) OVER w AS after FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
 def win_lead_lag(spark: SparkSession, d: str) -> DataFrame:
-    return table(spark, d, "events").select("event_id", F.lag("event_id").over(_E).alias("before"), F.lead("event_id", 2).over(_E).alias("after"))
+    return table(spark, d, "events").select("event_id", F.lag("event_id").over(_by_time()).alias("before"), F.lead("event_id", 2).over(_by_time()).alias("after"))
 
 
 @query("win_first_last", "SELECT event_id, first_value(event_id) OVER w AS f, last_value(event_id) OVER w AS l, nth_value(event_id, 2) OVER w AS second FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
 def win_first_last(spark: SparkSession, d: str) -> DataFrame:
-    w = _E.rowsBetween(W.unboundedPreceding, W.unboundedFollowing)
+    w = _by_time().rowsBetween(W.unboundedPreceding, W.unboundedFollowing)
     return table(spark, d, "events").select("event_id", F.first("event_id").over(w).alias("f"), F.last("event_id").over(w).alias("l"), F.nth_value("event_id", 2).over(w).alias("second"))
 
 
@@ -334,8 +337,8 @@ def win_share(spark: SparkSession, d: str) -> DataFrame:
 SELECT event_id, user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) <= INTERVAL 1 HOUR THEN 0 ELSE 1 END AS new FROM events)""")
 def win_session(spark: SparkSession, d: str) -> DataFrame:
     t = F.unix_micros(F.col("ts").cast("timestamp"))
-    new = F.when(t - F.lag(t).over(_E) <= 3_600_000_000, 0).otherwise(1)
-    return table(spark, d, "events").withColumn("new", new).select("event_id", F.sum("new").over(_E.rowsBetween(W.unboundedPreceding, 0)).cast("long").alias("session"))
+    new = F.when(t - F.lag(t).over(_by_time()) <= 3_600_000_000, 0).otherwise(1)
+    return table(spark, d, "events").withColumn("new", new).select("event_id", F.sum("new").over(_by_time().rowsBetween(W.unboundedPreceding, 0)).cast("long").alias("session"))
 
 
 @query("sort_multi", "SELECT s_suppkey, s_nationkey FROM supplier ORDER BY s_nationkey DESC, s_suppkey")
@@ -355,7 +358,7 @@ def topk_global(spark: SparkSession, d: str) -> DataFrame:
 
 @query("topk_group", "SELECT o_custkey, o_orderkey FROM orders QUALIFY row_number() OVER (PARTITION BY o_custkey ORDER BY o_totalprice DESC, o_orderkey) <= 3")
 def topk_group(spark: SparkSession, d: str) -> DataFrame:
-    return table(spark, d, "orders").withColumn("r", F.row_number().over(_W)).where("r <= 3").select("o_custkey", "o_orderkey")
+    return table(spark, d, "orders").withColumn("r", F.row_number().over(_by_price())).where("r <= 3").select("o_custkey", "o_orderkey")
 
 
 def _keys(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
@@ -424,30 +427,33 @@ def math_activations(spark: SparkSession, d: str) -> DataFrame:
     return table(spark, d, "events").select("event_id", F.round(1 / (1 + F.exp(-v / 100)), 6).alias("sig"), F.greatest(v - 50, F.lit(0.0)).alias("relu"), F.round(F.log(1 + F.abs(v)), 6).alias("l"), F.signum(v - 50).alias("sg"))
 
 
-_Q = F.transform("embedding", lambda x: F.floor(x.cast("double") * 1024) / 1024)
+def _quantised():
+    return F.transform("embedding", lambda x: F.floor(x.cast("double") * 1024) / 1024)
+
+
 _DQ = "list_transform(embedding, lambda x: floor(x::DOUBLE * 1024) / 1024)"
 
 
 @query("arr_dot", f"SELECT vec_id, list_sum(list_transform({_DQ}, lambda x: x * x)) AS dot FROM embeddings")
 def arr_dot(spark: SparkSession, d: str) -> DataFrame:
-    return table(spark, d, "embeddings").select("vec_id", F.aggregate(_Q, F.lit(0.0), lambda s, x: s + x * x).alias("dot"))
+    return table(spark, d, "embeddings").select("vec_id", F.aggregate(_quantised(), F.lit(0.0), lambda s, x: s + x * x).alias("dot"))
 
 
 @query("arr_distance", f"SELECT a.vec_id AS vec_id, list_sum([(a.v[i] - b.v[i]) * (a.v[i] - b.v[i]) FOR i IN range(1, 65)]) AS dist FROM (SELECT vec_id, {_DQ} AS v FROM embeddings) a, (SELECT {_DQ} AS v FROM embeddings WHERE vec_id = 0) b")
 def arr_distance(spark: SparkSession, d: str) -> DataFrame:
-    v = table(spark, d, "embeddings").select("vec_id", _Q.alias("v"))
+    v = table(spark, d, "embeddings").select("vec_id", _quantised().alias("v"))
     one = v.where("vec_id = 0").select(F.col("v").alias("u"))
     return v.crossJoin(F.broadcast(one)).select("vec_id", F.aggregate(F.zip_with("v", "u", lambda x, y: (x - y) * (x - y)), F.lit(0.0), lambda s, x: s + x).alias("dist"))
 
 
 @query("arr_hof", f"SELECT vec_id, len(list_filter({_DQ}, lambda x: x > 0))::BIGINT AS positive, list_max({_DQ}[1:8]) AS top FROM embeddings")
 def arr_hof(spark: SparkSession, d: str) -> DataFrame:
-    return table(spark, d, "embeddings").select("vec_id", F.size(F.filter(_Q, lambda x: x > 0)).cast("long").alias("positive"), F.array_max(F.slice(_Q, 1, 8)).alias("top"))
+    return table(spark, d, "embeddings").select("vec_id", F.size(F.filter(_quantised(), lambda x: x > 0)).cast("long").alias("positive"), F.array_max(F.slice(_quantised(), 1, 8)).alias("top"))
 
 
 @query("map_distances", f"SELECT vec_id, (i - 1)::BIGINT AS c, abs(({_DQ})[i]) AS dist FROM embeddings, range(1, 5) t(i) WHERE abs(({_DQ})[i]) < 0.1")
 def map_distances(spark: SparkSession, d: str) -> DataFrame:
-    entries = F.transform(F.sequence(F.lit(0), F.lit(3)), lambda i: F.struct(i.cast("long").alias("c"), F.abs(F.element_at(_Q, (i + 1).cast("int"))).alias("dist")))
+    entries = F.transform(F.sequence(F.lit(0), F.lit(3)), lambda i: F.struct(i.cast("long").alias("c"), F.abs(F.element_at(_quantised(), (i + 1).cast("int"))).alias("dist")))
     return table(spark, d, "embeddings").select("vec_id", F.explode(F.map_filter(F.map_from_entries(entries), lambda _, x: x < 0.1)).alias("c", "dist"))
 
 
