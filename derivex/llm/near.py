@@ -6,9 +6,10 @@ Poisson process of (time, component, level) points on each range, seeded by shin
 width; the points whose level is below the shingle's weight count, and a component's value is its earliest point.  Whole
 ranges below the weight need no levels, so heavy shingles cost the logarithm of their weight.
 
-Texts with one word sequence are put together first.  Within a band, every text is compared with the band value's smallest
-text; what fails there is compared with all texts of the bucket that are not yet in its class.  So no candidate pair
-between different classes is left out, and the pairs of a large group of copies are as many as its members.  Pairs count if
+Texts with one word sequence are put together first.  Within a band's bucket, every text is compared with a leader, in
+a few rounds of different leaders, and at last with all texts of the bucket that are not yet in its class.  So no candidate
+pair between different classes is left out, while a large group of copies takes pairs in proportion to its members.  Pairs
+whose signatures differ in more bits than similar texts' can are not read again.  Pairs count if
 their bags' overlap (sum of minima over sum of maxima) is ``THRESHOLD`` or more, counted exactly on 64-bit shingle hashes.
 
 Defined results: null and empty texts are alone in their classes; texts of one to four words are one shingle; rows with one
@@ -23,13 +24,24 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from derivex.llm.common import blocks, stash
+from derivex.llm.common import blocks, checked_broadcast, stash
 from derivex.llm.shingles import mix, sequence_hashes, shingles, words
 
-BANDS, ROWS = 20, 5
+BANDS, ROWS = 32, 7
+#: Four bits of each component, packed.  At the threshold 42 of 224 nibbles differ, with a deviation of 5.8; pairs beyond the limit,
+#: three deviations above, are not verified.  Like the bands, this loses a pair at the threshold itself once in a thousand, and
+#: pairs above it more rarely.
+NIBBLES_LIMIT = 60
+WORDS = -(-BANDS * ROWS // 16)
+#: Rounds of leaders, then rounds of all pairs between classes, nearest signatures first: close pairs merge classes, which spares
+#: the wider rounds their pairs.
+LEADER_ROUNDS = 2
+PAIR_ROUNDS = (38, 44, 52, NIBBLES_LIMIT)
+#: Ids of documents in buckets that are sent to every reader; beyond, the texts are shuffled to them.
+BROADCAST_IDS = 1_000_000
 THRESHOLD = 0.8
 _GOLDEN = 0x9E3779B97F4A7C15
 _GOLD = np.uint64(_GOLDEN)
@@ -95,14 +107,22 @@ def band_values(signature: np.ndarray, bands: int = BANDS, rows: int = ROWS) ->
     return out
 
 
+def signature_nibbles(signature: np.ndarray) -> np.ndarray:
+    """Four bits of each component, packed in ``WORDS`` 64-bit words."""
+    nibbles = (mix(signature.view(np.uint64)) & np.uint64(15)).astype(np.uint8)
+    padded = np.zeros((len(nibbles), WORDS * 16), np.uint8)
+    padded[:, : nibbles.shape[1]] = nibbles
+    return np.ascontiguousarray(padded[:, 0::2] << 4 | padded[:, 1::2]).view(np.int64)
+
+
 def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch, texts in blocks(batches, "text", 1 << 20):
         hashes, counts = words(texts)
         one, two = sequence_hashes(hashes, counts)
         own, number = shingles(hashes, counts)
-        values = band_values(bag_minhash(*bags(own, number), len(texts), BANDS * ROWS)) if len(own) else np.zeros((len(texts), BANDS), np.uint64)
-        values = pa.ListArray.from_arrays(pa.array(np.arange(0, (len(texts) + 1) * BANDS, BANDS, dtype=np.int32)), pa.array(values.reshape(-1).view(np.int64)))
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(counts), pa.array(one.view(np.int64)), pa.array(two.view(np.int64)), values], names=["doc_id", "n_words", "seq1", "seq2", "bands"])
+        signature = bag_minhash(*bags(own, number), len(texts), BANDS * ROWS) if len(own) else np.zeros((len(texts), BANDS * ROWS))
+        lists = [pa.ListArray.from_arrays(pa.array(np.arange(0, (len(texts) + 1) * x.shape[1], x.shape[1], dtype=np.int32)), pa.array(x.reshape(-1).view(np.int64))) for x in (band_values(signature), signature_nibbles(signature))]
+        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(counts), pa.array(one.view(np.int64)), pa.array(two.view(np.int64)), *lists], names=["doc_id", "n_words", "seq1", "seq2", "bands", "bits"])
 
 
 def _bag_keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -120,10 +140,15 @@ def _bag_keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(pa.array(offsets), pa.array(keys.view(np.int64)))], names=["doc_id", "bag"])
 
 
-def verify(pairs: DataFrame, docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
-    """The pairs (a, b) of doc_ids whose bags overlap enough; texts are read again only for documents in pairs."""
-    wanted = pairs.select(F.col("a").alias("doc_id")).union(pairs.select("b")).distinct()
-    bag = stash(docs.join(wanted, "doc_id", "left_semi").dropDuplicates(["doc_id"]).mapInArrow(_bag_keys, "doc_id long, bag array<long>"))
+def bag_table(docs: DataFrame, wanted: DataFrame) -> DataFrame:
+    """Bags of the wanted documents, written once.  Their ids go to the readers while their counted number allows it."""
+    ids = stash(wanted.distinct())
+    kept = docs.join(checked_broadcast(ids, ids.count(), BROADCAST_IDS), "doc_id", "left_semi")
+    return stash(kept.mapInArrow(_bag_keys, "doc_id long, bag array<long>").dropDuplicates(["doc_id"]))
+
+
+def verify(pairs: DataFrame, bag: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
+    """The pairs (a, b) whose bags overlap enough."""
     left = bag.select(F.col("doc_id").alias("a"), F.col("bag").alias("bag_a"))
     right = bag.select(F.col("doc_id").alias("b"), F.col("bag").alias("bag_b"))
     both = pairs.join(right, "b").join(left, "a")
@@ -131,6 +156,60 @@ def verify(pairs: DataFrame, docs: DataFrame, threshold: float = THRESHOLD) -> D
     return both.where(shared >= threshold * (F.size("bag_a") + F.size("bag_b") - shared)).select("a", "b")
 
 
+def _differing(x: str, y: str) -> Column:
+    """Differing nibbles of two rows' packed signatures."""
+
+    def one(i: int) -> Column:
+        d = F.col(x)[i].bitwiseXOR(F.col(y)[i])
+        d = d.bitwiseOR(F.shiftrightunsigned(d, 2))
+        return F.bit_count(d.bitwiseOR(F.shiftrightunsigned(d, 1)).bitwiseAND(0x1111111111111111))
+
+    return sum((one(i) for i in range(1, WORDS)), one(0))
+
+
+def link_buckets(buckets: DataFrame, bag: DataFrame, threshold: float = THRESHOLD) -> tuple[DataFrame, DataFrame]:
+    """Links (a, b) that join all classes which candidate pairs join, and the classes (id, label).  ``buckets``: band, doc, bits, bands.
+
+    First rounds take one leader of every bucket (the smallest document, then one by hash) and verify it against the bucket's
+    documents of other classes.  Then all pairs between different classes are verified, in order of their signatures' distance.
+    """
+    label, tested, every = None, None, None
+    for k in range(LEADER_ROUNDS + len(PAIR_ROUNDS)):
+        if label is None:
+            named = buckets.withColumn("label", F.col("doc"))
+        else:
+            named = buckets.join(label, buckets.doc == label.id, "left").select("band", "doc", "bits", "bands", F.coalesce("label", "doc").alias("label"))
+            split = named.groupBy("band").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x <> y").select("band")
+            named = stash(named.join(split, "band"))
+        rank = F.col("doc") if k == 0 else F.xxhash64("doc", F.lit(k))
+        if k < LEADER_ROUNDS:
+            lead = named.groupBy("band").agg(F.min_by(F.struct("doc", "label", "bits"), rank).alias("l")).select("band", F.col("l.doc").alias("other"), F.col("l.label").alias("other_label"), F.col("l.bits").alias("other_bits"))
+            near = named.join(lead, (named.band == lead.band) & (named.label != lead.other_label) & (_differing("bits", "other_bits") <= NIBBLES_LIMIT))
+        else:
+            lead = named.select(F.col("band").alias("other_band"), F.col("doc").alias("other"), F.col("label").alias("other_label"), F.col("bits").alias("other_bits"), F.col("bands").alias("other_bands"))
+            least = PAIR_ROUNDS[k - LEADER_ROUNDS - 1] + 1 if k > LEADER_ROUNDS else 0
+            once = F.array_min(F.array_intersect("bands", "other_bands")) == F.col("band")  # a pair that meets in several bands
+            near = named.join(lead, (named.band == lead.other_band) & (named.label < lead.other_label) & _differing("bits", "other_bits").between(least, PAIR_ROUNDS[k - LEADER_ROUNDS]) & once)
+        pairs = near.select(F.least("doc", "other").alias("a"), F.greatest("doc", "other").alias("b")).distinct()
+        pairs = stash(pairs if tested is None else pairs.join(tested, ["a", "b"], "left_anti"))
+        if pairs.isEmpty() and k:
+            continue
+        tested = pairs if tested is None else tested.union(pairs)
+        found = stash(verify(pairs, bag, threshold))
+        every = found if every is None else every.union(found)
+        label = components(found) if label is None else merged(label, found)
+    return every, label
+
+
+def merged(label: DataFrame, links: DataFrame) -> DataFrame:
+    """Components after further links: only the classes that the links join are walked again."""
+    name = lambda side: label.select(F.col("id").alias(f"id_{side}"), F.col("label").alias(f"label_{side}"))
+    between = links.join(name("a"), F.col("a") == F.col("id_a"), "left").join(name("b"), F.col("b") == F.col("id_b"), "left").select(F.coalesce("label_a", "a").alias("a"), F.coalesce("label_b", "b").alias("b")).where("a <> b").distinct()
+    moved = components(between).select(F.col("id").alias("from"), F.col("label").alias("to"))
+    ids = label.unionByName(moved.select(F.col("from").alias("id"), F.col("from").alias("label")).join(label, "id", "left_anti"))
+    return stash(ids.join(moved, ids.label == F.col("from"), "left").select("id", F.coalesce("to", "label").alias("label")))
+
+
 def components(edges: DataFrame) -> DataFrame:
     """(id, label): the smallest id of each id's connected component.  Labels jump to their labels, so rounds are logarithmic."""
     both = stash(edges.select("a", "b").union(edges.select("b", "a")).where("a <> b").distinct())
@@ -150,31 +229,20 @@ def near_groups(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     """One row per row of ``docs``: doc_id, class_id (smallest doc_id of its class), class_size (documents), kept (doc_id = class_id)."""
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     known = slim.where("doc_id is not null")
-    signed = stash(known.mapInArrow(_sign, "doc_id long, n_words long, seq1 long, seq2 long, bands array<long>"))
+    signed = stash(known.mapInArrow(_sign, "doc_id long, n_words long, seq1 long, seq2 long, bands array<long>, bits array<long>"))
     worded = signed.where("n_words > 0")
     # copies of one word sequence: pre-aggregated, so a group of any size is one row after the shuffle
-    reps = stash(worded.groupBy("seq1", "seq2").agg(F.min("doc_id").alias("rep"), F.first("bands").alias("bands"), F.max("doc_id").alias("last")))
+    reps = stash(worded.groupBy("seq1", "seq2").agg(F.min("doc_id").alias("rep"), F.first("bands").alias("bands"), F.first("bits").alias("bits")))
     many = stash(worded.groupBy("doc_id").agg(F.countDistinct("seq1", "seq2").alias("n")).where("n > 1").select("doc_id"))
     held = reps.select(F.col("rep").alias("doc"), F.explode("bands").alias("band"))
-    leaders = held.groupBy("band").agg(F.min("doc").alias("leader"), F.count("*").alias("n")).where("n > 1").select("band", "leader")
-    buckets = stash(held.join(leaders, "band"))
-    texts = known
-    first = stash(buckets.where("doc <> leader").select(F.col("leader").alias("a"), F.col("doc").alias("b")).distinct())
-    links = stash(verify(first, texts, threshold))
-    label = components(links)
-    named = buckets.join(label, buckets.doc == label.id, "left").select("band", "leader", "doc", F.coalesce("label", "doc").alias("label"))
-    split = named.groupBy("band").agg(F.min("label").alias("x"), F.max("label").alias("y"), F.count("*").alias("n")).where("x <> y and n > 2").select("band")
-    left = stash(named.join(split, "band"))
-    l, r = left.alias("l"), left.alias("r")
-    more = l.join(r, (F.col("l.band") == F.col("r.band")) & (F.col("l.label") < F.col("r.label"))).select(F.least("l.doc", "r.doc").alias("a"), F.greatest("l.doc", "r.doc").alias("b")).distinct().join(first, ["a", "b"], "left_anti")
-    more = stash(more)
-    if not more.isEmpty():
-        links = stash(links.union(verify(more, texts, threshold)))
+    shared = held.groupBy("band").count().where("count > 1").select("band")
+    met = stash(held.join(shared, "band", "left_semi"))
+    buckets = stash(met.join(reps.select(F.col("rep").alias("doc"), "bits", "bands"), "doc"))
+    _, label = link_buckets(buckets, bag_table(known, met.select(F.col("doc").alias("doc_id"))), threshold)
     # rows of one doc_id with several word sequences join their classes
     owner = worded.join(reps.select("seq1", "seq2", "rep"), ["seq1", "seq2"]).select("doc_id", "rep")
     if not many.isEmpty():
-        links = stash(links.union(owner.join(many, "doc_id", "left_semi").select(F.col("rep").alias("a"), F.col("doc_id").alias("b")).distinct()))
-    label = components(links)
+        label = merged(label, owner.join(many, "doc_id", "left_semi").select(F.col("rep").alias("a"), F.col("doc_id").alias("b")).distinct())
     classed = owner.join(label, owner.rep == label.id, "left").select("doc_id", F.coalesce("label", "rep").alias("class_id")).groupBy("doc_id").agg(F.min("class_id").alias("class_id"))
     lone = signed.where("n_words = 0").select("doc_id").distinct().join(classed, "doc_id", "left_anti").withColumn("class_id", F.col("doc_id"))
     every = stash(classed.unionByName(lone))
