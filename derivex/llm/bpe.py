@@ -13,6 +13,7 @@ results; rows that repeat are encoded alike; further columns are ignored; an id
 from __future__ import annotations
 
 import base64
+import ctypes
 import heapq
 from collections.abc import Iterator
 from functools import cache
@@ -29,7 +30,7 @@ from derivex.llm.common import blocks
 
 VOCABULARY = "byte_bpe_multi_50k.tiktoken"
 SQL_PIECE = 256
-MEMORY_PIECES = 1_000_000
+MEMORY_PIECES = 300_000
 CHUNK = 20_000
 
 MERGE_SQL = """
@@ -58,7 +59,7 @@ class Codec:
         self.split = regex.compile(pattern).findall
         self.bytes = np.array([self.ranks[bytes([i])] for i in range(256)], np.int32)
         merges = [(self.ranks[t[:i]], self.ranks[t[i:]], r) for t, r in self.ranks.items() for i in range(1, len(t)) if t[:i] in self.ranks and t[i:] in self.ranks]
-        self.base = duckdb.connect(config={"threads": 1, "memory_limit": "400MB", "temp_directory": ""})
+        self.base = duckdb.connect(config={"threads": 1, "memory_limit": "300MB", "temp_directory": ""})
         left, right, merged = (pa.array(x, pa.int32()) for x in zip(*merges))
         self._table("merges", pa.table({"l": left, "r": right, "merged": merged}))
         self._table("vocabulary", pa.table({"id": pa.array(self.ranks.values(), pa.int32()), "chars": [x.decode("latin-1") for x in self.ranks]}))
@@ -116,6 +117,14 @@ class Codec:
                 short.append(text)
         self.known.update(zip(short, self.merge([raw[x] for x in short])))
 
+    def forget(self) -> None:
+        """Workers outlive tasks: give the pieces' memory back when a task ends."""
+        self.known = {}
+        try:
+            ctypes.CDLL("libc.so.6").malloc_trim(0)
+        except (OSError, AttributeError):  # another C library frees on its own
+            pass
+
     def encode(self, texts: list[str]) -> pa.Array:
         pieces = [self.split(x) for x in texts]
         if len(self.known) > MEMORY_PIECES:
@@ -149,8 +158,9 @@ def encode(docs: DataFrame, path: str | None = None, pattern: str = _tokenizer_a
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = codec(where, pattern)
-        for batch, texts in blocks(batches, "text", 2 << 20):
+        for batch, texts in blocks(batches, "text", 1 << 20):
             yield pa.RecordBatch.from_arrays([batch.column(0), own.encode(texts)], names=["doc_id", "ids"])
+        own.forget()
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, ids array<int>")
 
@@ -180,8 +190,9 @@ def round_trip(docs: DataFrame, path: str | None = None, pattern: str = _tokeniz
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = codec(where, pattern)
-        for batch, texts in blocks(batches, "text", 2 << 20):
+        for batch, texts in blocks(batches, "text", 1 << 20):
             ids = own.encode(texts)
             yield pa.RecordBatch.from_arrays([batch.column(0), ids, pa.array(own.decode(ids), pa.binary())], names=["doc_id", "ids", "data"])
+        own.forget()
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, ids array<int>, data binary")

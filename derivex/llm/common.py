@@ -16,11 +16,20 @@ from pyspark.sql import functions as F
 WORD_PATTERN = r"[^\x20\x09-\x0D]+"
 #: Bytes of text that a Python kernel holds as one working block.
 BLOCK_BYTES = 4 << 20
+#: Rows of a batch that goes to Python.
+ROWS_PER_BATCH = 1000
 
 _stashed: list[tuple[SparkSession, str]] = []
 
 
+def small_batches(spark: SparkSession) -> None:
+    """Bound the bytes of a batch of rows on its way to Python: batches are counted in rows, and texts can be long."""
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", ROWS_PER_BATCH)
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", BLOCK_BYTES)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    small_batches(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
