@@ -17,7 +17,7 @@ from derivex.explain import methods as x
 from derivex.graph import check, trace
 from derivex.graph.model import Graph, GraphBuilder
 from derivex.graph.ops import catalog
-from derivex.infer import gradient
+from derivex.infer import gradient, kernel
 from derivex.infer.evaluate import KEYS, evaluate, filled, outputs, overlay, within_trace
 from derivex.infer.whatif import whatif, whatif_fast, work_units
 from derivex.io import load_graph, save_graph, shared_dir, table
@@ -39,7 +39,7 @@ _FX = "(0.5 * x1 - x2 + 4 * x3)"
 
 
 def _values(rows: list[tuple], names: str, casts: str) -> str:
-    body = ", ".join("(" + ", ".join("NULL" if c is None else f"'{c}'" if isinstance(c, str) else str(c) for c in r) + ")" for r in rows)
+    body = ", ".join("(" + ", ".join("NULL" if c is None else "'" + c.replace("'", "''") + "'" if isinstance(c, str) else str(c) for c in r) + ")" for r in rows)
     return f"SELECT {casts} FROM (VALUES {body}) t({names})"
 
 
@@ -228,7 +228,7 @@ query("subgraph_size", _values([("vertices", 10, 7), ("edges", 9, 6), ("steps",
 
 def _slim(spark: SparkSession, **options) -> DataFrame:
     g, out = _toy(spark)
-    return search.slim_edges(g, out, 1.0, 0.5, **options).graph.operands.select("eid")
+    return kernel.slim_graphs(g, out, 1.0, 0.5, **options).select("eid")
 
 
 _LEFT = _values([(3,), (4,), (5,), (7,), (10,), (11,)], "eid", "eid::BIGINT AS eid")
@@ -237,8 +237,9 @@ query("slim_derivative", _LEFT)(lambda spark, d: _slim(spark, alpha=0.0))
 query("slim_contribution", _LEFT)(lambda spark, d: _slim(spark, beta=0.0))
 
 
-@query("slim_rounds", "SELECT 1::INT AS round, 6::BIGINT AS edges, 1.0::DOUBLE AS loss_output, 0.5::DOUBLE AS loss_gradient, true AS accepted UNION ALL SELECT 2, 5, 1.0, 0.5, true UNION ALL SELECT 2, 0, 0, 0, false LIMIT 1")
+@query("slim_rounds", "SELECT 1::INT AS round, 6::BIGINT AS edges, 1.0::DOUBLE AS loss_output, 0.5::DOUBLE AS loss_gradient, true AS accepted")
 def slim_rounds(spark: SparkSession, d: str) -> DataFrame:
+    """One round of the set-oriented search, which a giant graph needs; the other slimming queries use the task-local form."""
     g, out = _toy(spark)
     return search.slim_edges(g, out, 1.0, 0.5, max_rounds=1).log(spark)
 
@@ -247,8 +248,8 @@ def slim_rounds(spark: SparkSession, d: str) -> DataFrame:
 def slim_half(spark: SparkSession, d: str) -> DataFrame:
     """Half of the edges of a credit network's graph removed, by derivative."""
     g, out, _ = _credit_graph(spark, d)
-    slim = search.slim_edges(g, out, 10.0, 10.0, k=100, alpha=0.0, target_fraction=0.5, max_rounds=3)
-    return near.subgraph_size(trace.traced(g, out), slim.graph)
+    kept = kernel.slim_graphs(g, out, 10.0, 10.0, k=10, alpha=0.0, target=0.5)
+    return kept.agg(F.count("*").alias("kept")).join(trace.traced(g, out).operands.agg(F.count("*").alias("full")), how="cross")
 
 
 query("subgraph_of_inputs", _values([(5,), (11,), (10,), (7,), (3,), (4,)], "eid", "eid::BIGINT AS eid"))(lambda spark, d: trace.subgraph_of_inputs(*_toy(spark), toys.out(spark, "toy", 2, 3)).operands.select("eid"))
@@ -281,17 +282,26 @@ def search_inputs(spark: SparkSession, d: str) -> DataFrame:
     """Best-first growth on the star network: the order in which input sets were tried, and the accepted one."""
     fg = star(spark)
     g, inputs, outs = bp_log(spark, fg, 2, "star", {1, 2, 3, 4, 5})
-    scope = fg.scope.join(spark.createDataFrame([(n, v) for n, v in {**inputs, 0: outs[0]}.items()], "node long, vid long"), "node").select("factor", F.col("vid").alias("node"))
-    best, order = search.search_inputs(g, toys.out(spark, "star", outs[0]), scope, outs[0], 0.2, 0.4, max_rounds=4)
-    back = {v: n for n, v in inputs.items()}
-    kept = {r["vid"] for r in best.graph.inputs().collect()}
-    return spark.createDataFrame([(i, ",".join(str(back[v]) for v in c), set(c) == kept) for i, c in enumerate(order, 1)], "step long, nodes string, is_best boolean")
+    vid = {**inputs, 0: outs[0]}
+    near: dict[int, set[int]] = {}
+    members: dict[int, list[int]] = {}
+    for r in fg.scope.collect():
+        members.setdefault(r["factor"], []).append(r["node"])
+    for nodes in members.values():
+        for v in nodes:
+            near.setdefault(vid[v], set()).update(vid[u] for u in nodes if u != v)
+    back, start = {v: n for n, v in inputs.items()}, outs[0]
+
+    def work(local: kernel.LocalGraph, name: str, o: int) -> list[tuple]:
+        return [(i, ",".join(str(back[v]) for v in c), round(a, 6), round(b, 6), ok) for i, c, a, b, ok in kernel.grow(local, o, near, start, 0.2, 0.4)[1]]
+
+    return kernel.per_graph(g, toys.out(spark, "star", start), work, "step long, nodes string, loss_output double, loss_gradient double, accepted boolean")
 
 
 @query("optimal_subset", _values([("", 2.0), ("1", 1.0), ("1,2", 4.0), ("1,2,3", 0.0), ("1,3", 3.0), ("2", 5.0), ("2,3", 1.0), ("3", 2.0)], "inputs, loss_output", "inputs, loss_output::DOUBLE AS loss_output"))
 def optimal_subset(spark: SparkSession, d: str) -> DataFrame:
     g, out = _toy(spark)
-    return spark.createDataFrame([(",".join(map(str, s)), float(a)) for s, a, _, _ in search.optimal_subset(g, out, 1.0, 0.5)], "inputs string, loss_output double")
+    return kernel.per_graph(g, out, lambda local, name, o: [(",".join(map(str, c)), a) for c, a, _ in kernel.optimal(local, o)], "inputs string, loss_output double")
 
 
 @query("approximation_archetypes", """SELECT kind, round(avg(abs(f - g)), 6) AS loss_output, round(avg(abs(df - dg)), 6) AS loss_gradient FROM (
@@ -645,21 +655,21 @@ def w3_top6(spark: SparkSession, d: str) -> DataFrame:
     return ice_influence(spark, d).where("rank <= 6")
 
 
-def _credit_half(spark: SparkSession, d: str) -> tuple[Graph, Graph, DataFrame]:
+def _slim_ice(spark: SparkSession, d: str) -> tuple[Graph, DataFrame, DataFrame]:
+    """Influences on the graph with half of its edges removed, least derivatives first."""
     g, out, _ = _credit_graph(spark, d)
-    return g, search.slim_edges(g, out, 10.0, 10.0, k=60, alpha=0.0, target_fraction=0.5, max_rounds=2).graph, out
+    return g, out, x.ranked(g, kernel.ice_graphs(g, out, keep=0.5, k=10, alpha=0.0), "ice")
 
 
 @query("w3_top6_slim")
 def w3_top6_slim(spark: SparkSession, d: str) -> DataFrame:
-    _, slim, out = _credit_half(spark, d)
-    return x.ice(filled(slim), out, "flip").where("rank <= 6").select("vid", "name", F.round("score_norm", 9).alias("score_norm"), "rank")
+    return _slim_ice(spark, d)[2].where("rank <= 6").select("vid", "name", F.round("score_norm", 9).alias("score_norm"), "rank")
 
 
 @query("w3_overlap")
 def w3_overlap(spark: SparkSession, d: str) -> DataFrame:
-    g, slim, out = _credit_half(spark, d)
-    return x.topk_overlap(x.ice(g, out, "flip"), x.ice(filled(slim), out, "flip"), 6)
+    g, out, slim = _slim_ice(spark, d)
+    return x.topk_overlap(x.ranked(g, kernel.ice_graphs(g, out), "ice"), slim, 6)
 
 
 @query("w3_graph_growth", " UNION ALL ".join(f"SELECT {n}::INT AS layers, {46 * 16 + (n - 2) * 256 + 48 + 16 * (n - 1)}::BIGINT AS operands" for n in (2, 4, 6)))
@@ -712,7 +722,13 @@ def _w2_log(spark: SparkSession, d: str, m: int = 60) -> tuple[Graph, DataFrame]
 @query("w2_ice")
 def w2_ice(spark: SparkSession, d: str) -> DataFrame:
     g, out = _w2_log(spark, d)
-    return x.ice(g, out, "flip").where("rank <= 8").select("name", F.round("score", 6).alias("score"), "rank")
+    return x.ranked(g, kernel.ice_graphs(g, out), "ice").where("rank <= 8").select("name", F.round("score", 6).alias("score"), "rank")
+
+
+@query("w2_ice_slim")
+def w2_ice_slim(spark: SparkSession, d: str) -> DataFrame:
+    g, out = _w2_log(spark, d)
+    return x.ranked(g, kernel.ice_graphs(g, out, keep=0.5, k=200, alpha=0.0), "ice").where("rank <= 8").select("name", F.round("score", 6).alias("score"), "rank")
 
 
 @query("w0_motivation_work")
@@ -759,7 +775,7 @@ def _case(spark: SparkSession, d: str):
 def w1_top8_ranks(spark: SparkSession, d: str) -> DataFrame:
     g, out, names, inputs = _case(spark, d)
     back = spark.createDataFrame([(v, names[n]) for n, v in inputs.items()], "vid long, meaning string")
-    return x.ice(g, out, "flip").where("rank <= 8").join(back, "vid").select("meaning", F.round("score", 6).alias("score"), "rank")
+    return x.ranked(g, kernel.ice_graphs(g, out), "ice").where("rank <= 8").join(back, "vid").select("meaning", F.round("score", 6).alias("score"), "rank")
 
 
 @query("w1_counterfactual")
@@ -774,17 +790,13 @@ def w1_counterfactual(spark: SparkSession, d: str) -> DataFrame:
 
 @query("rank_stability")
 def rank_stability(spark: SparkSession, d: str) -> DataFrame:
-    """Ranks of the full graph's top inputs on graphs of growing input subsets."""
+    """Ranks of the full graph's top inputs as edges go: on 75, 50 and 25 per cent of the edges."""
     g, out, _ = _credit_graph(spark, d)
-    full = x.ice(g, out, "flip").select("vid", "rank").orderBy("rank").limit(24).collect()
-    top = [r["vid"] for r in full]
+    full = x.ranked(g, kernel.ice_graphs(g, out), "ice").where("rank <= 8").select("vid", F.col("rank").alias("was"))
     rows = []
-    for n in (8, 16, 24):
-        kept = spark.createDataFrame([("mlp", v) for v in top[:n]], "graph_id string, vid long")
-        small = filled(search.kept(trace.subgraph_of_inputs(g, out, kept)))
-        got = x.ice(small, out, "flip").select("vid", F.col("rank").alias("now"))
-        want = spark.createDataFrame([(v, i + 1) for i, v in enumerate(top[:8])], "vid long, was int")
-        rows.append(want.join(got, "vid", "left").select(F.lit(n).alias("inputs"), "was", F.coalesce("now", F.lit(n + 1)).cast("int").alias("now")))
+    for keep in (0.75, 0.5, 0.25):
+        small = x.ranked(g, kernel.ice_graphs(g, out, keep=keep, k=10, alpha=0.0), "ice").select("vid", F.col("rank").alias("now"))
+        rows.append(full.join(small, "vid", "left").select(F.lit(keep).alias("kept"), "was", F.coalesce("now", F.lit(99)).cast("int").alias("now")))
     return reduce(DataFrame.unionByName, rows)
 
 
