@@ -194,6 +194,10 @@ def relevance(graph: Graph, out: DataFrame, eps: float = 0.0) -> DataFrame:
     return rel.all().groupBy("graph_id", "vid").agg(F.sum("rel").alias("rel"))
 
 
+def np_first(x) -> float:
+    return float(x[0]) if hasattr(x, "__len__") else float(x)
+
+
 def counterfactual(graph: Graph, out: DataFrame, target: float, max_changes: int = 4, steps: tuple[float, ...] = (-1.0, -0.5, 0.5, 1.0), bounds: tuple[float, float] | None = None, beam: int = 4, want: int = 2, allowed: DataFrame | None = None, engine: str = "fast") -> list[tuple[float, float, dict[int, float]]]:
     """Small changes of few inputs that bring the output to ``target`` or past it: several answers with different input sets.
 
@@ -202,8 +206,13 @@ def counterfactual(graph: Graph, out: DataFrame, target: float, max_changes: int
     """
     spark = graph.steps.sparkSession
     g, o = out.first()["graph_id"], out.first()["vid"]
-    _, ders = derivatives(graph, out)
-    inputs = traced(graph, out).inputs()
+    if engine == "local":
+        from derivex.infer.kernel import per_graph
+
+        ders = per_graph(graph, out, lambda own, name, v: [(name, i, float(np_first(x))) for i, x in own.traced(v).gradients(v, {}, 1)[1].items()], "graph_id string, vid long, der double")
+    else:
+        _, ders = derivatives(graph, out)
+    inputs = graph.inputs()  # those the output does not derive from have no derivative and drop out below
     if allowed is not None:
         inputs = inputs.join(allowed, ["graph_id", "vid"], "left_semi")
     top = inputs.join(ders.select("graph_id", "vid", "der"), ["graph_id", "vid"]).orderBy(F.desc(F.abs("der")), "vid").limit(4 * max_changes).collect()

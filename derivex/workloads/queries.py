@@ -201,9 +201,19 @@ def _without_x1(spark: SparkSession) -> tuple[Graph, Graph, DataFrame]:
 _POINT = "SELECT 1.0::DOUBLE AS loss_output, 0.5::DOUBLE AS loss_gradient"
 
 
+def _local_losses(spark: SparkSession, radius: float = 0.0, n: int = 1) -> DataFrame:
+    """Losses of the graph without the first edge, in the task that holds the graph."""
+
+    def work(local: kernel.LocalGraph, name: str, o: int) -> list[tuple]:
+        full = local.traced(o)
+        points, m = kernel.ball(full, radius, n, 1)
+        return [kernel.losses(full, full.without({1}, o), o, points, m)]
+
+    return kernel.per_graph(*_toy(spark), work, "loss_output double, loss_gradient double")
+
+
 def _point(spark: SparkSession) -> DataFrame:
-    full, small, out = _without_x1(spark)
-    return near.losses(full, small, out, near.neighborhood(full.inputs(), 0.0, 1))
+    return _local_losses(spark)
 
 
 query("loss_output", "SELECT 1.0::DOUBLE AS loss_output")(lambda spark, d: _point(spark).select("loss_output"))
@@ -213,8 +223,7 @@ query("closeness_point", f"SELECT *, loss_output <= 1 AND loss_gradient <= 0.5 A
 
 @query("closeness_radius")
 def closeness_radius(spark: SparkSession, d: str) -> DataFrame:
-    full, small, out = _without_x1(spark)
-    return near.losses(full, small, out, near.neighborhood(full.inputs(), 0.25, 32)).withColumn("is_close", F.expr("loss_output <= 1.125 and loss_gradient <= 0.5"))
+    return _local_losses(spark, 0.25, 32).withColumn("is_close", F.expr("loss_output <= 1.125 and loss_gradient <= 0.5"))
 
 
 @query("objective", "SELECT 1.0::DOUBLE AS loss_output, 0.5::DOUBLE AS loss_gradient, round(6 / 9.0, 6)::DOUBLE AS size, round(1.5 + 6 / 9.0, 6)::DOUBLE AS objective")
@@ -324,8 +333,8 @@ for _engine, _name in (("rerun", "ice_rerun"), ("fast", "ice_toy")):
     query(_name, _ICE)(lambda spark, d, e=_engine: x.ice(*_toy(spark), "offset", engine=e).select("vid", "score"))
 query("ice_normalized", _values([(1, 0.125), (2, -0.25), (3, 1.0)], "vid, score_norm", "vid::BIGINT AS vid, score_norm::DOUBLE AS score_norm"))(lambda spark, d: x.ice(*_toy(spark), "offset").select("vid", "score_norm"))
 query("ice_all_outputs", _values([(10, 1, 0.5), (10, 2, -1.0), (10, 3, 4.0), (11, 1, 0.0), (11, 2, 0.0), (11, 3, 12.0)], "out_vid, vid, score", "out_vid::BIGINT AS out_vid, vid::BIGINT AS vid, score::DOUBLE AS score"))(lambda spark, d: x.ice(toys.two_output(spark), toys.out(spark, "toy", 10, 11), "offset").select("out_vid", "vid", "score"))
-query("ice_on_slimmed", _values([(2, -1.0), (3, 4.0)], "vid, score", "vid::BIGINT AS vid, score::DOUBLE AS score"))(lambda spark, d: x.ice(_without_x1(spark)[1], toys.out(spark), "offset").select("vid", "score"))
-query("ice_on_subset", _values([(2, -1.0), (3, 4.0)], "vid, score", "vid::BIGINT AS vid, score::DOUBLE AS score"))(lambda spark, d: x.ice(filled(trace.subgraph_of_inputs(*_toy(spark), toys.out(spark, "toy", 2, 3))), toys.out(spark), "offset").select("vid", "score"))
+query("ice_on_slimmed", _values([(2, -1.0), (3, 4.0)], "vid, score", "vid::BIGINT AS vid, score::DOUBLE AS score"))(lambda spark, d: x.ice(filled(_without_x1(spark)[1]), toys.out(spark), "offset", engine="local").select("vid", "score"))
+query("ice_on_subset", _values([(2, -1.0), (3, 4.0)], "vid, score", "vid::BIGINT AS vid, score::DOUBLE AS score"))(lambda spark, d: x.ice(filled(trace.subgraph_of_inputs(*_toy(spark), toys.out(spark, "toy", 2, 3))), toys.out(spark), "offset", engine="local").select("vid", "score"))
 query("tool_applicability", _values(x.TOOLS, "tool, kind, applicable, why", "tool, kind, applicable, why"))(lambda spark, d: spark.createDataFrame(x.TOOLS, "tool string, kind string, applicable boolean, why string"))
 query("model_applicability", _values(x.MODELS, "model, verdict", "model, verdict"))(lambda spark, d: spark.createDataFrame(x.MODELS, "model string, verdict string"))
 
@@ -377,7 +386,7 @@ def anchor_sets(spark: SparkSession, d: str) -> DataFrame:
 
 @query("counterfactual_search")
 def counterfactual_search(spark: SparkSession, d: str) -> DataFrame:
-    found = x.counterfactual(*_toy(spark), target=8.0, max_changes=3)
+    found = x.counterfactual(*_toy(spark), target=6.5, max_changes=3, engine="local")
     return spark.createDataFrame([(i, float(f), float(dist), v, float(y)) for i, (f, dist, c) in enumerate(found) for v, y in sorted(c.items())], "answer long, output double, distance double, vid long, value double")
 
 
@@ -385,7 +394,7 @@ def counterfactual_search(spark: SparkSession, d: str) -> DataFrame:
 def counterfactual_check(spark: SparkSession, d: str) -> DataFrame:
     """Every answer, evaluated again on the full graph, reaches the target."""
     g, out = _toy(spark)
-    found = x.counterfactual(g, out, target=6.0, max_changes=3)
+    found = x.counterfactual(g, out, target=6.0, max_changes=3, engine="local")
     rows = _samples(spark, [(i, v, y) for i, (_, _, c) in enumerate(found) for v, y in c.items()])
     return whatif(g, out, rows, "rerun").select(F.col("sample_id").alias("answer"), (F.col("value") >= 6).alias("crosses"))
 
@@ -396,7 +405,7 @@ def counterfactual_flip(spark: SparkSession, d: str) -> DataFrame:
     g, out, row = _credit_graph(spark, d)
     scores = sorted(((r["value"], r["vid"]) for r in g.vertices.where("sub = 'Output'").collect()), reverse=True)
     other = toys.out(spark, "mlp", scores[1][1])
-    found = x.counterfactual(g, other, target=scores[0][0], max_changes=4, bounds=(0.0, 1.0))
+    found = x.counterfactual(g, other, target=scores[0][0], max_changes=4, bounds=(0.0, 1.0), engine="local")
     return spark.createDataFrame([(i, float(f), len(c)) for i, (f, _, c) in enumerate(found)], "answer long, output double, changes long")
 
 
@@ -630,7 +639,7 @@ def _credit_graph(spark: SparkSession, d: str) -> tuple[Graph, DataFrame, list[f
 def ice_influence(spark: SparkSession, d: str) -> DataFrame:
     """Flagship: influence of each of 46 features on a customer's best class, from the log alone."""
     g, out, _ = _credit_graph(spark, d)
-    return x.ice(g, out, "flip").select("vid", "name", F.round("score", 9).alias("score"), F.round("score_norm", 9).alias("score_norm"), "rank")
+    return x.ice(g, out, "flip", engine="local").select("vid", "name", F.round("score", 9).alias("score"), F.round("score_norm", 9).alias("score_norm"), "rank")
 
 
 @query("ice_mlp_rerun")
@@ -716,7 +725,9 @@ def _w2_log(spark: SparkSession, d: str, m: int = 60) -> tuple[Graph, DataFrame]
     fg, names = text_topics.network(spark, d, m)
     known = {r["node"] for r in names.where("kind <> 'topic'").select("node").collect()}
     g, _, outs = bp_log(spark, fg, 2, "w2", known)
-    return g, toys.out(spark, "w2", outs[min(outs)])
+    degree = {r["node"]: r["n"] for r in fg.scope.groupBy("node").agg(F.count("*").alias("n")).collect()}  # a sampled network of task size
+    best = max(outs, key=lambda n: (degree.get(n, 0), -n))
+    return g, toys.out(spark, "w2", outs[best])
 
 
 @query("w2_ice")
@@ -728,7 +739,7 @@ def w2_ice(spark: SparkSession, d: str) -> DataFrame:
 @query("w2_ice_slim")
 def w2_ice_slim(spark: SparkSession, d: str) -> DataFrame:
     g, out = _w2_log(spark, d)
-    return x.ranked(g, kernel.ice_graphs(g, out, keep=0.5, k=200, alpha=0.0), "ice").where("rank <= 8").select("name", F.round("score", 6).alias("score"), "rank")
+    return x.ranked(g, kernel.ice_graphs(g, out, keep=0.75, k=25, alpha=0.0), "ice").where("rank <= 8").select("name", F.round("score", 6).alias("score"), "rank")
 
 
 @query("w0_motivation_work")
@@ -783,7 +794,7 @@ def w1_counterfactual(spark: SparkSession, d: str) -> DataFrame:
     """Two alternatives that raise an answer's belief by changing few inputs."""
     g, out, names, inputs = _case(spark, d)
     base = out.join(g.base(), ["graph_id", "vid"]).first()["base"]
-    found = x.counterfactual(g, out, base + 0.05, max_changes=4, bounds=(0.0, 1.0))
+    found = x.counterfactual(g, out, base + 0.05, max_changes=4, bounds=(0.0, 1.0), engine="local")
     back = {v: n for n, v in inputs.items()}
     return spark.createDataFrame([(i, round(float(f), 6), names[back[v]], round(float(y), 6)) for i, (f, _, c) in enumerate(found) for v, y in sorted(c.items())], "answer long, output double, input string, value double")
 
