@@ -31,7 +31,8 @@ def _keys(docs: DataFrame) -> DataFrame:
 
 
 def _slot() -> Column:
-    return F.pmod(F.xxhash64("len", "prefix"), F.lit(BITMAP_BITS))
+    """1 to BITMAP_BITS: Spark's buckets are numbered from 1 for positive numbers, while 0 has a bucket of its own."""
+    return F.pmod(F.xxhash64("len", "prefix"), F.lit(BITMAP_BITS)) + 1
 
 
 def survivors_bitmap(docs: DataFrame) -> bytearray:
@@ -40,7 +41,7 @@ def survivors_bitmap(docs: DataFrame) -> bytearray:
     shared = keys.groupBy("len").agg(F.sum("count").alias("n")).where("n > 1").select("len")
     alive = keys.where("count > 1").join(shared, "len", "left_semi").select(_slot().alias("slot"))
     rows = alive.groupBy(F.bitmap_bucket_number("slot").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("slot")).alias("bits")).collect()
-    out = bytearray(BITMAP_BITS // 8 + _BUCKET // 8)  # at most BITMAP_BITS / 32768 + 1 rows of 4 KB
+    out = bytearray(BITMAP_BITS // 8)  # at most BITMAP_BITS / 32768 rows of 4 KB
     for bucket, bits in rows:
         out[(bucket - 1) * (_BUCKET // 8) : bucket * (_BUCKET // 8)] = bits
     return out
