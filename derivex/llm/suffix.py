@@ -27,7 +27,6 @@ import numpy as np
 import pyarrow as pa
 import zstandard
 from pyspark.sql import DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from derivex.llm.common import blocks, stash
@@ -41,8 +40,8 @@ NO_ID = -(1 << 63)
 _PLACE_BITS = np.uint64(31)
 _PLACE_MASK = np.uint64((1 << 31) - 1)
 
-ANCHOR = pa.schema([("h", pa.int64()), ("ctx", pa.int64()), ("doc", pa.int64()), ("place", pa.int64())])
-ANCHOR_DDL = "h long, ctx long, doc long, place long"
+ANCHOR = pa.schema([("h", pa.int64()), ("ctx", pa.int64()), ("doc", pa.int64()), ("part", pa.int64()), ("place", pa.int64())])
+ANCHOR_DDL = "h long, ctx long, doc long, part long, place long"
 
 
 def sliding_min(keys: np.ndarray, width: int) -> np.ndarray:
@@ -92,7 +91,7 @@ def _anchor_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         if len(h):
             parts = batch.column(2).to_numpy(zero_copy_only=False).astype(np.int64)
             ids = batch.column(0).to_numpy(zero_copy_only=False)
-            yield pa.RecordBatch.from_arrays([pa.array(h), pa.array(ctx), pa.array(ids[doc]), pa.array(a << 28 | parts[doc] << 16 | lo << 8 | hi)], schema=ANCHOR)
+            yield pa.RecordBatch.from_arrays([pa.array(h), pa.array(ctx), pa.array(ids[doc]), pa.array(parts[doc]), pa.array(a << 28 | lo << 8 | hi)], schema=ANCHOR)
 
 
 # --- suffix sort of contexts ---------------------------------------------------------------------------------------------
@@ -169,7 +168,7 @@ class Sides:
         return order, shared
 
 
-def repeated_strings(group: np.ndarray, doc: np.ndarray, place: np.ndarray, contexts: list[bytes]) -> np.ndarray:
+def repeated_strings(group: np.ndarray, doc: np.ndarray, part: np.ndarray, place: np.ndarray, contexts: list[bytes]) -> np.ndarray:
     """For rows sorted by group: does the string at offset o before the anchor also start earlier?  (rows, offsets)."""
     n = len(group)
     lo, hi = place >> 8 & 255, place & 255
@@ -182,7 +181,7 @@ def repeated_strings(group: np.ndarray, doc: np.ndarray, place: np.ndarray, cont
     left = Sides([c[:k][::-1] for c, k in zip(contexts, lo)], GRAMS)
     r_order, r_shared = right.sorted_rows(start, size)
     l_order, l_shared = left.sorted_rows(start, size)
-    rank = np.lexsort((place, doc))
+    rank = np.lexsort((part, place >> 28, doc))
     flagged = np.zeros((n, GRAMS), bool)
     r_class, l_class = np.empty(n, np.int64), np.empty(n, np.int64)
     for o in range(GRAMS):
@@ -202,27 +201,27 @@ def repeated_strings(group: np.ndarray, doc: np.ndarray, place: np.ndarray, cont
 SPAN_DDL = "doc long, part long, s long, e long"
 
 
-def _runs(doc: np.ndarray, place: np.ndarray, flagged: np.ndarray) -> pa.RecordBatch:
+def _runs(doc: np.ndarray, part: np.ndarray, place: np.ndarray, flagged: np.ndarray) -> pa.RecordBatch:
     """Covered byte ranges of flagged strings: one per run of neighbouring starts."""
     edge = np.diff(np.pad(flagged.astype(np.int8), ((0, 0), (1, 1))), axis=1)
     row, low = np.nonzero(edge == 1)
     _, high = np.nonzero(edge == -1)  # in the same order: by row, then by offset
     a = (place >> 28)[row]
-    return pa.RecordBatch.from_arrays([pa.array(doc[row]), pa.array((place >> 16 & 0xFFF)[row]), pa.array(a - (high - 1)), pa.array(a - low + LENGTH)], names=["doc", "part", "s", "e"])
+    return pa.RecordBatch.from_arrays([pa.array(doc[row]), pa.array(part[row]), pa.array(a - (high - 1)), pa.array(a - low + LENGTH)], names=["doc", "part", "s", "e"])
 
 
 def _compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows (h, doc, place, context) sorted by h, in chunks of whole groups."""
+    """Rows (h, doc, part, place, context) sorted by h, in chunks of whole groups."""
     held: list[pa.RecordBatch] = []
 
     def done(rows: pa.Table) -> pa.RecordBatch:
-        h, doc, place = (rows.column(i).to_numpy() for i in range(3))
-        order = np.lexsort((place, doc, h))
+        h, doc, part, place = (rows.column(i).to_numpy() for i in range(4))
+        order = np.lexsort((place, part, doc, h))
         once = np.ones(len(h), bool)  # rows that repeat in the table bring their contexts once
-        once[1:] = (np.diff(h[order]) != 0) | (np.diff(doc[order]) != 0) | (np.diff(place[order]) != 0)
+        once[1:] = (np.diff(h[order]) != 0) | (np.diff(doc[order]) != 0) | (np.diff(part[order]) != 0) | (np.diff(place[order]) != 0)
         rows = rows.take(order[once])
-        h, doc, place = (rows.column(i).to_numpy() for i in range(3))
-        return _runs(doc, place, repeated_strings(h, doc, place, rows.column(3).to_pylist()))
+        h, doc, part, place = (rows.column(i).to_numpy() for i in range(4))
+        return _runs(doc, part, place, repeated_strings(h, doc, part, place, rows.column(4).to_pylist()))
 
     for batch in batches:
         held.append(batch)
@@ -241,33 +240,33 @@ def _strings(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """All strings of contexts, as two hashes with their places."""
     for batch in batches:
         for at in range(0, len(batch), 2000):
-            part = batch.slice(at, 2000)
-            contexts = part.column(3).to_pylist()
-            place = part.column(2).to_numpy()
+            rows = batch.slice(at, 2000)
+            contexts = rows.column(4).to_pylist()
+            place = rows.column(3).to_numpy()
             lengths = np.array([len(x) for x in contexts], np.int64)
             data = np.frombuffer(b"".join(contexts), np.uint8)
             prefix = prefix_hashes(data)
             number = lengths - LENGTH + 1
-            row = np.repeat(np.arange(len(part)), number)
+            row = np.repeat(np.arange(len(rows)), number)
             off = np.arange(len(row)) - np.repeat(np.cumsum(number) - number, number)
             s = (np.cumsum(lengths) - lengths)[row] + off
             one = span_hashes(prefix, s, s + LENGTH)
             two = mix(span_hashes(prefix, s, s + LENGTH // 2) + mix(span_hashes(prefix, s + LENGTH // 2, s + LENGTH)))
             start = ((place >> 28) - (place >> 8 & 255))[row] + off
-            yield pa.RecordBatch.from_arrays([pa.array(one.view(np.int64)), pa.array(two.view(np.int64)), pa.array(part.column(1).to_numpy()[row]), pa.array(start), pa.array((place >> 16 & 0xFFF)[row])], names=["s1", "s2", "doc", "start", "part"])
+            yield pa.RecordBatch.from_arrays([pa.array(one.view(np.int64)), pa.array(two.view(np.int64)), pa.array(rows.column(1).to_numpy()[row]), pa.array(start), pa.array(rows.column(2).to_numpy()[row])], names=["s1", "s2", "doc", "start", "part"])
 
 
 def _contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     unpack = zstandard.ZstdDecompressor().decompress
     for batch in batches:
-        out: list[list] = [[], [], [], [], []]
-        for doc, blob, wanted in zip(*(batch.column(batch.schema.get_field_index(x)).to_pylist() for x in ("doc", "blob", "wanted"))):
+        out: list[list] = [[] for _ in range(6)]
+        for doc, part, blob, wanted in zip(*(batch.column(batch.schema.get_field_index(x)).to_pylist() for x in ("doc", "part", "blob", "wanted"))):
             text = unpack(blob)
             for x in wanted:
                 a, lo, hi = x["place"] >> 28, x["place"] >> 8 & 255, x["place"] & 255
-                for column, value in zip(out, (x["h"], doc, x["place"], text[a - lo : a - hi + LENGTH], x["hot"])):
+                for column, value in zip(out, (x["h"], doc, part, x["place"], text[a - lo : a - hi + LENGTH], x["hot"])):
                     column.append(value)
-        yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(out, (pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.bool_()))], names=["h", "doc", "place", "context", "hot"])
+        yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(out, (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.bool_()))], names=["h", "doc", "part", "place", "context", "hot"])
 
 
 def _pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -300,20 +299,19 @@ def repeated_spans(keyed: DataFrame, packed: DataFrame, group_rows: int = GROUP_
     rows = keyed.mapInArrow(_anchor_rows, ANCHOR_DDL)
     shared = rows.groupBy("h").count().where("count > 1").select("h")
     dup = stash(rows.join(shared, "h", "left_semi").withColumn("offsets", F.col("place").bitwiseAND(0xFFFF)))
-    me = F.struct("doc", "place")
+    me = F.struct("doc", "place", "part")  # of one context and offsets: by start, then by part
     first = dup.groupBy("h", "ctx", "offsets").agg(F.min(me).alias("first"), F.count("*").alias("n"))
     first = stash(first)
     copies = dup.join(first.where("n > 1").drop("n"), ["h", "ctx", "offsets"]).where(me > F.col("first"))
     a = F.call_function("shiftright", F.col("place"), F.lit(28))
-    part = F.call_function("shiftright", F.col("place"), F.lit(16)).bitwiseAND(0xFFF)
     lo, hi = F.call_function("shiftright", F.col("place"), F.lit(8)).bitwiseAND(255), F.col("place").bitwiseAND(255)
-    whole = copies.select("doc", part.alias("part"), (a - lo).alias("s"), (a - hi + LENGTH).alias("e"))
+    whole = copies.select("doc", "part", (a - lo).alias("s"), (a - hi + LENGTH).alias("e"))
     many = first.groupBy("h").agg(F.count("*").alias("contexts")).where("contexts > 1")
-    reps = first.join(many, "h").select("h", F.col("first.doc").alias("doc"), F.col("first.place").alias("place"), (F.col("contexts") > group_rows).alias("hot"))
-    wanted = reps.groupBy("doc", part.alias("part")).agg(F.collect_list(F.struct("h", "place", "hot")).alias("wanted"))
-    found = stash(packed.join(wanted, ["doc", "part"]).mapInArrow(_contexts, "h long, doc long, place long, context binary, hot boolean"))
-    cool = found.where("not hot").select("h", "doc", "place", "context").repartition("h").sortWithinPartitions("h").mapInArrow(_compare, SPAN_DDL)
-    strings = found.where("hot").select("h", "doc", "place", "context").mapInArrow(_strings, "s1 long, s2 long, doc long, start long, part long")
+    reps = first.join(many, "h").select("h", F.col("first.doc").alias("doc"), F.col("first.part").alias("part"), F.col("first.place").alias("place"), (F.col("contexts") > group_rows).alias("hot"))
+    wanted = reps.groupBy("doc", "part").agg(F.collect_list(F.struct("h", "place", "hot")).alias("wanted"))
+    found = stash(packed.join(wanted, ["doc", "part"]).mapInArrow(_contexts, "h long, doc long, part long, place long, context binary, hot boolean"))
+    cool = found.where("not hot").select("h", "doc", "part", "place", "context").repartition("h").sortWithinPartitions("h").mapInArrow(_compare, SPAN_DDL)
+    strings = found.where("hot").select("h", "doc", "part", "place", "context").mapInArrow(_strings, "s1 long, s2 long, doc long, start long, part long")
     mine = F.struct("doc", "start", "part")
     earliest = strings.groupBy("s1", "s2").agg(F.min(mine).alias("first"), F.count("*").alias("n")).where("n > 1").drop("n")
     hot = strings.join(earliest, ["s1", "s2"]).where(mine > F.col("first")).select("doc", "part", F.col("start").alias("s"), (F.col("start") + LENGTH).alias("e"))
@@ -328,8 +326,7 @@ def remove_repeats(docs: DataFrame, group_rows: int = GROUP_ROWS) -> DataFrame:
     if several.isEmpty():
         keyed = slim.withColumn("part", F.lit(0).cast("long"))
     else:
-        parts = stash(hashed.join(several, "doc", "left_semi").distinct().withColumn("part", (F.row_number().over(W.partitionBy("doc").orderBy("th")) - 1).cast("long")))
-        keyed = slim.withColumn("th", F.xxhash64("text")).join(parts, ["doc", "th"], "left").select("doc", "text", F.coalesce("part", F.lit(0).cast("long")).alias("part"))
+        keyed = slim.withColumn("part", F.xxhash64("text"))  # texts of one id are told by their hashes: nothing is numbered
     packed = keyed.mapInArrow(_pack, "doc long, part long, blob binary")
     spans = repeated_spans(keyed, packed, group_rows).groupBy("doc", "part").agg(F.collect_list(F.struct("s", "e")).alias("spans"))
     return packed.join(spans, ["doc", "part"], "left").mapInArrow(_cut, "doc_id long, n_bytes long, removed array<struct<start:long,end:long>>, kept binary")

@@ -62,6 +62,22 @@ def test_ids_that_repeat(spark):
     assert got == sorted([("7", 150, []), ("7", 150, []), ("7", 300, [(0, 300)]), ("None", 150, []), ("9", 150, [(0, 150)])])
 
 
+def test_many_texts_without_id(spark):
+    rnd = random.Random(4)
+    text = lambda n: "".join(rnd.choice("abcdefghijklmnop") for _ in range(n))
+    rows, want = [text(150) for _ in range(5000)], []
+    for i in range(0, 5000, 50):
+        passage = text(120)
+        rows += [passage + text(60), text(70) + passage]
+        want.append((rows[-1], [(70, 190)]))
+    docs = spark.createDataFrame([(None, x) for x in rows], "doc_id long, text string").repartition(4)
+    got = suffix.remove_repeats(docs).collect()
+    cut = sorted((r.n_bytes, bytes(r.kept).decode(), [(x.start, x.end) for x in r.removed]) for r in got if r.removed)
+    assert len(got) == len(rows) and len(cut) == len(want)
+    for (n, kept, spans), (whole, (own,)) in zip(sorted(cut, key=lambda x: x[1][:70]), sorted(want)):
+        assert n == 190 and len(spans) == 1 and spans[0] == own and kept == whole[:70]
+
+
 def test_sort_is_a_suffix_sort():
     rnd = random.Random(2)
     rows = ["".join(rnd.choice("ab") for _ in range(rnd.randint(0, 40))).encode() for _ in range(300)]
