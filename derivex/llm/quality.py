@@ -1,12 +1,18 @@
 """Quality rules with risk-controlled cutoffs.
 
-Every document gets counted features.  A rule rejects a document whose feature lies beyond a cutoff.  Cutoffs are chosen
-per stratum on labelled documents: among a fixed grid, the one that rejects most bad documents while the exact
-(Clopper-Pearson) upper bound on the share of good documents it rejects stays within the rule's part of the risk.  The
-confidence is divided by the number of all tested (stratum, rule, cutoff) triples, so all guarantees hold together.
+Every document gets counted features.  A rule rejects a document whose feature lies beyond a cutoff.  Cutoffs are set per
+stratum on labelled documents in two steps, on two parts of the labels told apart by a hash of doc_id.
+
+On the smaller part a path of ever stricter rule sets is laid out: at its step t, each rule has the strictest cutoff of a fixed
+grid that rejects at most the share ``STEPS[t]`` of that part's good documents, and rules that reject no larger share of the
+bad than of the good documents stay out.  On the larger part, which the path has not seen, the steps are tested in their order,
+from mild to strict: a step passes if the exact (Clopper-Pearson) upper bound on the share of good documents that its rules
+reject together is within the risk, and the first step that fails ends the test.  Testing in a fixed order needs no correction
+for the number of steps or rules; the confidence is divided by the number of strata, so all guarantees hold together.  The
+rules of the last step that passed are the stratum's.  Good documents that the base rule rejects anyhow are not counted.
 
 Defined results: null text counts as empty (0 words, base rule fails); null strata form one stratum of their own;
-a stratum without labels, or with too few to prove any cutoff, gets no learnt rule; repeated rows are judged alike;
+a stratum without labels, or with too few to prove any step, gets no learnt rule; repeated rows are judged alike;
 an empty table gives an empty result; further columns of the input are ignored.
 """
 
@@ -50,7 +56,12 @@ RULES: list[tuple[str, str, str]] = [
     ("distinct_low", "n_distinct / greatest(n_words, 1)", "low"),
 ]
 #: Cutoffs between 0 and 1, the same for every rule (means of word lengths are scaled by 1/40).
-GRID = [i / 40 for i in range(1, 40)]
+BINS = 200
+GRID = [i / BINS for i in range(1, BINS)]
+#: Shares of good documents that each rule may reject in the first part of the labels, from the mildest step on.
+STEPS = [0.0, 0.0005, 0.001, 0.002, 0.003, 0.004, 0.005, 0.0075, 0.01, 0.015, 0.02, 0.03]
+#: One labelled document in so many lays out the path; the others prove it.
+PATH_SHARE = 4
 
 
 def repeated_words(words: np.ndarray, width: int = WINDOW) -> int:
@@ -149,43 +160,72 @@ def upper_bound(k: int, n: int, delta: float) -> float:
     return high
 
 
-def choose(counts: pd.DataFrame, risk: float, delta: float) -> pd.DataFrame:
-    """Cutoffs of one stratum.  ``counts``: rule, bin, good, bad; bin b holds the values between cutoff b and b + 1."""
+def lay_out(counts: pd.DataFrame) -> pd.DataFrame:
+    """The path of one stratum: step, rule, bin.  ``counts``: rule, bin, good, bad; bin b holds the values between cutoff b and b + 1.
+
+    A document is beyond the cutoff if its bin is above ``bin`` (high side) or not above it (low side).
+    """
     out = []
     for name, _, side in RULES:
         own = counts[counts.rule == name]
-        good, bad = np.zeros(len(GRID) + 1, np.int64), np.zeros(len(GRID) + 1, np.int64)
+        good, bad = np.zeros(BINS, np.int64), np.zeros(BINS, np.int64)
         np.add.at(good, own.bin.to_numpy(), own.good.to_numpy())
         np.add.at(bad, own.bin.to_numpy(), own.bad.to_numpy())
-        n = int(good.sum())
-        best = None
-        for i, cutoff in enumerate(GRID):
-            lost, caught = (good[i + 1 :].sum(), bad[i + 1 :].sum()) if side == "high" else (good[: i + 1].sum(), bad[: i + 1].sum())
-            if n and caught and upper_bound(int(lost), n, delta) <= risk and (best is None or caught > best[1]):
-                best = (cutoff, caught)
-        if best:
-            out.append((name, best[0]))
-    return pd.DataFrame(out, columns=["rule", "cutoff"])
+        n, m = max(1, int(good.sum())), max(1, int(bad.sum()))
+        # rejected by the cutoff after bin i: everything above it, or everything up to it
+        lost, caught = (x.sum() - np.cumsum(x)[:-1] if side == "high" else np.cumsum(x)[:-1] for x in (good, bad))
+        for step, share in enumerate(STEPS):
+            fits = np.flatnonzero((lost <= share * n) & (caught / m > lost / n))
+            if len(fits):
+                out.append((step, name, int(fits[0] if side == "high" else fits[-1])))
+    return pd.DataFrame(out, columns=["step", "rule", "bin"])
+
+
+def prove(counts: pd.DataFrame, risk: float, delta: float) -> int:
+    """The last step of the path that passes, or -1.  ``counts``: step (first step that rejects the documents), good, bad."""
+    good, bad = np.zeros(len(STEPS) + 1, np.int64), np.zeros(len(STEPS) + 1, np.int64)
+    np.add.at(good, counts.step.to_numpy(), counts.good.to_numpy())
+    np.add.at(bad, counts.step.to_numpy(), counts.bad.to_numpy())
+    n, passed = int(good.sum()), -1
+    for step in range(len(STEPS)):
+        if not n or upper_bound(int(good[: step + 1].sum()), n, delta) > risk:
+            break
+        passed = step
+    return passed
 
 
 def _bin(value: Column) -> Column:
     """Grid cutoffs below the value (a value equal to a cutoff is not beyond it on the high side)."""
-    return F.least(F.greatest(F.ceil(value * 40) - 1, F.lit(0)), F.lit(len(GRID))).cast("int")
+    return F.least(F.greatest(F.ceil(value * BINS) - 1, F.lit(0)), F.lit(BINS - 1)).cast("int")
 
 
-def cutoffs(feats: DataFrame, labels: DataFrame, risk: float = 0.02, delta: float = 0.05) -> DataFrame:
-    """Proven cutoffs (stratum, rule, cutoff) from the labelled rows of ``feats``; all labels count, none are sampled."""
-    known = labels.where("doc_id is not null and quality is not null").groupBy("doc_id").agg(F.min("quality").alias("quality"))
-    rows = feats.join(known, "doc_id")
-    exploded = rows.select("stratum", "quality", F.explode(F.array(*[F.struct(F.lit(n).alias("rule"), _bin(F.expr(e)).alias("bin")) for n, e, _ in RULES])).alias("x"))
-    counts = exploded.groupBy("stratum", "x.rule", "x.bin").agg(F.sum((F.col("quality") >= 1).cast("long")).alias("good"), F.sum((F.col("quality") < 1).cast("long")).alias("bad"))
-    tests = counts.select("stratum").distinct().count() * len(RULES) * len(GRID)
-    each_risk, each_delta = risk / len(RULES), delta / max(1, tests)
+def _named(text: str, prefix: str = "") -> Column:
+    """A rule's expression over features whose columns carry a prefix."""
+    return F.expr(re.sub(r"\bn_|\bword_chars", lambda m: prefix + m[0], text))
 
-    def one(pdf: pd.DataFrame) -> pd.DataFrame:
-        return choose(pdf, each_risk, each_delta).assign(stratum=pdf.stratum.iloc[0])[["stratum", "rule", "cutoff"]]
 
-    return counts.groupBy("stratum").applyInPandas(one, "stratum string, rule string, cutoff double")
+def _base(prefix: str = "") -> Column:
+    return _named(f"n_words < {MIN_WORDS} or 100 * n_repeat_words > {MAX_REPEAT_PERCENT} * n_words", prefix)
+
+
+def cutoffs(feats: DataFrame, labels: DataFrame, risk: float = 0.02, delta: float = 0.05, prefix: str = "") -> DataFrame:
+    """Proven cutoffs (stratum, rule, bin, step) from the labelled rows of ``feats``; all labels count, none are sampled."""
+    known = labels.where("doc_id is not null and quality is not null").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg((F.min("quality") >= 1).alias("good"))
+    bins = [_bin(_named(e, prefix)).alias(n) for n, e, _ in RULES]
+    rows = stash(feats.where(~_base(prefix)).join(known, "doc_id").select("stratum", "good", (F.pmod(F.xxhash64("doc_id"), F.lit(PATH_SHARE)) == 0).alias("path"), *bins))
+    both = (F.sum(F.col("good").cast("long")).alias("good"), F.sum((~F.col("good")).cast("long")).alias("bad"))
+    exploded = rows.where("path").select("stratum", "good", F.explode(F.array(*[F.struct(F.lit(n).alias("rule"), F.col(n).alias("bin")) for n, _, _ in RULES])).alias("x"))
+    # at most BINS rows per rule and stratum
+    laid = stash(exploded.groupBy("stratum", "x.rule", "x.bin").agg(*both).groupBy("stratum").applyInPandas(lambda pdf: lay_out(pdf).assign(stratum=pdf.stratum.iloc[0])[["stratum", "step", "rule", "bin"]], "stratum string, step int, rule string, bin int"))
+    first = laid.groupBy("stratum").agg(F.collect_list(F.struct("step", "rule", "bin")).alias("laid"))
+    value = F.create_map(*[x for n, _, _ in RULES for x in (F.lit(n), F.col(n))])
+    high = F.array(*[F.lit(n) for n, _, side in RULES if side == "high"])
+    beyond = lambda x: F.when(F.array_contains(high, x["rule"]), F.element_at("value", x["rule"]) > x["bin"]).otherwise(F.element_at("value", x["rule"]) <= x["bin"])
+    step = F.array_min(F.transform(F.filter("laid", beyond), lambda x: x["step"]))
+    tested = rows.where("not path").withColumn("value", value).join(first, "stratum").select("stratum", "good", F.coalesce(step, F.lit(len(STEPS))).alias("step")).groupBy("stratum", "step").agg(*both)
+    strata = max(1, laid.select("stratum").distinct().count())
+    passed = tested.groupBy("stratum").applyInPandas(lambda pdf: pd.DataFrame({"stratum": [pdf.stratum.iloc[0]], "step": [prove(pdf, risk, delta / strata)]}), "stratum string, step int")
+    return laid.join(passed, ["stratum", "step"]).select("stratum", "rule", "bin", "step")
 
 
 def with_features(docs: DataFrame) -> DataFrame:
@@ -207,16 +247,13 @@ def with_features(docs: DataFrame) -> DataFrame:
 
 def judge(rows: DataFrame, stratum: str, found: DataFrame, prefix: str = "") -> DataFrame:
     """``rows`` with ``base_failed`` and ``kept``.  The cutoffs have one row per stratum; AQE broadcasts them while small."""
-    wide = found.groupBy(F.col("stratum").alias("__q_stratum")).agg(F.map_from_entries(F.collect_list(F.struct("rule", "cutoff"))).alias("__q_cut"))
+    wide = found.groupBy(F.col("stratum").alias("__q_stratum")).agg(F.map_from_entries(F.collect_list(F.struct("rule", "bin"))).alias("__q_cut"))
     joined = rows.join(wide, F.coalesce(F.col(stratum).cast("string"), F.lit("")) == F.col("__q_stratum"), "left")
-    named = lambda text: F.expr(re.sub(r"\bn_|\bword_chars", lambda m: prefix + m[0], text))
     beyond = F.lit(False)
     for name, expr, side in RULES:
-        at = F.round(F.col("__q_cut")[name] * 40).cast("int") - 1
-        value = _bin(named(expr))
+        at, value = F.col("__q_cut")[name], _bin(_named(expr, prefix))
         beyond = beyond | F.coalesce(value > at if side == "high" else value <= at, F.lit(False))
-    base = named(f"n_words < {MIN_WORDS} or 100 * n_repeat_words > {MAX_REPEAT_PERCENT} * n_words")
-    return joined.withColumns({"base_failed": base, "kept": ~base & ~beyond}).drop("__q_stratum", "__q_cut")
+    return joined.withColumns({"base_failed": _base(prefix), "kept": ~_base(prefix) & ~beyond}).drop("__q_stratum", "__q_cut")
 
 
 def verdicts(docs: DataFrame, labels: DataFrame, stratum: str = "lang", risk: float = 0.02, delta: float = 0.05) -> DataFrame:
@@ -231,8 +268,8 @@ def verdicts(docs: DataFrame, labels: DataFrame, stratum: str = "lang", risk: fl
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, stratum: str = "lang", risk: float = 0.02, delta: float = 0.05) -> DataFrame:
-    """The rows of ``docs`` that the rules keep, all columns as they are."""
-    slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.coalesce(F.col(stratum).cast("string"), F.lit("")).alias("stratum"))
-    rows = with_features(slim).select("doc_id", "stratum", *[F.col(f"__q_{f.name}").alias(f.name) for f in list(FEATURES)[1:]])
-    found = stash(cutoffs(rows, labels, risk, delta))
-    return judge(with_features(docs), stratum, found, "__q_").where("kept").select(*docs.columns)
+    """The rows of ``docs`` that the rules keep, all columns as they are.  Features are counted once and written with the rows."""
+    rows = stash(with_features(docs))
+    feats = rows.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col(stratum).cast("string"), F.lit("")).alias("stratum"), *[f"__q_{f.name}" for f in list(FEATURES)[1:]])
+    found = stash(cutoffs(feats, labels, risk, delta, "__q_"))
+    return judge(rows, stratum, found, "__q_").where("kept").select(*docs.columns)

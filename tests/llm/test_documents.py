@@ -174,3 +174,44 @@ def test_empty_tables(empty, spark):
     labels = spark.createDataFrame([], "doc_id long, quality int, toxic int")
     for df in (bpe.decode(bpe.encode(empty)), secrets.scan(empty), exact.exact_groups(empty), exact.keep_one(empty), mixing.mix(empty), mixing.mixed_documents(empty), quality.verdicts(empty, labels), quality.keep_good(empty, labels)):
         assert df.count() == 0
+
+
+def test_quality_against_a_plain_version_on_given_labels(spark):
+    from pyspark.sql import functions as F
+
+    from derivex.llm.common import table
+
+    sf = "/root/testdata/sf0.1"
+    labels = table(spark, sf, "labels")
+    got = quality.verdicts(table(spark, sf, "documents"), labels).withColumn("path", F.pmod(F.xxhash64("doc_id"), F.lit(quality.PATH_SHARE)) == 0).collect()
+    known: dict[int, int] = {}
+    for r in labels.collect():
+        known[r.doc_id] = min(r.quality, known.get(r.doc_id, 1))
+
+    def shares(r):
+        w, c = max(r.n_words, 1), max(r.word_chars, 1)
+        return dict(repeat_share=r.n_repeat_words / w, dup_line_share=r.n_dup_lines / max(r.n_lines, 1), symbol_share=r.n_symbols / c, capital_share=r.n_capitals / c, mark_share=r.n_marks / w, mean_word_high=r.word_chars / w / 40, mean_word_low=r.word_chars / w / 40, distinct_low=r.n_distinct / w)
+
+    place = {id(r): {k: min(max(int(np.ceil(v * quality.BINS)) - 1, 0), quality.BINS - 1) for k, v in shares(r).items()} for r in got}
+    hits = lambda r, rules: any(place[id(r)][n] > b if side == "high" else place[id(r)][n] <= b for n, _, side in quality.RULES if (b := rules.get(n)) is not None)
+    rules_of, strata = {}, {r.stratum for r in got if r.doc_id in known and not r.base_failed and r.path}
+    for stratum in strata:
+        mine = [r for r in got if r.stratum == stratum and r.doc_id in known and not r.base_failed]
+        first, second = [r for r in mine if r.path], [r for r in mine if not r.path]
+        n, m = (max(1, sum(known[r.doc_id] == x for r in first)) for x in (1, 0))
+        counted = {(name, b): [sum(hits(r, {name: b}) and known[r.doc_id] == x for r in first) for x in (1, 0)] for name, *_ in quality.RULES for b in range(quality.BINS - 1)}
+        for share in quality.STEPS:
+            rules = {}
+            for name, _, side in quality.RULES:
+                for b in range(quality.BINS - 1) if side == "high" else range(quality.BINS - 2, -1, -1):
+                    lost, caught = counted[name, b]
+                    if lost <= share * n and caught / m > lost / n:
+                        rules[name] = b
+                        break
+            total = sum(known[r.doc_id] for r in second)
+            lost = sum(known[r.doc_id] and hits(r, rules) for r in second)
+            if quality.upper_bound(lost, total, 0.05 / len(strata)) > 0.02:
+                break
+            rules_of[stratum] = rules
+    assert all(r.kept == (not r.base_failed and not hits(r, rules_of.get(r.stratum, {}))) for r in got)
+    assert any(not r.kept and not r.base_failed for r in got)
