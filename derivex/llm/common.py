@@ -70,6 +70,19 @@ def stash(df: DataFrame) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def most_frequent(counted: DataFrame, size: int) -> list:
+    """The ``size`` most frequent words of partial counts (word, n), ties by the word; at most ``size`` words come to the driver."""
+    summed = stash(counted.groupBy("word").agg(F.sum("n").alias("n")))
+    # a coarse histogram of counts bounds what the final sort takes: each task would else send ``size`` rows of its own
+    level = F.floor(F.log2("n") * 16).cast("int")
+    cut, held = 0, 0
+    for r in sorted(summed.groupBy(level.alias("level")).count().collect(), key=lambda r: -r["level"]):  # at most 16 * 64 rows
+        cut, held = r["level"], held + r["count"]
+        if held >= size:
+            break
+    return [r.word for r in summed.where(level >= cut).orderBy(F.desc("n"), "word").limit(size).collect()]
+
+
 def checked_broadcast(df: DataFrame, rows: int, limit: int) -> DataFrame:
     """Mark ``df`` for broadcast if ``rows`` (its counted size) is within ``limit``; else leave the choice to the planner."""
     return F.broadcast(df) if rows <= limit else df
