@@ -1,22 +1,26 @@
 """Cross-entropy difference: a target and a background bigram model over one vocabulary, and each document's difference in loss.
 
-Both models are trained the same way: word counts over all documents make the shared vocabulary (the ``VOCABULARY`` most
-frequent words; the rest is one unknown word), bigram counts go to ``SLOTS`` hashed slots, and the probability of a word is a
-fixed mixture of its bigram and its smoothed unigram share.  The models are matched: smoothing is in proportion to each
-model's own number of tokens, so the smaller target is not blurred more than the background.  The target is the text of
-documents labelled good, the background all documents; every row counts in either.  The score of a document is its mean
-loss per token under the target model less that under the background model; lower is closer to the target.
-
-The two tables that go to every worker have a fixed size (vocabulary and slots), whatever the input.  Defined results: null
-and empty texts have no tokens and score 0; labels without doc_id or quality are ignored; without target documents both
-models are the background, and all scores are 0; rows that repeat count each time and score alike; empty tables give empty
-results; further columns are ignored.
+Both models are trained the same way, on counts of words and of bigrams that are gathered over all rows as distributed tables
+and grow with the input.  The shared vocabulary is every word that occurs twice or more; words that occur once are one unknown
+word.  The bigrams of either model are those that occur twice or more.  The probability of a word is a fixed mixture of its
+bigram's share and its smoothed unigram share.  The models are matched: smoothing is in proportion to each model's own number
+of tokens, so the smaller target is not blurred more than the background.  The target is the text of documents labelled good,
+the background all documents; every row counts in either.  The score of a document is its mean loss per token under the target
+model less that under the background model; lower is closer to the target.
+
+A token's loss is a sum over keys: its word's unigram loss, a constant if the word before it is known, and its bigram's bonus.
+So the model is one table of keys with losses.  Up to ``MODEL_ROWS`` keys, counted first, it is sent to the workers; a larger
+one is joined to the documents' keys.  Both ways give the same sums.  Words and bigrams are told by 64-bit hashes.
+
+Defined results: null and empty texts have no tokens and score 0; labels without doc_id or quality are ignored; without target
+documents both models are the background, and all scores are 0; rows that repeat count each time and score alike; empty tables
+give empty results; further columns are ignored.
 """
 
 from __future__ import annotations
 
-from collections import Counter
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -24,140 +28,217 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from derivex.llm.common import blocks, checked_broadcast, stash
-from derivex.llm.shingles import mix
+from derivex.llm.shingles import BASE, mix, words
 
-VOCABULARY = 50_000
-SLOTS = 1 << 20
 BIGRAM_SHARE = 0.6
 SMOOTHING = 1e-3  # pseudo-tokens of a word, as a share of the model's tokens per word of the vocabulary
-FLUSH_WORDS = 400_000
+LEAST = 2  # occurrences of a word or bigram that is in the model
+#: Keys (26 bytes each) of a model that is sent to the workers; beyond, it is joined.
+MODEL_ROWS = 6_000_000
+#: Words with their counts that are sent to the bigrams; beyond, the tables are joined as they are.
+BROADCAST_WORDS = 1_000_000
 #: Labelled ids that are sent to every reader; beyond, the texts are shuffled to them.
 BROADCAST_IDS = 1_000_000
+#: Tokens whose counts a worker adds up before it hands them on.
+FLUSH_TOKENS = 1_500_000
 
+#: What stands for the word before when a word is counted alone, and before a text's first word.
+ALONE, START, UNKNOWN = 1, 2, 3
 
-def _words(text: str) -> list[bytes]:
-    return text.lower().encode().split()
 
+def _tokens(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Word hashes of all texts in a row, the hash before each (START at a text's first), and each text's number of words."""
+    own, counts = words([x.lower() for x in texts])
+    before = np.empty_like(own)
+    before[1:] = own[:-1]
+    before[(np.cumsum(counts) - counts)[counts > 0]] = START
+    return own, before, counts
 
-def _count_words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    seen: Counter[bytes] = Counter()
 
-    def out() -> pa.RecordBatch:
-        return pa.RecordBatch.from_arrays([pa.array(seen.keys(), pa.binary()), pa.array(seen.values(), pa.int64())], names=["word", "n"])
+def _pair_keys(before: np.ndarray, own: np.ndarray) -> np.ndarray:
+    return mix(before * np.uint64(BASE) + own)
 
-    for _, texts in blocks(batches, "text"):
-        for text in texts:
-            seen.update(_words(text))
-        if len(seen) > FLUSH_WORDS:
-            yield out()
-            seen.clear()
-    if seen:
-        yield out()
 
+def _summed(keys: np.ndarray, good: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """First place, all rows and good rows of each distinct key."""
+    _, first, at = np.unique(keys, return_index=True, return_inverse=True)
+    return first, np.bincount(at[good], minlength=len(first)), np.bincount(at, minlength=len(first))
 
-def vocabulary(docs: DataFrame, size: int = VOCABULARY) -> list[bytes]:
-    """The most frequent words over all rows, ties by the word; at most ``size`` words come to the driver."""
-    counted = docs.select("text").mapInArrow(_count_words, "word binary, n long").groupBy("word").agg(F.sum("n").alias("n"))
-    counted = stash(counted)
-    # a coarse histogram of counts bounds what the final sort takes: each task would else send ``size`` rows of its own
-    level = F.floor(F.log2("n") * 16).cast("int")
-    cut, held = 0, 0
-    for r in sorted(counted.groupBy(level.alias("level")).count().collect(), key=lambda r: -r["level"]):  # at most 16 * 64 rows
-        cut, held = r["level"], held + r["count"]
-        if held >= size:
-            break
-    return [bytes(r.word) for r in counted.where(level >= cut).orderBy(F.desc("n"), "word").limit(size).collect()]
 
+def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Partial counts (before, word, target, background) of bigrams, and of words with ALONE before them."""
+    held: list[tuple[np.ndarray, ...]] = []
 
-def _ids(texts: list[str], places: dict[bytes, int]) -> tuple[np.ndarray, np.ndarray]:
-    """Word ids of all texts in a row (0: unknown or start), and each text's number of words."""
-    split = [_words(x) for x in texts]
-    counts = np.array([len(x) for x in split], np.int64)
-    get = places.get
-    return np.fromiter((get(w, 0) for x in split for w in x), np.int64, int(counts.sum())), counts
+    def out() -> Iterator[pa.RecordBatch]:
+        own, before, good, starts = (np.concatenate(x) for x in zip(*held))
+        first, t, b = _summed(_pair_keys(before, own), good)
+        yield _rows(before[first], own[first], t, b)
+        own, good = np.concatenate([own, np.full(len(starts), START, np.uint64)]), np.concatenate([good, starts])
+        first, t, b = _summed(own, good)
+        yield _rows(np.full(len(first), ALONE, np.uint64), own[first], t, b)
 
+    def _rows(before: np.ndarray, own: np.ndarray, t: np.ndarray, b: np.ndarray) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(before.view(np.int64)), pa.array(own.view(np.int64)), pa.array(t.astype(np.int64)), pa.array(b.astype(np.int64))], names=["before", "word", "target", "background"])
 
-def _bigrams(ids: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """The word before each word (-1 at a start) and the pair's slot."""
-    before = np.concatenate([[-1], ids[:-1]]) if len(ids) else ids
-    starts = np.cumsum(counts) - counts
-    before[starts[counts > 0]] = -1
-    pair = (before + 1).astype(np.uint64) * np.uint64(1 << 32) + ids.astype(np.uint64)
-    return before, (mix(pair) % np.uint64(SLOTS)).astype(np.int64)
+    for batch, texts in blocks(batches, "text"):
+        own, before, counts = _tokens(texts)
+        good = np.array([bool(x) for x in batch.column(batch.schema.get_field_index("good")).to_pylist()], bool)
+        held.append((own, before, np.repeat(good, counts), good[counts > 0]))
+        if sum(len(x[0]) for x in held) > FLUSH_TOKENS:
+            yield from out()
+            held.clear()
+    if held:
+        yield from out()
 
 
+@dataclass(frozen=True)
 class Model:
-    """Shared vocabulary with unigram and slot counts of target and background."""
-
-    def __init__(self, words: list[bytes], unigrams: np.ndarray, slots: np.ndarray) -> None:
-        self.places = {w: i + 1 for i, w in enumerate(words)}
-        self.unigrams, self.slots = unigrams, slots
-
-    def losses(self, ids: np.ndarray, counts: np.ndarray) -> np.ndarray:
-        """Per-token loss of every word under target (row 0) and background (row 1)."""
-        before, slot = _bigrams(ids, counts)
-        out = np.zeros((2, len(ids)))
-        for side in (0, 1):
-            uni = self.unigrams[side]
-            total = uni.sum()
-            if not total:
-                continue
-            flat = (uni[ids] / total + SMOOTHING / len(uni)) / (1 + SMOOTHING)
-            seen = np.where(before >= 0, uni[np.maximum(before, 0)], 0)
-            share = np.minimum(self.slots[side][slot] / np.maximum(seen, 1), 1.0)
-            out[side] = -np.log(np.where(seen > 0, BIGRAM_SHARE * share + (1 - BIGRAM_SHARE) * flat, flat))
-        return out
+    """``keys``: key, base_t, base_b, ctx_t, ctx_b: losses that a key adds as a word (or bigram) and as the word before.
 
+    ``rows``: number of keys; ``unknown``: the losses of a word without a key (base_t, base_b).
+    """
 
-def fit(docs: DataFrame, labels: DataFrame, holdout: int = 0) -> Model:
-    """Train both models over all rows.  With ``holdout`` = n, good documents whose hash falls on 0 of n are left out of the target, for measuring."""
+    keys: DataFrame
+    rows: int
+    unknown: tuple[float, float]
+
+
+def _counted(docs: DataFrame, labels: DataFrame, holdout: int) -> DataFrame:
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    words = vocabulary(slim)
     good = labels.where("doc_id is not null and quality is not null").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg((F.min("quality") >= 1).alias("good")).where("good")
     if holdout:
         good = good.where(F.pmod(F.xxhash64("doc_id"), F.lit(holdout)) != 0)
-    sent = docs.sparkSession.sparkContext.broadcast({w: i + 1 for i, w in enumerate(words)})  # at most VOCABULARY words
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """Partial counts of a partition: keys below SLOTS are bigram slots, the rest are words."""
-        counts_of = np.zeros((2, SLOTS + len(words) + 1), np.int64)
-        for batch, texts in blocks(batches, "text"):
-            ids, counts = _ids(texts, sent.value)
-            _, slot = _bigrams(ids, counts)
-            is_good = np.repeat(np.array([bool(x) for x in batch.column(1).to_pylist()]), counts)
-            for side, rows in ((0, is_good), (1, slice(None))):
-                counts_of[side, :SLOTS] += np.bincount(slot[rows], minlength=SLOTS)
-                counts_of[side, SLOTS:] += np.bincount(ids[rows], minlength=len(words) + 1)
-        keys = np.flatnonzero(counts_of[1])
-        yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(counts_of[0, keys]), pa.array(counts_of[1, keys])], names=["key", "target", "background"])
-
     good = stash(good)
     flagged = slim.join(checked_broadcast(good, good.count(), BROADCAST_IDS), "doc_id", "left").select("text", F.coalesce("good", F.lit(False)).alias("good"))
-    summed = flagged.mapInArrow(run, "key long, target long, background long").groupBy("key").agg(F.sum("target").alias("target"), F.sum("background").alias("background"))
-    got = summed.toArrow()  # at most SLOTS + VOCABULARY + 1 rows
-    counts = np.zeros((2, SLOTS + len(words) + 1))
-    keys = got.column("key").to_numpy()
-    counts[0, keys], counts[1, keys] = got.column("target").to_numpy(), got.column("background").to_numpy()
-    if not counts[0].any():
-        counts[0] = counts[1]
-    return Model(words, counts[:, SLOTS:].astype(np.float32).astype(np.float64), counts[:, :SLOTS].astype(np.float32))
+    partial = flagged.mapInArrow(_count, "before long, word long, target long, background long")
+    return partial.groupBy("before", "word").agg(F.sum("target").alias("target"), F.sum("background").alias("background")).where((F.col("background") >= LEAST) | (F.col("before") == ALONE))
 
 
-def score(docs: DataFrame, model: Model) -> DataFrame:
-    """doc_id, n_tokens, loss_target, loss_background and score (their difference) of every row; one pass, no shuffle."""
-    sent = docs.sparkSession.sparkContext.broadcast(model)
+def fit(docs: DataFrame, labels: DataFrame, holdout: int = 0) -> Model:
+    """Train both models over all rows.  With ``holdout`` = n, good documents whose hash falls on 0 of n are left out of the target, for measuring."""
+    counted = stash(_counted(docs, labels, holdout))
+    alone = counted.where((F.col("before") == ALONE) & (F.col("word") != START))
+    rare = F.col("background") < LEAST
+    n = alone.agg(F.sum("target").alias("t"), F.sum("background").alias("b"), F.count_if(~rare).alias("words"),
+                  F.sum(F.when(rare, F.col("target"))).alias("rare_t"), F.sum(F.when(rare, F.col("background"))).alias("rare_b")).first()
+    no_target = not n["t"]
+    size = n["words"] + 1
+    side = lambda c: F.col("background") if no_target else F.col(c)
+    totals = {"target": (n["b"] if no_target else n["t"]) or 1, "background": n["b"] or 1}
+    flat = lambda c, name: (c / totals[name] + SMOOTHING / size) / (1 + SMOOTHING)
+    none = F.lit(0.0)
+    follow = -float(np.log(1 - BIGRAM_SHARE))
+    known = counted.where((F.col("before") == ALONE) & (~rare | (F.col("word") == START))).select("word", side("target").alias("target"), "background")
+    per_word = known.select(F.col("word").alias("key"), *[(-F.log(flat(F.col(c), c))).alias(f"base_{c[0]}") for c in totals], *[F.when(F.col(c) > 0, follow).otherwise(none).alias(f"ctx_{c[0]}") for c in totals])
+    sent = checked_broadcast(known, size, BROADCAST_WORDS)
+    prior = sent.select(F.col("word").alias("before"), *[F.col(c).alias(f"before_{c}") for c in totals])
+    own = sent.select("word", *[F.col(c).alias(f"own_{c}") for c in totals])
+    pairs = counted.where(F.col("before") != ALONE).select("before", "word", side("target").alias("target"), "background").join(own, "word").join(prior, "before")
+
+    def bonus(c: str):
+        seen, unigram = F.col(f"before_{c}"), flat(F.col(f"own_{c}"), c)
+        both = BIGRAM_SHARE * F.least(F.col(c) / seen, F.lit(1.0)) + (1 - BIGRAM_SHARE) * unigram
+        return F.when(seen > 0, -F.log(both) + F.log(unigram) - follow).otherwise(none)
+
+    def keyed(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for x in parts:
+            a, b = (x.column(i).to_numpy().view(np.uint64) for i in (0, 1))
+            yield pa.RecordBatch.from_arrays([pa.array(_pair_keys(a, b).view(np.int64)), *x.columns[2:]], names=["key", *x.schema.names[2:]])
+
+    columns = "base_t double, base_b double, ctx_t double, ctx_b double"
+    per_pair = pairs.select("before", "word", bonus("target").alias("base_t"), bonus("background").alias("base_b"), none.alias("ctx_t"), none.alias("ctx_b")).mapInArrow(keyed, f"key long, {columns}")
+    keys = stash(per_word.unionByName(per_pair))
+    rest = [-float(np.log((max(n[x] or 0, 0) / totals[c] + SMOOTHING / size) / (1 + SMOOTHING))) for x, c in (("rare_b" if no_target else "rare_t", "target"), ("rare_b", "background"))]
+    return Model(keys, keys.count(), (rest[0], rest[1]))
+
+
+_SCORES = "doc_id long, n_tokens long, loss_target double, loss_background double, score double"
+
+
+def _means(t: np.ndarray, b: np.ndarray, counts: np.ndarray) -> list[np.ndarray]:
+    t, b = (np.round(x / np.maximum(counts, 1), 7) for x in (t, b))
+    return [t, b, np.round(t - b, 7)]
+
+
+def _sent_scores(docs: DataFrame, model: Model) -> DataFrame:
+    """Scores by a model of bounded size that goes to every worker."""
+    got = model.keys.toArrow()  # at most MODEL_ROWS rows
+    order = np.argsort(got.column("key").to_numpy())
+    table = [got.column(c).to_numpy()[order] for c in ("key", "base_t", "base_b")] + [got.column(c).to_numpy()[order] > 0 for c in ("ctx_t", "ctx_b")]
+    sent = docs.sparkSession.sparkContext.broadcast(table)
+    unknown, follow = model.unknown, -float(np.log(1 - BIGRAM_SHARE))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = sent.value
-        for batch, texts in blocks(batches, "text"):
-            ids, counts = _ids(texts, own.places)
-            sums = np.concatenate([np.zeros((2, 1)), np.cumsum(own.losses(ids, counts), axis=1)], axis=1)
-            ends = np.cumsum(counts)
-            mean = (sums[:, ends] - sums[:, ends - counts]) / np.maximum(counts, 1)
-            mean = np.round(mean, 9)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(counts), pa.array(mean[0]), pa.array(mean[1]), pa.array(np.round(mean[0] - mean[1], 9))], names=["doc_id", "n_tokens", "loss_target", "loss_background", "score"])
+        keys, base_t, base_b, ctx_t, ctx_b = sent.value
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, n_tokens long, loss_target double, loss_background double, score double")
+        def find(wanted: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+            # neighbours in key order are near each other in the table
+            some, at = np.unique(wanted.view(np.int64), return_inverse=True)
+            place = np.minimum(np.searchsorted(keys, some), max(0, len(keys) - 1))
+            return place[at], (keys[place] == some)[at] if len(keys) else np.zeros(len(wanted), bool)
+
+        for batch, texts in blocks(batches, "text", 1 << 20):
+            own, before, counts = _tokens(texts)
+            (w, has_w), (c, has_c), (p, has_p) = find(own), find(before), find(_pair_keys(before, own))
+            ends = np.cumsum(counts)
+            sums = []
+            for base, ctx, rest in ((base_t, ctx_t, unknown[0]), (base_b, ctx_b, unknown[1])):
+                loss = np.full(len(own), rest)
+                loss[has_w] = base[w[has_w]]
+                loss[has_c] += follow * ctx[c[has_c]]
+                loss[has_p] += base[p[has_p]]
+                total = np.concatenate([[0.0], np.cumsum(loss)])
+                sums.append(total[ends] - total[ends - counts])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(counts), *map(pa.array, _means(*sums, counts))], names=["doc_id", "n_tokens", "loss_target", "loss_background", "score"])
+
+    return docs.mapInArrow(run, _SCORES)
+
+
+def _document_keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(row, key, word, n, before): how often each key occurs in a text, as a word or bigram and as the word before."""
+    for batch, texts in blocks(batches, "text", 1 << 20):
+        own, before, counts = _tokens(texts)
+        doc = np.repeat(np.arange(len(texts)), counts)
+        rows = batch.column(batch.schema.get_field_index("row")).to_numpy()
+        keys = np.concatenate([own, before, _pair_keys(before, own)])
+        kind = np.repeat(np.arange(3, dtype=np.int8), len(own))
+        owner = np.tile(doc, 3)
+        order = np.lexsort((keys, owner))
+        k, o, kind = keys[order], owner[order], kind[order]
+        new = np.ones(len(k), bool)
+        new[1:] = (k[1:] != k[:-1]) | (o[1:] != o[:-1])
+        first = np.flatnonzero(new)
+        if not len(first):
+            continue
+        n, ctx, word = (np.add.reduceat(x.astype(np.int64), first) for x in (kind != 1, kind == 1, kind == 0))
+        yield pa.RecordBatch.from_arrays([pa.array(rows[o[first]]), pa.array(k[first].view(np.int64)), pa.array(word > 0), pa.array(n), pa.array(ctx)], names=["row", "key", "is_word", "n", "ctx"])
+
+
+def _count_tokens(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch, texts in blocks(batches, "text"):
+        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(batch.schema.get_field_index("row")), pa.array(words(texts)[1])], names=["doc_id", "row", "n_tokens"])
+
+
+def _joined_scores(docs: DataFrame, model: Model) -> DataFrame:
+    """Scores by a model of any size: the documents' keys are joined to the model's and summed per document.
+
+    A key has one row per document at most, so the hottest key has as many rows as there are documents; AQE splits it.  Rows
+    are told by a number of their own, fixed by being written.
+    """
+    rows = stash(docs.withColumn("row", F.monotonically_increasing_id()))
+    held = rows.mapInArrow(_document_keys, "row long, key long, is_word boolean, n long, ctx long")
+    joined = held.join(model.keys, "key", "left")
+    loss = lambda s, rest: F.sum(F.col("n") * F.coalesce(f"base_{s}", F.when(F.col("is_word"), rest).otherwise(0.0)) + F.col("ctx") * F.coalesce(f"ctx_{s}", F.lit(0.0)))
+    sums = joined.groupBy("row").agg(loss("t", model.unknown[0]).alias("t"), loss("b", model.unknown[1]).alias("b"))
+    counted = rows.mapInArrow(_count_tokens, "doc_id long, row long, n_tokens long").join(sums, "row", "left")
+    mean = lambda c: F.round(F.coalesce(c, F.lit(0.0)) / F.greatest("n_tokens", F.lit(1)), 7)
+    return counted.select("doc_id", "n_tokens", mean("t").alias("loss_target"), mean("b").alias("loss_background")).withColumn("score", F.round(F.col("loss_target") - F.col("loss_background"), 7))
+
+
+def score(docs: DataFrame, model: Model, model_rows: int = MODEL_ROWS) -> DataFrame:
+    """doc_id, n_tokens, loss_target, loss_background and score (their difference) of every row."""
+    slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    return (_sent_scores if model.rows <= model_rows else _joined_scores)(slim, model)
 
 
 def cross_entropy_difference(docs: DataFrame, labels: DataFrame, holdout: int = 0) -> DataFrame:

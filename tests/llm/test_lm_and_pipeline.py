@@ -2,6 +2,7 @@
 
 import base64
 import hashlib
+import random
 from collections import Counter
 
 import numpy as np
@@ -27,25 +28,54 @@ def test_scores_tell_held_out_documents_apart(spark):
     assert len(bad) >= 5 and auc > 0.6
 
 
-def test_model_by_hand(spark):
-    docs = spark.createDataFrame([(1, "a b a b"), (2, "a c"), (3, None), (4, " ")], "doc_id long, text string")
-    labels = spark.createDataFrame([(1, 1)], "doc_id long, quality int")
+def plain_scores(texts, good):
+    """Mean losses per text by nested dictionaries of words and bigrams."""
+    split = [(t or "").lower().split() for t in texts]
+    models = []
+    for keep in (good, [True] * len(texts)):
+        own = [w for w, k in zip(split, keep) if k]
+        models.append((Counter(x for w in own for x in w), Counter(p for w in own for p in zip([None, *w], w)), sum(bool(w) for w in own)))
+    back = models[1]
+    if not models[0][0]:
+        models[0] = back
+    known = {x for x, n in back[0].items() if n >= lm.LEAST}
+    size, out = len(known) + 1, []
+    for words in split:
+        losses = []
+        for uni, pairs, starts in models:
+            total, loss = max(1, sum(uni.values())), 0.0
+            count = lambda x: uni[x] if x in known else sum(uni[y] for y in back[0] if y not in known)
+            for before, x in zip([None, *words], words):
+                flat = (count(x) / total + lm.SMOOTHING / size) / (1 + lm.SMOOTHING)
+                seen = starts if before is None else uni[before] if before in known else 0
+                share = min(pairs[before, x] / seen, 1) if seen and back[1][before, x] >= lm.LEAST else 0
+                loss -= np.log(lm.BIGRAM_SHARE * share + (1 - lm.BIGRAM_SHARE) * flat if seen else flat)
+            losses.append(loss / max(1, len(words)))
+        out.append((len(words), *losses))
+    return out
+
+
+@pytest.mark.parametrize("labelled", [True, False])
+def test_scores_equal_a_plain_version_both_ways(spark, labelled):
+    rnd = random.Random(4)
+    texts = ["a b a b", "A c", None, " ", "", "one-off words only here"] + [" ".join(rnd.choice("abcdefgh") + rnd.choice("xyz") for _ in range(rnd.randint(1, 60))) for _ in range(60)]
+    good = [labelled and i % 3 == 0 for i in range(len(texts))]
+    docs = spark.createDataFrame([(i, t, 9, "clash") for i, t in enumerate(texts)], "doc_id long, text string, key int, row string").repartition(3)
+    labels = spark.createDataFrame([(i, int(g)) for i, g in enumerate(good)] + [(None, 1)], "doc_id long, quality int")
     model = lm.fit(docs, labels)
-    assert list(model.places) == [b"a", b"b", b"c"] and model.unigrams.tolist() == [[0, 2, 2, 0], [0, 3, 2, 1]]
-    got = {r.doc_id: r for r in lm.score(docs, model).collect()}
-    v, s, share = 4, lm.SMOOTHING, lm.BIGRAM_SHARE
-
-    def loss(uni, pairs, words):
-        total, out = sum(uni.values()), 0.0
-        for i, w in enumerate(words):
-            flat = (uni.get(w, 0) / total + s / v) / (1 + s)
-            p = words[i - 1] if i else None
-            out -= np.log(share * pairs.get((p, w), 0) / uni[p] + (1 - share) * flat if p and uni.get(p) else flat)
-        return out / len(words)
-
-    both = Counter({("a", "b"): 2, ("b", "a"): 1}), Counter({("a", "b"): 2, ("b", "a"): 1, ("a", "c"): 1})
-    want = loss({"a": 2, "b": 2}, both[0], "abab") - loss({"a": 3, "b": 2, "c": 1}, both[1], "abab")
-    assert abs(got[1].score - want) < 1e-6 and got[3].score == got[4].score == 0 and got[3].n_tokens == 0
+    want = plain_scores(texts, good)
+    for limit in (lm.MODEL_ROWS, 0):
+        got = sorted(lm.score(docs, model, limit).collect(), key=lambda r: r.doc_id)
+        assert len(got) == len(texts)
+        for r, (n, t, b) in zip(got, want):
+            assert r.n_tokens == n and abs(r.loss_target - t) < 1e-6 and abs(r.loss_background - b) < 1e-6 and abs(r.score - (t - b)) < 1e-6
+
+
+def test_model_grows_with_the_input(spark):
+    rows = lambda n: spark.createDataFrame([(i, f"w{i} v{i} w{i} v{i}") for i in range(n)], "doc_id long, text string")
+    labels = spark.createDataFrame([(0, 1)], "doc_id long, quality int")
+    sizes = [lm.fit(rows(n), labels).rows for n in (100, 200)]
+    assert sizes[1] - 1 == 2 * (sizes[0] - 1) == 600
 
 
 def test_lm_empty(spark):
