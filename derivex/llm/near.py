@@ -9,8 +9,8 @@ ranges below the weight need no levels, so heavy shingles cost the logarithm of
 Texts with one word sequence are put together first.  Within a band's bucket, every text is compared with a leader, in
 a few rounds of different leaders, and at last with all texts of the bucket that are not yet in its class.  So no candidate
 pair between different classes is left out, while a large group of copies takes pairs in proportion to its members.  Pairs
-whose signatures differ in more bits than similar texts' can are not read again.  Pairs count if
-their bags' overlap (sum of minima over sum of maxima) is ``THRESHOLD`` or more, counted exactly on 64-bit shingle hashes.
+whose bags' sizes rule out the threshold, or whose signatures differ by more than similar texts' do in one pair of ten million,
+are not read again.  Pairs count if their bags' overlap (sum of minima over sum of maxima) is ``THRESHOLD`` or more, counted exactly on 64-bit shingle hashes.
 
 Defined results: null and empty texts are alone in their classes; texts of one to four words are one shingle; rows with one
 doc_id are one document; rows without doc_id are kept and not compared; empty tables give empty results; further columns
@@ -28,18 +28,18 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from derivex.llm.common import blocks, checked_broadcast, stash
-from derivex.llm.shingles import mix, sequence_hashes, shingles, words
+from derivex.llm.shingles import WIDTH, mix, sequence_hashes, shingles, words
 
 BANDS, ROWS = 32, 7
 #: Four bits of each component, packed.  At the threshold 42 of 224 nibbles differ, with a deviation of 5.8; pairs beyond the limit,
-#: three deviations above, are not verified.  Like the bands, this loses a pair at the threshold itself once in a thousand, and
-#: pairs above it more rarely.
-NIBBLES_LIMIT = 60
+#: more than five deviations above, are not read again.  A pair at the threshold itself meets that once in ten million, which is
+#: nothing beside the bands' own miss of one in two thousand.
+NIBBLES_LIMIT = 75
 WORDS = -(-BANDS * ROWS // 16)
 #: Rounds of leaders, then rounds of all pairs between classes, nearest signatures first: close pairs merge classes, which spares
 #: the wider rounds their pairs.
 LEADER_ROUNDS = 2
-PAIR_ROUNDS = (38, 44, 52, NIBBLES_LIMIT)
+PAIR_ROUNDS = (38, 44, 52, 60, NIBBLES_LIMIT)
 #: Ids of documents in buckets that are sent to every reader; beyond, the texts are shuffled to them.
 BROADCAST_IDS = 1_000_000
 THRESHOLD = 0.8
@@ -168,28 +168,29 @@ def _differing(x: str, y: str) -> Column:
 
 
 def link_buckets(buckets: DataFrame, bag: DataFrame, threshold: float = THRESHOLD) -> tuple[DataFrame, DataFrame]:
-    """Links (a, b) that join all classes which candidate pairs join, and the classes (id, label).  ``buckets``: band, doc, bits, bands.
+    """Links (a, b) that join all classes which candidate pairs join, and the classes (id, label).  ``buckets``: band, doc, bits, bands, size.
 
     First rounds take one leader of every bucket (the smallest document, then one by hash) and verify it against the bucket's
     documents of other classes.  Then all pairs between different classes are verified, in order of their signatures' distance.
     """
     label, tested, every = None, None, None
+    fits = (F.col("size") >= threshold * F.col("other_size")) & (F.col("other_size") >= threshold * F.col("size"))
     for k in range(LEADER_ROUNDS + len(PAIR_ROUNDS)):
         if label is None:
             named = buckets.withColumn("label", F.col("doc"))
         else:
-            named = buckets.join(label, buckets.doc == label.id, "left").select("band", "doc", "bits", "bands", F.coalesce("label", "doc").alias("label"))
+            named = buckets.join(label, buckets.doc == label.id, "left").select("band", "doc", "bits", "bands", "size", F.coalesce("label", "doc").alias("label"))
             split = named.groupBy("band").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x <> y").select("band")
             named = stash(named.join(split, "band"))
         rank = F.col("doc") if k == 0 else F.xxhash64("doc", F.lit(k))
         if k < LEADER_ROUNDS:
-            lead = named.groupBy("band").agg(F.min_by(F.struct("doc", "label", "bits"), rank).alias("l")).select("band", F.col("l.doc").alias("other"), F.col("l.label").alias("other_label"), F.col("l.bits").alias("other_bits"))
-            near = named.join(lead, (named.band == lead.band) & (named.label != lead.other_label) & (_differing("bits", "other_bits") <= NIBBLES_LIMIT))
+            lead = named.groupBy("band").agg(F.min_by(F.struct("doc", "label", "bits", "size"), rank).alias("l")).select("band", F.col("l.doc").alias("other"), F.col("l.label").alias("other_label"), F.col("l.bits").alias("other_bits"), F.col("l.size").alias("other_size"))
+            near = named.join(lead, (named.band == lead.band) & (named.label != lead.other_label) & fits & (_differing("bits", "other_bits") <= NIBBLES_LIMIT))
         else:
-            lead = named.select(F.col("band").alias("other_band"), F.col("doc").alias("other"), F.col("label").alias("other_label"), F.col("bits").alias("other_bits"), F.col("bands").alias("other_bands"))
+            lead = named.select(F.col("band").alias("other_band"), F.col("doc").alias("other"), F.col("label").alias("other_label"), F.col("bits").alias("other_bits"), F.col("bands").alias("other_bands"), F.col("size").alias("other_size"))
             least = PAIR_ROUNDS[k - LEADER_ROUNDS - 1] + 1 if k > LEADER_ROUNDS else 0
             once = F.array_min(F.array_intersect("bands", "other_bands")) == F.col("band")  # a pair that meets in several bands
-            near = named.join(lead, (named.band == lead.other_band) & (named.label < lead.other_label) & _differing("bits", "other_bits").between(least, PAIR_ROUNDS[k - LEADER_ROUNDS]) & once)
+            near = named.join(lead, (named.band == lead.other_band) & (named.label < lead.other_label) & fits & _differing("bits", "other_bits").between(least, PAIR_ROUNDS[k - LEADER_ROUNDS]) & once)
         pairs = near.select(F.least("doc", "other").alias("a"), F.greatest("doc", "other").alias("b")).distinct()
         pairs = stash(pairs if tested is None else pairs.join(tested, ["a", "b"], "left_anti"))
         if pairs.isEmpty() and k:
@@ -232,12 +233,12 @@ def near_groups(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     signed = stash(known.mapInArrow(_sign, "doc_id long, n_words long, seq1 long, seq2 long, bands array<long>, bits array<long>"))
     worded = signed.where("n_words > 0")
     # copies of one word sequence: pre-aggregated, so a group of any size is one row after the shuffle
-    reps = stash(worded.groupBy("seq1", "seq2").agg(F.min("doc_id").alias("rep"), F.first("bands").alias("bands"), F.first("bits").alias("bits")))
+    reps = stash(worded.groupBy("seq1", "seq2").agg(F.min("doc_id").alias("rep"), F.first("bands").alias("bands"), F.first("bits").alias("bits"), F.greatest(F.first("n_words") - WIDTH + 1, F.lit(1)).alias("size")))
     many = stash(worded.groupBy("doc_id").agg(F.countDistinct("seq1", "seq2").alias("n")).where("n > 1").select("doc_id"))
     held = reps.select(F.col("rep").alias("doc"), F.explode("bands").alias("band"))
     shared = held.groupBy("band").count().where("count > 1").select("band")
     met = stash(held.join(shared, "band", "left_semi"))
-    buckets = stash(met.join(reps.select(F.col("rep").alias("doc"), "bits", "bands"), "doc"))
+    buckets = stash(met.join(reps.select(F.col("rep").alias("doc"), "bits", "bands", "size"), "doc"))
     _, label = link_buckets(buckets, bag_table(known, met.select(F.col("doc").alias("doc_id"))), threshold)
     # rows of one doc_id with several word sequences join their classes
     owner = worded.join(reps.select("seq1", "seq2", "rep"), ["seq1", "seq2"]).select("doc_id", "rep")

@@ -74,3 +74,19 @@ def test_classes_equal_brute_force(spark):
 def test_empty(spark):
     docs = spark.createDataFrame([], "doc_id long, text string")
     assert near.near_groups(docs).count() == 0 and near.keep_one(docs).count() == 0
+
+
+def test_recall_of_pairs_between_the_threshold_and_nine_tenths(spark):
+    rnd = random.Random(11)
+    rows, pairs = [], []
+    while len(pairs) < 400:
+        words = [f"w{rnd.randint(0, 10**6)}" for _ in range(rnd.randint(60, 160))]
+        other = list(words)
+        for at in rnd.sample(range(len(words)), rnd.choice((1, 2, 3))):
+            other[at] = "x"
+        a, b = (Counter(tuple(x[i : i + 5]) for i in range(len(x) - 4)) for x in (words, other))
+        if 0.8 <= sum((a & b).values()) / sum((a | b).values()) < 0.9:
+            pairs.append((len(rows), len(rows) + 1))
+            rows += [(len(rows), " ".join(words)), (len(rows) + 1, " ".join(other))]
+    got = {r.doc_id: r.class_id for r in near.near_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert sum(got[b] == a for a, b in pairs) >= 0.99 * len(pairs) and all(got[a] == a for a, _ in pairs)
