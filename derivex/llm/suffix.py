@@ -297,7 +297,8 @@ def _cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def repeated_spans(keyed: DataFrame, packed: DataFrame, group_rows: int = GROUP_ROWS) -> DataFrame:
     """Byte ranges (doc, part, s, e) covered by strings that also start earlier."""
     rows = keyed.mapInArrow(_anchor_rows, ANCHOR_DDL)
-    shared = rows.groupBy("h").count().where("count > 1").select("h")
+    # written, so that the join's sides are both plain shuffles and a hot gram's rows can be split
+    shared = stash(rows.groupBy("h").count().where("count > 1").select("h"))
     dup = stash(rows.join(shared, "h", "left_semi").withColumn("offsets", F.col("place").bitwiseAND(0xFFFF)))
     me = F.struct("doc", "place", "part")  # of one context and offsets: by start, then by part
     first = dup.groupBy("h", "ctx", "offsets").agg(F.min(me).alias("first"), F.count("*").alias("n"))
