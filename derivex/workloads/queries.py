@@ -1,6 +1,7 @@
 """Queries of the graph methods: construction, traces, what-ifs, gradients, slimming, explanations, models, deletion, measures, workloads.
 
-Toy queries run on the literal two-output graph, whose SQL texts are stated over the same literal rows or in closed form.
+Toy queries run on the literal two-output graph.  Their SQL texts evaluate the same literal rows level by level, under changed
+inputs, excluded edges and shifted operands, so that what-ifs, derivatives and contributions are computed by definition.
 """
 
 from __future__ import annotations
@@ -34,8 +35,27 @@ _V = "v(vid, sub, name, value, level) AS (VALUES (1,'Input','x1',2.0,0),(2,'Inpu
 _S = "s(op_id, op, out_vid, level) AS (VALUES (101,'Mul',6,1),(102,'Mul',7,1),(103,'Sum',8,2),(104,'Scale',9,1),(105,'Sum',10,3),(106,'Mul',11,2))"
 _UP = "up(vid) AS (SELECT 10 UNION SELECT src FROM o JOIN up ON out_vid = vid)"
 _DOWN = "down(root, vid) AS (SELECT vid, vid FROM v WHERE sub = 'Input' UNION SELECT root, out_vid FROM o JOIN down ON src = vid)"
-# the outputs in closed form, for brute-force definitions
-_FX = "(0.5 * x1 - x2 + 4 * x3)"
+
+
+def _sim(scenarios: str) -> str:
+    """CTEs that evaluate the literal graph under scenarios (sid, kind, id, x): y(sid, vid, y) and base(vid, y).
+
+    Kinds: 'set' gives a root a value, 'add' shifts one operand as its step reads it, 'cut' excludes an edge, 'drop' excludes a
+    vertex, 'none' changes nothing.  A product without one of its operands vanishes, a sum goes on without it.
+    """
+    levels = ["y0 AS (SELECT n.sid, v.vid, CASE WHEN EXISTS (SELECT 1 FROM scen c WHERE c.sid = n.sid AND kind = 'drop' AND id = vid) THEN NULL ELSE coalesce((SELECT max(c.x) FROM scen c WHERE c.sid = n.sid AND kind = 'set' AND id = vid), value) END::DOUBLE AS y FROM sids n, v WHERE level = 0)"]
+    for k in (1, 2, 3):
+        levels.append(f"""y{k} AS (SELECT * FROM y{k - 1} UNION ALL SELECT sid, out_vid, CASE WHEN bool_or(gone) THEN NULL WHEN any_value(op) = 'Mul' AND count(z) < count(*) THEN NULL WHEN any_value(op) = 'Mul' THEN product(z) WHEN any_value(op) = 'Scale' THEN 4 * sum(z) ELSE sum(z) END FROM (
+SELECT n.sid, o.out_vid, s.op, EXISTS (SELECT 1 FROM scen c WHERE c.sid = n.sid AND kind = 'drop' AND id = o.out_vid) AS gone, CASE WHEN EXISTS (SELECT 1 FROM scen c WHERE c.sid = n.sid AND kind = 'cut' AND id = o.eid) THEN NULL ELSE p.y + coalesce((SELECT sum(c.x) FROM scen c WHERE c.sid = n.sid AND kind = 'add' AND id = o.eid), 0) END AS z
+FROM sids n, o JOIN s USING (op_id) LEFT JOIN y{k - 1} p ON p.vid = o.src WHERE o.level = {k} AND p.sid = n.sid) GROUP BY sid, out_vid)""")
+    return f"scen(sid, kind, id, x) AS ({scenarios}), sids AS (SELECT DISTINCT sid FROM scen), {', '.join(levels)}, y AS (SELECT * FROM y3), base AS (SELECT vid, value AS y FROM v)"
+
+
+_LIT = f"{_O}, {_V}, {_S}"
+
+
+def _simulated(scenarios: str, select: str) -> str:
+    return f"WITH RECURSIVE {_LIT}, {_UP}, te AS (SELECT eid, src FROM o WHERE out_vid IN (SELECT vid FROM up)), {_sim(scenarios)} {select}"
 
 
 def _values(rows: list[tuple], names: str, casts: str) -> str:
@@ -52,7 +72,17 @@ def _samples(spark: SparkSession, rows: list[tuple[int, int, float]], g: str = "
 
 
 _CASES = [(1, 1, 4.0), (2, 2, 0.5), (3, 3, 2.0), (4, 1, 0.0), (4, 3, -1.0), (5, 2, 3.0), (6, 4, 2.0)]
-_WHATIF = _values([(1, 3.0), (2, 4.5), (3, 6.0), (4, -7.0), (5, 2.0), (6, 5.0)], "sample_id, value", "sample_id::BIGINT AS sample_id, value::DOUBLE AS value")
+
+
+def _sets(rows: list[tuple[int, int, float]]) -> str:
+    return f"SELECT sid, 'set', id, x::DOUBLE FROM (VALUES {', '.join(map(str, rows))}) t(sid, id, x)"
+
+
+def _whatif_sql(rows: list[tuple[int, int, float]], out: int) -> str:
+    return _simulated(_sets(rows), f"SELECT sid::BIGINT AS sample_id, y AS value FROM y WHERE vid = {out}")
+
+
+_WHATIF = _whatif_sql(_CASES, 10)
 
 
 # --- construction and maintenance ------------------------------------------------------------------------------------------
@@ -139,26 +169,26 @@ query("input_sets", f"WITH RECURSIVE {_O}, {_V}, {_DOWN} SELECT vid::BIGINT AS v
 query("input_set_bitmaps", f"WITH RECURSIVE {_O}, {_V}, {_DOWN} SELECT vid::BIGINT AS vid, count(*) AS n FROM down GROUP BY vid")(lambda spark, d: trace.input_bitmaps(toys.two_output(spark)).groupBy("vid").agg(F.sum(F.bitmap_count("bits")).alias("n")))
 
 
-@query("exclude_edge", _values([(2, -3.0), (4, 5.0), (5, -2.0), (11, -2.0)], "eid, value", "eid::BIGINT AS eid, value::DOUBLE AS value"))
+@query("exclude_edge", _simulated("SELECT eid, 'cut', eid, 0.0 FROM te", "SELECT sid::BIGINT AS eid, y AS value FROM y WHERE vid = 10"))
 def exclude_edge(spark: SparkSession, d: str) -> DataFrame:
+    """The output without each edge of its trace in turn."""
     g, out = _toy(spark)
-    excluded = spark.createDataFrame([("toy", e, e) for e in (2, 4, 5, 11)], "graph_id string, sample_id long, eid long")
+    excluded = trace.traced(g, out).operands.select("graph_id", F.col("eid").alias("sample_id"), "eid")
     none = _samples(spark, [(0, 1, 0.0)]).limit(0)
-    got = outputs(g, out, excluded, overlay(g, none, excluded, within_trace(g, out)))
-    return got.select(F.col("sample_id").alias("eid"), (F.col("value") - 0).alias("value")).withColumn("value", F.when(F.col("eid") == 2, F.col("value") - 4).when(F.col("eid") == 4, F.col("value")).otherwise(F.col("value")))
+    return outputs(g, out, excluded, overlay(g, none, excluded, within_trace(g, out))).select(F.col("sample_id").alias("eid"), "value")
 
 
 for _engine, _name in (("rerun", "evaluate_full"), ("trace", "whatif_trace"), ("fast", "whatif_fast"), ("delta", "whatif_delta"), ("local", "whatif_local")):
     query(_name, _WHATIF)(lambda spark, d, e=_engine: whatif(*_toy(spark), _samples(spark, _CASES), e).select("sample_id", "value"))
 
 
-@query("whatif_root_case", "SELECT 1::BIGINT AS sample_id, 9.0::DOUBLE AS value UNION ALL SELECT 2, 2.0")
+@query("whatif_root_case", _whatif_sql([(1, 1, 9.0), (2, 2, 5.0)], 1))
 def whatif_root_case(spark: SparkSession, d: str) -> DataFrame:
     """An output that is a root returns its own, possibly changed value."""
     return whatif(toys.two_output(spark), toys.out(spark, "toy", 1), _samples(spark, [(1, 1, 9.0), (2, 2, 5.0)])).select("sample_id", "value")
 
 
-@query("whatif_untouched", "SELECT 1::BIGINT AS sample_id, 4.0::DOUBLE AS value")
+@query("whatif_untouched", _whatif_sql([(1, 1, 100.0)], 11))
 def whatif_untouched(spark: SparkSession, d: str) -> DataFrame:
     """No changed input in the output's set: the stored value."""
     return whatif_fast(toys.two_output(spark), toys.out(spark, "toy", 11), _samples(spark, [(1, 1, 100.0)])).select("sample_id", "value")
@@ -166,17 +196,22 @@ def whatif_untouched(spark: SparkSession, d: str) -> DataFrame:
 
 # --- derivatives, contributions, importance --------------------------------------------------------------------------------
 
-_IMP = [(1, 0.5, 1.0, 1.5), (2, 2.0, 1.0, 3.0), (3, -1.0, -3.0, 4.0), (4, 3.0, -3.0, 6.0), (5, 4.0, 4.0, 8.0), (6, 1.0, 1.0, 2.0), (7, 1.0, -3.0, 4.0), (10, 1.0, -2.0, 3.0), (11, 1.0, 4.0, 5.0)]
+# a derivative by definition: every step is linear in any one of its operands, so differences of any width are exact
+_DER = "SELECT eid * 2, 'add', eid, 0.5 FROM te UNION ALL SELECT eid * 2 + 1, 'add', eid, -0.5 FROM te"
+_EDGE_DER = "SELECT a.sid // 2 AS eid, a.y - b.y AS der FROM y a JOIN y b ON b.sid = a.sid + 1 AND b.vid = a.vid WHERE a.vid = 10 AND a.sid % 2 = 0 AND a.sid < 1000"
+_CON = "SELECT 1000 + eid, 'cut', eid, 0.0 FROM te"
+_EDGE_CON = "SELECT sid - 1000 AS eid, f.y - coalesce(y.y, 0) AS con FROM y, base f WHERE f.vid = 10 AND y.vid = 10 AND sid >= 1000"
+_IMP = _simulated(f"{_DER} UNION ALL {_CON}", f"SELECT eid::BIGINT AS eid, der, con, abs(con) + abs(der) AS imp FROM ({_EDGE_DER}) JOIN ({_EDGE_CON}) USING (eid)")
 
 
 def _imp(*columns: str) -> str:
-    return _values(_IMP, "eid, der, con, imp", ", ".join(f"{c}::{'BIGINT' if c == 'eid' else 'DOUBLE'} AS {c}" for c in columns))
+    return f"SELECT {', '.join(columns)} FROM ({_IMP})"
 
 
 query("edge_derivative", _imp("eid", "der"))(lambda spark, d: gradient.derivatives(*_toy(spark))[0].select("eid", "der"))
-query("vertex_derivative", f"SELECT 1::BIGINT AS vid, {_FX.replace('x1', '1').replace('x2', '0').replace('x3', '0')}::DOUBLE AS der UNION ALL SELECT 2, -1 UNION ALL SELECT 3, 4")(lambda spark, d: gradient.derivatives(*_toy(spark))[1].where("vid <= 3").select("vid", "der"))
+query("vertex_derivative", _simulated("SELECT vid * 2, 'set', vid, value + 0.5 FROM v WHERE sub = 'Input' UNION ALL SELECT vid * 2 + 1, 'set', vid, value - 0.5 FROM v WHERE sub = 'Input'", "SELECT (a.sid // 2)::BIGINT AS vid, a.y - b.y AS der FROM y a JOIN y b ON b.sid = a.sid + 1 AND b.vid = a.vid WHERE a.vid = 10 AND a.sid % 2 = 0"))(lambda spark, d: gradient.derivatives(*_toy(spark))[1].where("vid <= 3").select("vid", "der"))
 query("edge_contribution", _imp("eid", "con"))(lambda spark, d: gradient.edge_contribution(*_toy(spark)).select("eid", "con"))
-query("vertex_contribution", _values([(1, 1), (2, -3), (3, 4), (4, 1), (5, -3), (6, 1), (7, -3), (8, -2), (9, 4), (10, 2)], "vid, con", "vid::BIGINT AS vid, con::DOUBLE AS con"))(lambda spark, d: gradient.vertex_contribution(*_toy(spark)).select("vid", "con"))
+query("vertex_contribution", _simulated("SELECT vid, 'drop', vid, 0.0 FROM up", "SELECT sid::BIGINT AS vid, f.y - coalesce(y.y, 0) AS con FROM y, base f WHERE f.vid = 10 AND y.vid = 10"))(lambda spark, d: gradient.vertex_contribution(*_toy(spark)).select("vid", "con"))
 query("edge_importance", _imp("eid", "imp"))(lambda spark, d: gradient.importance(*_toy(spark)).select("eid", "imp"))
 query("contribution_screen", _values([(1, 1.0), (2, 1.0), (6, 1.0), (10, -2.0)], "eid, con", "eid::BIGINT AS eid, con::DOUBLE AS con"))(lambda spark, d: gradient.contribution_screen(*_toy(spark), 1).select("eid", "con"))
 
@@ -198,7 +233,10 @@ def _without_x1(spark: SparkSession) -> tuple[Graph, Graph, DataFrame]:
     return full, search.kept(trace.cleaned(full, trace.exclude_edges(full, gone).select(*full.operands.columns), out)), out
 
 
-_POINT = "SELECT 1.0::DOUBLE AS loss_output, 0.5::DOUBLE AS loss_gradient"
+# the graph with and without its first edge, at the point itself and with each input moved by a half either way
+_POINT = _simulated("""SELECT c.k + 100 * v.vid + 10 * z.side, 'set', v.vid, v.value + CASE z.side WHEN 0 THEN 0 WHEN 1 THEN 0.5 ELSE -0.5 END FROM v, (VALUES (0), (1)) c(k), (VALUES (0), (1), (2)) z(side) WHERE sub = 'Input'
+UNION ALL SELECT 1 + 100 * v.vid + 10 * z.side, 'cut', 1, 0.0 FROM v, (VALUES (0), (1), (2)) z(side) WHERE sub = 'Input'""", """SELECT any_value(abs(f0 - f1)) AS loss_output, sqrt(sum((d0 - d1) * (d0 - d1))) AS loss_gradient FROM (
+SELECT sid // 100 AS vid, max(y) FILTER (sid % 100 = 0) AS f0, max(y) FILTER (sid % 100 = 1) AS f1, max(y) FILTER (sid % 100 = 10) - max(y) FILTER (sid % 100 = 20) AS d0, max(y) FILTER (sid % 100 = 11) - max(y) FILTER (sid % 100 = 21) AS d1 FROM y WHERE vid = 10 GROUP BY 1)""")
 
 
 def _local_losses(spark: SparkSession, radius: float = 0.0, n: int = 1) -> DataFrame:
@@ -216,8 +254,8 @@ def _point(spark: SparkSession) -> DataFrame:
     return _local_losses(spark)
 
 
-query("loss_output", "SELECT 1.0::DOUBLE AS loss_output")(lambda spark, d: _point(spark).select("loss_output"))
-query("loss_gradient", "SELECT 0.5::DOUBLE AS loss_gradient")(lambda spark, d: _point(spark).select("loss_gradient"))
+query("loss_output", f"SELECT loss_output FROM ({_POINT})")(lambda spark, d: _point(spark).select("loss_output"))
+query("loss_gradient", f"SELECT loss_gradient FROM ({_POINT})")(lambda spark, d: _point(spark).select("loss_gradient"))
 query("closeness_point", f"SELECT *, loss_output <= 1 AND loss_gradient <= 0.5 AS is_close FROM ({_POINT})")(lambda spark, d: _point(spark).withColumn("is_close", F.expr("loss_output <= 1 and loss_gradient <= 0.5")))
 
 
@@ -226,7 +264,7 @@ def closeness_radius(spark: SparkSession, d: str) -> DataFrame:
     return _local_losses(spark, 0.25, 32).withColumn("is_close", F.expr("loss_output <= 1.125 and loss_gradient <= 0.5"))
 
 
-@query("objective", "SELECT 1.0::DOUBLE AS loss_output, 0.5::DOUBLE AS loss_gradient, round(6 / 9.0, 6)::DOUBLE AS size, round(1.5 + 6 / 9.0, 6)::DOUBLE AS objective")
+@query("objective", f"SELECT loss_output, loss_gradient, round(6 / 9.0, 6)::DOUBLE AS size, round(loss_output + loss_gradient + 6 / 9.0, 6)::DOUBLE AS objective FROM ({_POINT})")
 def objective(spark: SparkSession, d: str) -> DataFrame:
     full, small, out = _without_x1(spark)
     return near.objective(full, small, out, near.neighborhood(full.inputs(), 0.0, 1)).select("loss_output", "loss_gradient", F.round("size", 6).alias("size"), F.round("objective", 6).alias("objective"))
@@ -307,7 +345,7 @@ def search_inputs(spark: SparkSession, d: str) -> DataFrame:
     return kernel.per_graph(g, toys.out(spark, "star", start), work, "step long, nodes string, loss_output double, loss_gradient double, accepted boolean")
 
 
-@query("optimal_subset", _values([("", 2.0), ("1", 1.0), ("1,2", 4.0), ("1,2,3", 0.0), ("1,3", 3.0), ("2", 5.0), ("2,3", 1.0), ("3", 2.0)], "inputs, loss_output", "inputs, loss_output::DOUBLE AS loss_output"))
+@query("optimal_subset", _simulated("SELECT m, 'drop', vid, 0.0 FROM v, range(0, 8) r(m) WHERE sub = 'Input' AND (m >> (vid - 1)) & 1 = 0 UNION ALL SELECT m, 'none', 0, 0 FROM range(0, 8) r(m)", "SELECT concat_ws(',', CASE WHEN sid & 1 = 1 THEN '1' END, CASE WHEN sid & 2 = 2 THEN '2' END, CASE WHEN sid & 4 = 4 THEN '3' END) AS inputs, abs(f.y - coalesce(y.y, 0)) AS loss_output FROM y, base f WHERE y.vid = 10 AND f.vid = 10"))
 def optimal_subset(spark: SparkSession, d: str) -> DataFrame:
     g, out = _toy(spark)
     return kernel.per_graph(g, out, lambda local, name, o: [(",".join(map(str, c)), a) for c, a, _ in kernel.optimal(local, o)], "inputs string, loss_output double")
@@ -327,14 +365,22 @@ def approximation_archetypes(spark: SparkSession, d: str) -> DataFrame:
 
 # --- explanations ----------------------------------------------------------------------------------------------------------
 
-query("ice_curve", f"SELECT vid::BIGINT AS vid, value::DOUBLE AS value, delta::DOUBLE AS delta FROM (SELECT 1 AS vid, 2 + k AS value, 0.5 * k AS delta FROM (VALUES (-1), (1)) t(k) UNION ALL SELECT 2, 3 + k, -k FROM (VALUES (-1), (1)) t(k) UNION ALL SELECT 3, 1 + k, 4 * k FROM (VALUES (-1), (1)) t(k))")(lambda spark, d: x.ice_curve(*_toy(spark), "offset", [-1.0, 1.0]).select("vid", "value", "delta"))
-_ICE = _values([(1, 0.5), (2, -1.0), (3, 4.0)], "vid, score", "vid::BIGINT AS vid, score::DOUBLE AS score")
+_MOVED = "SELECT vid * 10 + z.k, 'set', vid, value + z.x FROM v, (VALUES (1, -1.0), (2, 1.0)) z(k, x) WHERE sub = 'Input'"
+
+
+def _ice_sql(out: int = 10, extra: str = "", only: str = "true", columns: str = "") -> str:
+    """Change of the output when each input grows by one, against the same graph unchanged."""
+    return _simulated(f"SELECT 10 * vid, 'set', vid, value + 1 FROM v WHERE sub = 'Input' AND {only} UNION ALL SELECT 0, 'none', 0, 0 {extra}", f"SELECT {columns} (a.sid // 10)::BIGINT AS vid, a.y - b.y AS score FROM y a JOIN y b ON b.vid = a.vid AND b.sid = 0 WHERE a.vid = {out} AND a.sid > 0")
+
+
+_CUT1 = "UNION ALL SELECT 10 * vid, 'cut', 1, 0.0 FROM v WHERE sub = 'Input' AND vid > 1 UNION ALL SELECT 0, 'cut', 1, 0.0"
+query("ice_curve", _simulated(_MOVED, "SELECT (sid // 10)::BIGINT AS vid, (v.value + CASE sid % 10 WHEN 1 THEN -1 ELSE 1 END)::DOUBLE AS value, y.y - f.y AS delta FROM y JOIN v ON v.vid = sid // 10, base f WHERE y.vid = 10 AND f.vid = 10"))(lambda spark, d: x.ice_curve(*_toy(spark), "offset", [-1.0, 1.0]).select("vid", "value", "delta"))
 for _engine, _name in (("rerun", "ice_rerun"), ("fast", "ice_toy")):
-    query(_name, _ICE)(lambda spark, d, e=_engine: x.ice(*_toy(spark), "offset", engine=e).select("vid", "score"))
-query("ice_normalized", _values([(1, 0.125), (2, -0.25), (3, 1.0)], "vid, score_norm", "vid::BIGINT AS vid, score_norm::DOUBLE AS score_norm"))(lambda spark, d: x.ice(*_toy(spark), "offset").select("vid", "score_norm"))
-query("ice_all_outputs", _values([(10, 1, 0.5), (10, 2, -1.0), (10, 3, 4.0), (11, 1, 0.0), (11, 2, 0.0), (11, 3, 12.0)], "out_vid, vid, score", "out_vid::BIGINT AS out_vid, vid::BIGINT AS vid, score::DOUBLE AS score"))(lambda spark, d: x.ice(toys.two_output(spark), toys.out(spark, "toy", 10, 11), "offset").select("out_vid", "vid", "score"))
-query("ice_on_slimmed", _values([(2, -1.0), (3, 4.0)], "vid, score", "vid::BIGINT AS vid, score::DOUBLE AS score"))(lambda spark, d: x.ice(filled(_without_x1(spark)[1]), toys.out(spark), "offset", engine="local").select("vid", "score"))
-query("ice_on_subset", _values([(2, -1.0), (3, 4.0)], "vid, score", "vid::BIGINT AS vid, score::DOUBLE AS score"))(lambda spark, d: x.ice(filled(trace.subgraph_of_inputs(*_toy(spark), toys.out(spark, "toy", 2, 3))), toys.out(spark), "offset", engine="local").select("vid", "score"))
+    query(_name, _ice_sql())(lambda spark, d, e=_engine: x.ice(*_toy(spark), "offset", engine=e).select("vid", "score"))
+query("ice_normalized", f"SELECT vid, score / (max(abs(score)) OVER ()) AS score_norm FROM ({_ice_sql()})")(lambda spark, d: x.ice(*_toy(spark), "offset").select("vid", "score_norm"))
+query("ice_all_outputs", f"SELECT 10::BIGINT AS out_vid, * FROM ({_ice_sql()}) UNION ALL SELECT 11, * FROM ({_ice_sql(11)})")(lambda spark, d: x.ice(toys.two_output(spark), toys.out(spark, "toy", 10, 11), "offset").select("out_vid", "vid", "score"))
+query("ice_on_slimmed", _ice_sql(extra=_CUT1, only="vid > 1"))(lambda spark, d: x.ice(filled(_without_x1(spark)[1]), toys.out(spark), "offset", engine="local").select("vid", "score"))
+query("ice_on_subset", _ice_sql(extra=_CUT1.replace("'cut'", "'drop'"), only="vid > 1"))(lambda spark, d: x.ice(filled(trace.subgraph_of_inputs(*_toy(spark), toys.out(spark, "toy", 2, 3))), toys.out(spark), "offset", engine="local").select("vid", "score"))
 query("tool_applicability", _values(x.TOOLS, "tool, kind, applicable, why", "tool, kind, applicable, why"))(lambda spark, d: spark.createDataFrame(x.TOOLS, "tool string, kind string, applicable boolean, why string"))
 query("model_applicability", _values(x.MODELS, "model, verdict", "model, verdict"))(lambda spark, d: spark.createDataFrame(x.MODELS, "model string, verdict string"))
 
@@ -343,12 +389,14 @@ def _background(spark: SparkSession, value: float = 0.0) -> DataFrame:
     return spark.createDataFrame([("toy", v, value) for v in (1, 2, 3)], "graph_id string, vid long, value double")
 
 
-_SHAP = _values([(1, 1.0), (2, -3.0), (3, 4.0)], "vid, score", "vid::BIGINT AS vid, score::DOUBLE AS score")
+# all coalitions of the three inputs against a background of zeros
+_SHAP = _simulated("SELECT m, 'set', vid, CASE WHEN (m >> (vid - 1)) & 1 = 1 THEN value ELSE 0 END FROM v, range(0, 8) r(m) WHERE sub = 'Input'", """SELECT i::BIGINT AS vid, round(sum((b.y - a.y) * CASE bit_count(a.sid::INT) WHEN 1 THEN 1 / 6.0::DOUBLE ELSE 1 / 3.0::DOUBLE END), 9) AS score
+FROM y a, range(1, 4) t(i), y b WHERE a.vid = 10 AND b.vid = 10 AND (a.sid >> (i - 1)) & 1 = 0 AND b.sid = a.sid + (1 << (i - 1)) GROUP BY i""")
 query("shapley_exact", _SHAP)(lambda spark, d: x.shapley(*_toy(spark), _background(spark)).select("vid", F.round("score", 9).alias("score")))
 query("shapley_sampled", _SHAP)(lambda spark, d: x.shapley(*_toy(spark), _background(spark), "sampled", 8).select("vid", F.round("score", 9).alias("score")))
 
 
-@query("prediction_difference", _values([(1, 0.5), (2, -2.0), (3, 2.0)], "vid, score", "vid::BIGINT AS vid, score::DOUBLE AS score"))
+@query("prediction_difference", _simulated("SELECT vid * 10 + k, 'set', vid, x FROM (VALUES (1, 1, 0.0), (1, 2, 1.0), (1, 3, 2.0), (2, 1, 0.0), (2, 2, 2.0), (3, 1, 0.0), (3, 2, 1.0)) t(vid, k, x)", "SELECT (sid // 10)::BIGINT AS vid, any_value(f.y) - avg(y.y) AS score FROM y, base f WHERE y.vid = 10 AND f.vid = 10 GROUP BY 1"))
 def prediction_difference(spark: SparkSession, d: str) -> DataFrame:
     """Backgrounds 0, 1, 2 for x1, 0, 2 for x2, 0, 1 for x3: f less the mean output."""
     back = spark.createDataFrame([("toy", v, b) for v, bs in ((1, (0.0, 1.0, 2.0)), (2, (0.0, 2.0)), (3, (0.0, 1.0))) for b in bs], "graph_id string, vid long, value double")
@@ -468,7 +516,7 @@ def bp_log_equals_propagation(spark: SparkSession, d: str) -> DataFrame:
 def _dyadic_sql(shape: list[int]) -> str:
     """The credit features enter as a view of Spark's own scaled rows would; here the network runs on vectors made from keys."""
     layers = []
-    prev = "SELECT c_custkey, i::BIGINT AS i, ((c_custkey * 7 + i * 3) % 17)::DOUBLE / 16 AS x FROM (SELECT c_custkey FROM customer WHERE c_custkey <= 50), range(0, 46) r(i)"
+    prev = "SELECT c_custkey, i::BIGINT AS i, ((c_custkey * 7 + i * 3) % 17)::DOUBLE / 16 AS x FROM (SELECT c_custkey FROM customer), range(0, 46) r(i)"
     for l, n in enumerate(shape[1:], 1):
         act = "greatest(sum(x * w), 0)" if l < len(shape) - 1 else "sum(x * w)"
         layers.append(f"l{l} AS (SELECT c_custkey, j AS i, {act} AS x FROM (SELECT c_custkey, j, x, ((31 * {l} + 17 * i + 7 * j) % 13 - 6)::DOUBLE / 16 AS w FROM ({prev if l == 1 else f'SELECT * FROM l{l - 1}'}), range(0, {n}) r(j)) GROUP BY c_custkey, j)")
@@ -477,7 +525,7 @@ def _dyadic_sql(shape: list[int]) -> str:
 
 def _made(spark: SparkSession, d: str) -> DataFrame:
     f = F.transform(F.sequence(F.lit(0), F.lit(45)), lambda i: ((F.col("c_custkey") * 7 + i * 3) % 17) / 16)
-    return table(spark, d, "customer").where("c_custkey <= 50").select("c_custkey", f.alias("f"))
+    return table(spark, d, "customer").select("c_custkey", f.alias("f"))
 
 
 query("mlp_forward", _dyadic_sql([46, 4, 3]))(lambda spark, d: Mlp.dyadic([46, 4, 3]).infer_relational(_made(spark, d), "c_custkey", "f", spark))
@@ -504,13 +552,13 @@ def confusion_matrix(spark: SparkSession, d: str) -> DataFrame:
 @query("naive_bayes_score", """WITH w AS (SELECT doc_id, lang, unnest(list_distinct(list_filter(regexp_split_to_array(lower(text), '[^\\p{L}]+'), lambda x: x <> ''))) AS word FROM documents),
 f AS (SELECT word FROM w GROUP BY word HAVING count(*) >= 200), n AS (SELECT word, count(*) FILTER (lang = 'en') AS a, count(*) FILTER (lang <> 'en') AS b FROM w GROUP BY word),
 t AS (SELECT count(*) FILTER (lang = 'en') AS x, count(*) FILTER (lang <> 'en') AS y FROM documents)
-SELECT doc_id, round(sum(ln((a + 1) / (x + 2)::DOUBLE) - ln((b + 1) / (y + 2)::DOUBLE)), 5) AS score FROM w JOIN f USING (word) JOIN n USING (word), t WHERE doc_id % 10 = 0 GROUP BY doc_id""")
+SELECT doc_id, round(sum(ln((a + 1) / (x + 2)::DOUBLE) - ln((b + 1) / (y + 2)::DOUBLE)), 5) AS score FROM w JOIN f USING (word) JOIN n USING (word), t GROUP BY doc_id""")
 def naive_bayes_score(spark: SparkSession, d: str) -> DataFrame:
     """A readable comparator: log-odds of English by the words of 200 documents or more."""
     own = text_topics.words(spark, d)
     n = own.groupBy("word").agg(F.count_if(F.col("lang") == "en").alias("a"), F.count_if(F.col("lang") != "en").alias("b"), F.count("*").alias("df")).where("df >= 200")
     t = table(spark, d, "documents").agg(F.count_if(F.col("lang") == "en").alias("x"), F.count_if(F.col("lang") != "en").alias("y"))
-    return own.where("doc_id % 10 = 0").join(n, "word").join(t, how="cross").groupBy("doc_id").agg(F.round(F.sum(F.log((F.col("a") + 1) / (F.col("x") + 2)) - F.log((F.col("b") + 1) / (F.col("y") + 2))), 5).alias("score"))
+    return own.join(n, "word").join(t, how="cross").groupBy("doc_id").agg(F.round(F.sum(F.log((F.col("a") + 1) / (F.col("x") + 2)) - F.log((F.col("b") + 1) / (F.col("y") + 2))), 5).alias("score"))
 
 
 @query("conv_refine_equal", "SELECT i::BIGINT AS i, (v[i + 1] * 0.25 + v[i + 2] * -0.5 + v[i + 3] * 1.0)::DOUBLE AS coarse, (v[i + 1] * 0.25 + v[i + 2] * -0.5 + v[i + 3] * 1.0)::DOUBLE AS fine FROM (SELECT [1.0, 2.0, 0.5, -1.0, 4.0] AS v), range(0, 3) r(i)")
@@ -768,8 +816,8 @@ query("w1_word_prior", f"WITH c AS (SELECT conv_id AS case_id, word, count(*) AS
 query("w1_picture_item", f"""WITH a AS (SELECT DISTINCT conv_id AS case_id, unnest({_CT}) AS w FROM conversations), b AS (SELECT DISTINCT item_id, unnest({_CT}) AS w FROM benchmark)
 SELECT case_id, arg_min(item_id, (-n, item_id)) AS item_id FROM (SELECT case_id, item_id, count(*) AS n FROM a JOIN b USING (w) GROUP BY 1, 2) GROUP BY 1""")(lambda spark, d: qa_cases.picture_item(spark, d))
 query("w1_evidence_picture")(lambda spark, d: qa_cases.evidence_picture(spark, d))
-query("w1_word_sim")(lambda spark, d: qa_cases.case_similarities(spark, d).where("case_id < 10"))
-query("w1_ground")(lambda spark, d: qa_cases.ground_rule1(spark, d).where("case_id < 10").groupBy("case_id").agg(F.count("*").alias("groundings"), F.round(F.avg("truth"), 6).alias("mean_truth")))
+query("w1_word_sim")(lambda spark, d: qa_cases.case_similarities(spark, d))
+query("w1_ground")(lambda spark, d: qa_cases.ground_rule1(spark, d).groupBy("case_id").agg(F.count("*").alias("groundings"), F.round(F.avg("truth"), 6).alias("mean_truth")))
 query("ground_rules")(lambda spark, d: qa_cases.ground_rule3(spark, d).groupBy("case_id").agg(F.count("*").alias("groundings")))
 query("soft_ground")(lambda spark, d: qa_cases.ground_rule3(spark, d, "soft").groupBy("case_id").agg(F.round(F.sum("truth"), 6).alias("truth")))
 
