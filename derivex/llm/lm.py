@@ -8,9 +8,9 @@ of tokens, so the smaller target is not blurred more than the background.  The t
 the background all documents; every row counts in either.  The score of a document is its mean loss per token under the target
 model less that under the background model; lower is closer to the target.
 
-A token's loss is a sum over keys: its word's unigram loss, a constant if the word before it is known, and its bigram's bonus.
-So the model is one table of keys with losses.  Up to ``MODEL_ROWS`` keys, counted first, it is sent to the workers; a larger
-one is joined to the documents' keys.  Both ways give the same sums.  Words and bigrams are told by 64-bit hashes.
+The model is two tables of counts, of words and of bigrams.  Up to ``MODEL_ROWS`` rows, counted first, they are sent to the
+workers; larger ones are joined to the documents' bigrams.  Both ways give the same sums.  Words and bigrams are told by 64-bit
+hashes.
 
 Defined results: null and empty texts have no tokens and score 0; labels without doc_id or quality are ignored; without target
 documents both models are the background, and all scores are 0; rows that repeat count each time and score alike; empty tables
@@ -33,17 +33,15 @@ from derivex.llm.shingles import BASE, mix, words
 BIGRAM_SHARE = 0.6
 SMOOTHING = 1e-3  # pseudo-tokens of a word, as a share of the model's tokens per word of the vocabulary
 LEAST = 2  # occurrences of a word or bigram that is in the model
-#: Keys (26 bytes each) of a model that is sent to the workers; beyond, it is joined.
-MODEL_ROWS = 6_000_000
-#: Words with their counts that are sent to the bigrams; beyond, the tables are joined as they are.
-BROADCAST_WORDS = 1_000_000
+#: Rows (16 bytes each) of a model that is sent to the workers; beyond, it is joined.
+MODEL_ROWS = 8_000_000
 #: Labelled ids that are sent to every reader; beyond, the texts are shuffled to them.
 BROADCAST_IDS = 1_000_000
 #: Tokens whose counts a worker adds up before it hands them on.
-FLUSH_TOKENS = 1_500_000
+FLUSH_TOKENS = 700_000
 
-#: What stands for the word before when a word is counted alone, and before a text's first word.
-ALONE, START, UNKNOWN = 1, 2, 3
+#: What stands before a text's first word.
+START = 2
 
 
 def _tokens(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -66,41 +64,44 @@ def _summed(keys: np.ndarray, good: np.ndarray) -> tuple[np.ndarray, np.ndarray,
 
 
 def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Partial counts (before, word, target, background) of bigrams, and of words with ALONE before them."""
+    """Partial counts (key, is_word, target, background) of bigrams and of words, START among these."""
     held: list[tuple[np.ndarray, ...]] = []
 
+    def rows(keys: np.ndarray, good: np.ndarray, word: bool) -> pa.RecordBatch:
+        first, t, b = _summed(keys, good)
+        return pa.RecordBatch.from_arrays([pa.array(keys[first].view(np.int64)), pa.array(np.full(len(first), word)), pa.array(t.astype(np.int64)), pa.array(b.astype(np.int64))], names=["key", "is_word", "target", "background"])
+
     def out() -> Iterator[pa.RecordBatch]:
         own, before, good, starts = (np.concatenate(x) for x in zip(*held))
-        first, t, b = _summed(_pair_keys(before, own), good)
-        yield _rows(before[first], own[first], t, b)
-        own, good = np.concatenate([own, np.full(len(starts), START, np.uint64)]), np.concatenate([good, starts])
-        first, t, b = _summed(own, good)
-        yield _rows(np.full(len(first), ALONE, np.uint64), own[first], t, b)
-
-    def _rows(before: np.ndarray, own: np.ndarray, t: np.ndarray, b: np.ndarray) -> pa.RecordBatch:
-        return pa.RecordBatch.from_arrays([pa.array(before.view(np.int64)), pa.array(own.view(np.int64)), pa.array(t.astype(np.int64)), pa.array(b.astype(np.int64))], names=["before", "word", "target", "background"])
+        held.clear()
+        yield rows(_pair_keys(before, own), good, False)
+        yield rows(np.concatenate([own, np.full(len(starts), START, np.uint64)]), np.concatenate([good, starts]), True)
 
-    for batch, texts in blocks(batches, "text"):
+    for batch, texts in blocks(batches, "text", 1 << 20):
         own, before, counts = _tokens(texts)
         good = np.array([bool(x) for x in batch.column(batch.schema.get_field_index("good")).to_pylist()], bool)
         held.append((own, before, np.repeat(good, counts), good[counts > 0]))
         if sum(len(x[0]) for x in held) > FLUSH_TOKENS:
             yield from out()
-            held.clear()
     if held:
         yield from out()
 
 
 @dataclass(frozen=True)
 class Model:
-    """``keys``: key, base_t, base_b, ctx_t, ctx_b: losses that a key adds as a word (or bigram) and as the word before.
-
-    ``rows``: number of keys; ``unknown``: the losses of a word without a key (base_t, base_b).
-    """
+    """``words`` and ``pairs``: key, target, background (counts).  ``rows``: of both.  ``totals``: tokens of target and background;
+    ``rare``: those of them that are the unknown word; ``size``: words of the vocabulary, the unknown one included."""
 
-    keys: DataFrame
+    words: DataFrame
+    pairs: DataFrame
     rows: int
-    unknown: tuple[float, float]
+    totals: tuple[int, int]
+    rare: tuple[int, int]
+    size: int
+
+    def flat(self, count, side: int):
+        """Smoothed unigram share of a count, of numbers or columns."""
+        return (count / self.totals[side] + SMOOTHING / self.size) / (1 + SMOOTHING)
 
 
 def _counted(docs: DataFrame, labels: DataFrame, holdout: int) -> DataFrame:
@@ -110,46 +111,21 @@ def _counted(docs: DataFrame, labels: DataFrame, holdout: int) -> DataFrame:
         good = good.where(F.pmod(F.xxhash64("doc_id"), F.lit(holdout)) != 0)
     good = stash(good)
     flagged = slim.join(checked_broadcast(good, good.count(), BROADCAST_IDS), "doc_id", "left").select("text", F.coalesce("good", F.lit(False)).alias("good"))
-    partial = flagged.mapInArrow(_count, "before long, word long, target long, background long")
-    return partial.groupBy("before", "word").agg(F.sum("target").alias("target"), F.sum("background").alias("background")).where((F.col("background") >= LEAST) | (F.col("before") == ALONE))
+    # the workers have added up each key once per FLUSH_TOKENS, so no key is hot; adding up again before the shuffle saves nothing
+    partial = flagged.mapInArrow(_count, "key long, is_word boolean, target long, background long").repartition("key", "is_word")
+    return partial.groupBy("key", "is_word").agg(F.sum("target").alias("target"), F.sum("background").alias("background")).where((F.col("background") >= LEAST) | F.col("is_word"))
 
 
 def fit(docs: DataFrame, labels: DataFrame, holdout: int = 0) -> Model:
     """Train both models over all rows.  With ``holdout`` = n, good documents whose hash falls on 0 of n are left out of the target, for measuring."""
     counted = stash(_counted(docs, labels, holdout))
-    alone = counted.where((F.col("before") == ALONE) & (F.col("word") != START))
     rare = F.col("background") < LEAST
-    n = alone.agg(F.sum("target").alias("t"), F.sum("background").alias("b"), F.count_if(~rare).alias("words"),
-                  F.sum(F.when(rare, F.col("target"))).alias("rare_t"), F.sum(F.when(rare, F.col("background"))).alias("rare_b")).first()
-    no_target = not n["t"]
-    size = n["words"] + 1
-    side = lambda c: F.col("background") if no_target else F.col(c)
-    totals = {"target": (n["b"] if no_target else n["t"]) or 1, "background": n["b"] or 1}
-    flat = lambda c, name: (c / totals[name] + SMOOTHING / size) / (1 + SMOOTHING)
-    none = F.lit(0.0)
-    follow = -float(np.log(1 - BIGRAM_SHARE))
-    known = counted.where((F.col("before") == ALONE) & (~rare | (F.col("word") == START))).select("word", side("target").alias("target"), "background")
-    per_word = known.select(F.col("word").alias("key"), *[(-F.log(flat(F.col(c), c))).alias(f"base_{c[0]}") for c in totals], *[F.when(F.col(c) > 0, follow).otherwise(none).alias(f"ctx_{c[0]}") for c in totals])
-    sent = checked_broadcast(known, size, BROADCAST_WORDS)
-    prior = sent.select(F.col("word").alias("before"), *[F.col(c).alias(f"before_{c}") for c in totals])
-    own = sent.select("word", *[F.col(c).alias(f"own_{c}") for c in totals])
-    pairs = counted.where(F.col("before") != ALONE).select("before", "word", side("target").alias("target"), "background").join(own, "word").join(prior, "before")
-
-    def bonus(c: str):
-        seen, unigram = F.col(f"before_{c}"), flat(F.col(f"own_{c}"), c)
-        both = BIGRAM_SHARE * F.least(F.col(c) / seen, F.lit(1.0)) + (1 - BIGRAM_SHARE) * unigram
-        return F.when(seen > 0, -F.log(both) + F.log(unigram) - follow).otherwise(none)
-
-    def keyed(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for x in parts:
-            a, b = (x.column(i).to_numpy().view(np.uint64) for i in (0, 1))
-            yield pa.RecordBatch.from_arrays([pa.array(_pair_keys(a, b).view(np.int64)), *x.columns[2:]], names=["key", *x.schema.names[2:]])
-
-    columns = "base_t double, base_b double, ctx_t double, ctx_b double"
-    per_pair = pairs.select("before", "word", bonus("target").alias("base_t"), bonus("background").alias("base_b"), none.alias("ctx_t"), none.alias("ctx_b")).mapInArrow(keyed, f"key long, {columns}")
-    keys = stash(per_word.unionByName(per_pair))
-    rest = [-float(np.log((max(n[x] or 0, 0) / totals[c] + SMOOTHING / size) / (1 + SMOOTHING))) for x, c in (("rare_b" if no_target else "rare_t", "target"), ("rare_b", "background"))]
-    return Model(keys, keys.count(), (rest[0], rest[1]))
+    n = counted.agg(*[F.sum(F.when(F.col("is_word") & (F.col("key") != START), F.col(c))).alias(c) for c in ("target", "background")], F.count_if(F.col("is_word") & ~rare & (F.col("key") != START)).alias("known"),
+                    *[F.sum(F.when(F.col("is_word") & rare & (F.col("key") != START), F.col(c))).alias(f"rare_{c}") for c in ("target", "background")], F.count_if(~rare | (F.col("key") == START)).alias("rows")).first()
+    target = "target" if n["target"] else "background"
+    rows = counted.select("is_word", "key", F.col(target).alias("target"), "background")
+    words = rows.where(F.col("is_word") & (~rare | (F.col("key") == START))).drop("is_word")
+    return Model(words, rows.where(~F.col("is_word")).drop("is_word"), n["rows"] or 0, (n[target] or 1, n["background"] or 1), (n[f"rare_{target}"] or 0, n["rare_background"] or 0), (n["known"] or 0) + 1)
 
 
 _SCORES = "doc_id long, n_tokens long, loss_target double, loss_background double, score double"
@@ -162,56 +138,56 @@ def _means(t: np.ndarray, b: np.ndarray, counts: np.ndarray) -> list[np.ndarray]
 
 def _sent_scores(docs: DataFrame, model: Model) -> DataFrame:
     """Scores by a model of bounded size that goes to every worker."""
-    got = model.keys.toArrow()  # at most MODEL_ROWS rows
-    order = np.argsort(got.column("key").to_numpy())
-    table = [got.column(c).to_numpy()[order] for c in ("key", "base_t", "base_b")] + [got.column(c).to_numpy()[order] > 0 for c in ("ctx_t", "ctx_b")]
-    sent = docs.sparkSession.sparkContext.broadcast(table)
-    unknown, follow = model.unknown, -float(np.log(1 - BIGRAM_SHARE))
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        keys, base_t, base_b, ctx_t, ctx_b = sent.value
 
-        def find(wanted: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-            # neighbours in key order are near each other in the table
-            some, at = np.unique(wanted.view(np.int64), return_inverse=True)
-            place = np.minimum(np.searchsorted(keys, some), max(0, len(keys) - 1))
-            return place[at], (keys[place] == some)[at] if len(keys) else np.zeros(len(wanted), bool)
+    def arrays(df: DataFrame) -> list[np.ndarray]:
+        got = df.select("key", *[F.least(c, F.lit(0x7FFFFFFF)).cast("int").alias(c) for c in ("target", "background")]).toArrow()  # at most MODEL_ROWS rows
+        order = np.argsort(got.column("key").to_numpy())
+        # a zero past the end stands for what is not found
+        return [got.column("key").to_numpy()[order], *(np.append(got.column(c).to_numpy()[order], np.int32(0)) for c in ("target", "background"))]
+
+    sent = docs.sparkSession.sparkContext.broadcast((arrays(model.words), arrays(model.pairs)))
+    flat = [model.flat(np.float64(x), side) for side, x in enumerate(model.rare)]
+    shares, totals, size = (flat, model.totals, model.size)
+
+    def find(keys: np.ndarray, wanted: np.ndarray) -> np.ndarray:
+        """Places of the wanted keys, or -1; the distinct ones are looked up in order, as neighbours are near in the table."""
+        some, at = np.unique(wanted.view(np.int64), return_inverse=True)
+        place = np.searchsorted(keys, some)
+        if not len(keys):
+            return np.full(len(wanted), -1)
+        place[keys[np.minimum(place, len(keys) - 1)] != some] = -1
+        return place[at]
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        word_table, pair_table = sent.value
         for batch, texts in blocks(batches, "text", 1 << 20):
             own, before, counts = _tokens(texts)
-            (w, has_w), (c, has_c), (p, has_p) = find(own), find(before), find(_pair_keys(before, own))
-            ends = np.cumsum(counts)
-            sums = []
-            for base, ctx, rest in ((base_t, ctx_t, unknown[0]), (base_b, ctx_b, unknown[1])):
-                loss = np.full(len(own), rest)
-                loss[has_w] = base[w[has_w]]
-                loss[has_c] += follow * ctx[c[has_c]]
-                loss[has_p] += base[p[has_p]]
-                total = np.concatenate([[0.0], np.cumsum(loss)])
+            w, c, p = find(word_table[0], own), find(word_table[0], before), find(pair_table[0], _pair_keys(before, own))
+            ends, sums = np.cumsum(counts), []
+            for side in (0, 1):
+                of_word, of_pair = word_table[side + 1], pair_table[side + 1]
+                unigram = np.where(w >= 0, (of_word[w] / totals[side] + SMOOTHING / size) / (1 + SMOOTHING), shares[side])
+                seen = of_word[c]
+                both = BIGRAM_SHARE * np.minimum(of_pair[p] / np.maximum(seen, 1), 1.0) + (1 - BIGRAM_SHARE) * unigram
+                total = np.concatenate([[0.0], np.cumsum(-np.log(np.where(seen > 0, both, unigram)))])
                 sums.append(total[ends] - total[ends - counts])
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(counts), *map(pa.array, _means(*sums, counts))], names=["doc_id", "n_tokens", "loss_target", "loss_background", "score"])
 
     return docs.mapInArrow(run, _SCORES)
 
 
-def _document_keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(row, key, word, n, before): how often each key occurs in a text, as a word or bigram and as the word before."""
+def _document_pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(row, before, word, key, n): how often each bigram occurs in a text."""
     for batch, texts in blocks(batches, "text", 1 << 20):
         own, before, counts = _tokens(texts)
-        doc = np.repeat(np.arange(len(texts)), counts)
+        key, owner = _pair_keys(before, own), np.repeat(np.arange(len(texts)), counts)
         rows = batch.column(batch.schema.get_field_index("row")).to_numpy()
-        keys = np.concatenate([own, before, _pair_keys(before, own)])
-        kind = np.repeat(np.arange(3, dtype=np.int8), len(own))
-        owner = np.tile(doc, 3)
-        order = np.lexsort((keys, owner))
-        k, o, kind = keys[order], owner[order], kind[order]
-        new = np.ones(len(k), bool)
-        new[1:] = (k[1:] != k[:-1]) | (o[1:] != o[:-1])
+        order = np.lexsort((key, owner))
+        new = np.ones(len(order), bool)
+        new[1:] = (key[order][1:] != key[order][:-1]) | (owner[order][1:] != owner[order][:-1])
         first = np.flatnonzero(new)
-        if not len(first):
-            continue
-        n, ctx, word = (np.add.reduceat(x.astype(np.int64), first) for x in (kind != 1, kind == 1, kind == 0))
-        yield pa.RecordBatch.from_arrays([pa.array(rows[o[first]]), pa.array(k[first].view(np.int64)), pa.array(word > 0), pa.array(n), pa.array(ctx)], names=["row", "key", "is_word", "n", "ctx"])
+        at = order[first]
+        yield pa.RecordBatch.from_arrays([pa.array(rows[owner[at]]), *(pa.array(x[at].view(np.int64)) for x in (before, own, key)), pa.array(np.diff(np.append(first, len(order))))], names=["row", "before", "word", "key", "n"])
 
 
 def _count_tokens(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -220,16 +196,23 @@ def _count_tokens(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
 
 
 def _joined_scores(docs: DataFrame, model: Model) -> DataFrame:
-    """Scores by a model of any size: the documents' keys are joined to the model's and summed per document.
+    """Scores by a model of any size: the documents' bigrams are joined to the counts and summed per document.
 
-    A key has one row per document at most, so the hottest key has as many rows as there are documents; AQE splits it.  Rows
-    are told by a number of their own, fixed by being written.
+    A bigram has one row per document at most; AQE splits what is hot in the joins.  Rows are told by a number of their own, fixed
+    by being written.
     """
     rows = stash(docs.withColumn("row", F.monotonically_increasing_id()))
-    held = rows.mapInArrow(_document_keys, "row long, key long, is_word boolean, n long, ctx long")
-    joined = held.join(model.keys, "key", "left")
-    loss = lambda s, rest: F.sum(F.col("n") * F.coalesce(f"base_{s}", F.when(F.col("is_word"), rest).otherwise(0.0)) + F.col("ctx") * F.coalesce(f"ctx_{s}", F.lit(0.0)))
-    sums = joined.groupBy("row").agg(loss("t", model.unknown[0]).alias("t"), loss("b", model.unknown[1]).alias("b"))
+    named = lambda df, key, prefix: df.select(F.col("key").alias(key), F.col("target").alias(f"{prefix}0"), F.col("background").alias(f"{prefix}1"))
+    held = rows.mapInArrow(_document_pairs, "row long, before long, word long, key long, n long")
+    joined = held.join(named(model.pairs, "key", "pair"), "key", "left").join(named(model.words, "word", "word"), "word", "left").join(named(model.words, "before", "before"), "before", "left")
+
+    def loss(side: int):
+        unigram = F.coalesce(model.flat(F.col(f"word{side}"), side), F.lit(float(model.flat(model.rare[side], side))))
+        seen = F.coalesce(f"before{side}", F.lit(0))
+        both = BIGRAM_SHARE * F.least(F.coalesce(f"pair{side}", F.lit(0)) / F.greatest(seen, F.lit(1)), F.lit(1.0)) + (1 - BIGRAM_SHARE) * unigram
+        return F.sum(-F.col("n") * F.log(F.when(seen > 0, both).otherwise(unigram)))
+
+    sums = joined.groupBy("row").agg(loss(0).alias("t"), loss(1).alias("b"))
     counted = rows.mapInArrow(_count_tokens, "doc_id long, row long, n_tokens long").join(sums, "row", "left")
     mean = lambda c: F.round(F.coalesce(c, F.lit(0.0)) / F.greatest("n_tokens", F.lit(1)), 7)
     return counted.select("doc_id", "n_tokens", mean("t").alias("loss_target"), mean("b").alias("loss_background")).withColumn("score", F.round(F.col("loss_target") - F.col("loss_background"), 7))
