@@ -1,14 +1,21 @@
-"""Lloyd's k-means with a log of every iteration, and exact deletion of points from the log."""
+"""Lloyd's k-means with a log of every iteration, and exact deletion of points from the log.
+
+The model (k centroids with their sizes and sums) is of a size that its shape fixes; it stands on the driver and goes to every
+task.  Points and assignments stay in tables.
+"""
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, field
+from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from derivex.io import cut
 
+Vectors = dict[int, list[float]]
+
 
 def quantised(embeddings: DataFrame, key: str = "vec_id", column: str = "embedding") -> DataFrame:
     """(pid, v): vectors cut to multiples of 1/1024, so that sums are exact in any order."""
@@ -21,120 +28,141 @@ def first_points(points: DataFrame, k: int) -> DataFrame:
     return points.sparkSession.createDataFrame([(i, list(r["v"])) for i, r in enumerate(rows)], "c int, vec array<double>")
 
 
-def _distance():
-    return F.aggregate(F.zip_with("v", "vec", lambda x, y: (x - y) * (x - y)), F.lit(0.0), lambda s, x: s + x)
+def _model_row(spark: SparkSession, name: str, vectors: Vectors) -> DataFrame:
+    return spark.createDataFrame([([(c, vectors[c]) for c in sorted(vectors)],)], f"{name} array<struct<c:int,vec:array<double>>>")
 
 
-def assign(points: DataFrame, centroids: DataFrame) -> DataFrame:
-    """(pid, c, dist): nearest centroid, ties to the lowest id.  Centroids are k rows and go to every task."""
-    pairs = F.transform("cs", lambda x: F.struct(F.aggregate(F.zip_with("v", x["vec"], lambda a, b: (a - b) * (a - b)), F.lit(0.0), lambda s, y: s + y).alias("dist"), x["c"].alias("c")))
-    packed = centroids.agg(F.array_sort(F.collect_list(F.struct("c", "vec"))).alias("cs"))
-    best = F.array_min(pairs)
-    return points.join(F.broadcast(packed), how="cross").select("pid", "v", best.alias("best")).select("pid", "v", F.col("best")["c"].alias("c"), F.col("best")["dist"].alias("dist"))
+def _nearest(name: str) -> Column:
+    """(dist, c) of the nearest of the centroids in ``name``, ties to the lowest id."""
+    return F.array_min(F.transform(name, lambda x: F.struct(F.aggregate(F.zip_with("v", x["vec"], lambda a, b: (a - b) * (a - b)), F.lit(0.0), lambda s, y: s + y).alias("dist"), x["c"].alias("c"))))
 
 
-def sums(assigned: DataFrame) -> DataFrame:
-    """(c, n, vsum): sizes and vector sums, combined before the shuffle per (centroid, dimension)."""
-    by = assigned.select("c", F.posexplode("v").alias("i", "x")).groupBy("c", "i").agg(F.sum("x").alias("s"), F.count("*").alias("n"))
-    return by.groupBy("c").agg(F.max("n").alias("n"), F.transform(F.array_sort(F.collect_list(F.struct("i", "s"))), lambda x: x["s"]).alias("vsum"))
+def _placed(rows: DataFrame, best: Column) -> DataFrame:
+    return rows.withColumn("best", best).select("pid", "v", F.col("best")["c"].alias("c"), F.col("best")["dist"].alias("dist"), "was")
 
 
-def means(totals: DataFrame, before: DataFrame) -> DataFrame:
-    """(c, vec): means; an empty cluster keeps its vector."""
-    old = before.select("c", F.col("vec").alias("old"))
-    return old.join(totals, "c", "left").select("c", F.when(F.coalesce("n", F.lit(0)) > 0, F.transform("vsum", lambda x: x / F.col("n"))).otherwise(F.col("old")).alias("vec"))
+def assign(rows: DataFrame, vectors: Vectors) -> DataFrame:
+    """(pid, v, c, dist, was): nearest centroid and the one before.  ``rows``: pid, v, was."""
+    return _placed(rows.join(F.broadcast(_model_row(rows.sparkSession, "cs", vectors)), how="cross"), _nearest("cs"))
+
+
+@dataclass
+class Totals:
+    """Sizes and vector sums of the clusters, and how many points moved into this iteration."""
+
+    n: dict[int, int] = field(default_factory=dict)
+    vsum: Vectors = field(default_factory=dict)
+    moved: int = 0
+
+
+def sums(rows: DataFrame, dims: int) -> Totals:
+    """``rows``: c, v, sign, moved; one aggregation, combined before the shuffle; k rows come to the driver."""
+    got = rows.groupBy("c").agg(F.sum("sign").alias("n"), F.sum("moved").alias("moved"), F.array(*[F.sum(F.col("sign") * F.col("v")[i]) for i in range(dims)]).alias("s")).collect()
+    return Totals({r["c"]: r["n"] for r in got}, {r["c"]: list(r["s"]) for r in got}, sum(r["moved"] for r in got))
+
+
+def means(totals: Totals, before: Vectors) -> Vectors:
+    """Means; an empty cluster keeps its vector."""
+    return {c: [x / totals.n[c] for x in totals.vsum[c]] if totals.n.get(c) else v for c, v in before.items()}
 
 
 @dataclass
 class KMeansLog:
-    """assigns[i]: (pid, v, c, dist) under centroids[i]; totals[i]: (c, n, vsum); centroids[i + 1] are their means."""
+    """assigns[i]: (pid, v, c, dist, was) under centroids[i]; totals[i] their sums; centroids[i + 1] the means of these."""
 
     assigns: list[DataFrame]
-    totals: list[DataFrame]
-    centroids: list[DataFrame]
+    totals: list[Totals]
+    centroids: list[Vectors]
 
     @property
     def stopped_at(self) -> int:
         return len(self.assigns)
 
     @classmethod
-    def fit(cls, points: DataFrame, init: DataFrame, max_iter: int = 20, log: "KMeansLog | None" = None) -> "KMeansLog":
-        """Iterate until no point moves.  With ``log``, continue from its last centroids."""
-        log = log or cls([], [], [cut(init)])
+    def fit(cls, points: DataFrame, init: DataFrame | Vectors, max_iter: int = 20, log: "KMeansLog | None" = None) -> "KMeansLog":
+        """Iterate until no point moves.  With ``log``, continue from its last iteration."""
+        if log is None:
+            log = cls([], [], [init if isinstance(init, dict) else {r["c"]: list(r["vec"]) for r in init.collect()}])
+        dims = len(next(iter(log.centroids[0].values()), []))
         while len(log.assigns) < max_iter:
-            log.assigns.append(cut(assign(points, log.centroids[-1])))
-            log.totals.append(cut(sums(log.assigns[-1])))
-            log.centroids.append(cut(means(log.totals[-1], log.centroids[-1])))
-            if len(log.assigns) > 1 and moved(log.assigns[-2], log.assigns[-1]).isEmpty():
+            before = log.assigns[-1].select("pid", "v", F.col("c").alias("was")) if log.assigns else points.select("pid", "v", F.lit(None).cast("int").alias("was"))
+            log.assigns.append(cut(assign(before, log.centroids[-1])))
+            log.totals.append(sums(log.assigns[-1].select("c", "v", F.lit(1).cast("long").alias("sign"), F.expr("cast(was is null or was <> c as long)").alias("moved")), dims))
+            log.centroids.append(means(log.totals[-1], log.centroids[-1]))
+            if not log.totals[-1].moved:
                 break
         return log
 
     def assignments(self) -> DataFrame:
-        from functools import reduce
-
         return reduce(DataFrame.unionByName, (a.select(F.lit(i + 1).alias("iter"), "pid", "c") for i, a in enumerate(self.assigns)))
 
 
-def moved(a: DataFrame, b: DataFrame) -> DataFrame:
-    return a.select("pid", F.col("c").alias("was")).join(b.select("pid", "c"), "pid").where("was <> c")
-
-
 @dataclass
 class Deletion:
     log: KMeansLog
-    work: list[tuple[int, int, int, int]]  # iteration, touched centroids, points whose distances were refreshed, points moved
+    work: list[tuple[int, int, int, int, int]]  # iteration, touched centroids, points compared with all k, points that left the log, distances
 
 
 def delete_points(log: KMeansLog, ids: DataFrame, max_iter: int = 20) -> Deletion:
     """The log as if the points ``ids`` (pid) had never been there, by replaying what the deletion touches.
 
-    In iteration i only centroids that lost a deleted point, or that points moved in or out of in iteration i - 1, differ from
-    the log; an empty cluster stays touched while the vector it keeps is.  Distances are refreshed to touched centroids alone:
-    a point keeps its logged nearest unless that one is touched or a touched one came nearer.  Points whose own centroid is
-    touched compare with all k, the rest with the touched few.  When the new run is stable earlier, the later log is dropped;
-    when the logged run ends first, training goes on.
+    In iteration i only centroids that lost a deleted point, or that points moved in or out of against the log in iteration
+    i - 1, differ from the log; an empty cluster stays touched while the vector it keeps is.  A point keeps its logged nearest
+    unless that one is touched or a touched one came nearer: points whose own centroid is touched compare with all k, the rest
+    with the touched few, in one pass over the logged rows.  Sums change by what went and what moved.  While nothing is touched
+    the logged rows stand as they are and nothing is written.  When the new run is stable earlier, the later log is dropped; when
+    the logged run ends first, training goes on.
     """
     new = KMeansLog([], [], [log.centroids[0]])
-    work: list[tuple[int, int, int, int]] = []
-    touched: list[int] = []
-    total_points = None
+    work: list[tuple[int, int, int, int, int]] = []
+    spark, k = ids.sparkSession, len(log.centroids[0])
+    dims = len(next(iter(log.centroids[0].values()), []))
+    ids = cut(ids.select("pid").distinct())
+    moved: DataFrame | None = None  # pid, now: points that are elsewhere than in the log's iteration before
     for i, logged in enumerate(log.assigns):
-        gone = logged.join(ids, "pid", "left_semi")
+        vectors = new.centroids[-1]
+        touched = {c: v for c, v in vectors.items() if v != log.centroids[i][c]}
         left = logged.join(ids, "pid", "left_anti")
+        rows = left.withColumn("logged", F.col("c"))
+        if moved is not None:
+            rows = rows.join(moved, "pid", "left").withColumn("was", F.coalesce("now", "was"))
         if touched:
-            now = new.centroids[-1]
-            own = F.col("c").isin(touched)
-            stay = left.where(~own)
-            few = now.where(F.col("c").isin(touched))
-            near = assign(stay.select("pid", "v"), few).select("pid", F.col("c").alias("c2"), F.col("dist").alias("d2"))
-            kept = stay.join(near, "pid").select("pid", "v", F.when(F.struct("d2", "c2") < F.struct("dist", "c"), F.col("c2")).otherwise(F.col("c")).alias("c"), F.least("dist", "d2").alias("dist"))
-            redone = assign(left.where(own).select("pid", "v"), now)
-            current = cut(kept.unionByName(redone))
-        else:
-            current = left
-        new.assigns.append(current)
-        changed = left.select("pid", "v", F.col("c").alias("was")).join(current.select("pid", "c"), "pid").where("was <> c") if touched else None
-        minus = gone.select("c", "v")
-        plus = None
-        if changed is not None:
-            changed = cut(changed)
-            minus = minus.unionByName(changed.select(F.col("was").alias("c"), "v"))
-            plus = changed.select("c", "v")
-        delta = sums(minus).select("c", F.col("n").alias("dn"), F.col("vsum").alias("dv"))
-        after = log.totals[i].join(delta, "c", "full").select("c", (F.coalesce("n", F.lit(0)) - F.coalesce("dn", F.lit(0))).alias("n"), F.when(F.col("dv").isNull(), F.col("vsum")).otherwise(F.zip_with("vsum", "dv", lambda a, b: a - b)).alias("vsum"))
-        if plus is not None:
-            add = sums(plus).select("c", F.col("n").alias("dn"), F.col("vsum").alias("dv"))
-            after = after.join(add, "c", "full").select("c", (F.coalesce("n", F.lit(0)) + F.coalesce("dn", F.lit(0))).alias("n"), F.when(F.col("dv").isNull(), F.col("vsum")).when(F.col("vsum").isNull(), F.col("dv")).otherwise(F.zip_with("vsum", "dv", lambda a, b: a + b)).alias("vsum"))
-        new.totals.append(cut(after.where("n > 0")))
-        new.centroids.append(cut(means(new.totals[-1], new.centroids[-1])))
-        n_moved = changed.count() if changed is not None else 0
-        refreshed = 0
+            own = F.col("c").isin(list(touched))
+            both = rows.join(F.broadcast(_model_row(spark, "cs", vectors).join(_model_row(spark, "few", touched), how="cross")), how="cross")
+            best = F.when(own, _nearest("cs")).otherwise(F.least(F.struct("dist", "c"), _nearest("few")))
+            rows = both.withColumn("best", best).select("pid", "v", F.col("best")["c"].alias("c"), F.col("best")["dist"].alias("dist"), "was", "logged")
+        if touched or moved is not None:
+            rows = cut(rows)
+        new.assigns.append(rows.select("pid", "v", "c", "dist", "was"))
+        # one aggregation: what the log's totals lose and gain, and whether any point moved
+        sign = lambda x: F.lit(x).cast("long").alias("sign")
+        none = F.lit(0).cast("long").alias("moved")
+        gone = logged.join(ids, "pid", "left_semi")
+        parts = [gone.select("c", "v", sign(-1), none), gone.select((-2 - F.col("c")).alias("c"), "v", sign(1), none)]
+        if i:
+            parts.append(rows.where("was <> c").select("c", "v", sign(0), F.lit(1).cast("long").alias("moved")))
         if touched:
-            total_points = left.count() if total_points is None else total_points
-            refreshed = total_points
-        work.append((i + 1, len(touched), refreshed, n_moved))
-        touched = sorted(r["c"] for r in new.centroids[-1].select("c", F.col("vec").alias("a")).join(log.centroids[i + 1].select("c", F.col("vec").alias("b")), "c").where(~F.col("a").eqNullSafe(F.col("b"))).select("c").collect())
-        if i and moved(new.assigns[-2], new.assigns[-1]).isEmpty():
+            off = rows.where("c <> logged")
+            parts += [off.select(F.col("logged").alias("c"), "v", sign(-1), none), off.select("c", "v", sign(1), none), off.select(F.lit(-1).alias("c"), "v", sign(1), none)]
+        delta = sums(reduce(DataFrame.unionByName, parts), dims)
+        elsewhere = delta.n.pop(-1, 0)
+        lost = {-2 - c: delta.n.pop(c) for c in [c for c in delta.n if c < -1]}
+        old = log.totals[i]
+        totals = Totals(dict(old.n), dict(old.vsum), delta.moved)
+        for c, n in delta.n.items():
+            totals.n[c] = totals.n.get(c, 0) + n
+            totals.vsum[c] = [a + b for a, b in zip(totals.vsum.get(c, [0.0] * dims), delta.vsum[c])]
+        new.totals.append(totals)
+        new.centroids.append(means(totals, vectors))
+        total = sum(totals.n.values())
+        # compared with all k are the points that the log has in touched centroids, less the deleted ones among them
+        redone = sum(old.n.get(c, 0) - lost.get(c, 0) for c in touched)
+        work.append((i + 1, len(touched), redone, elsewhere, redone * k + (total - redone) * len(touched)))
+        moved = rows.where("c <> logged").select("pid", F.col("c").alias("now")) if elsewhere else None
+        if i and not delta.moved:
             return Deletion(new, work)
     points = log.assigns[0].join(ids, "pid", "left_anti").select("pid", "v")
-    return Deletion(KMeansLog.fit(points, log.centroids[0], max_iter, new), work)
+    done = KMeansLog.fit(points, log.centroids[0], max_iter, new)
+    for i in range(len(work), done.stopped_at):  # training that went on compares all points with all centroids
+        work.append((i + 1, k, sum(done.totals[i].n.values()), done.totals[i].moved, sum(done.totals[i].n.values()) * k))
+    return Deletion(done, work)

@@ -596,29 +596,29 @@ def _ids(spark: SparkSession, *ids: int) -> DataFrame:
     return spark.createDataFrame([(i,) for i in ids], "pid long")
 
 
-def _kmeans_sql(n: int, k: int, iters: int, drop: str = "") -> str:
+def _kmeans_sql(k: int, iters: int, drop: str = "") -> str:
     """Lloyd's iterations written out: same quantised vectors, same ties."""
     q = "list_transform(embedding, lambda x: floor(x::DOUBLE * 1024) / 1024)"
-    out = [f"q AS (SELECT vec_id AS pid, {q} AS v FROM embeddings WHERE vec_id < {n}), p AS (SELECT * FROM q WHERE true {drop}), c1 AS (SELECT (row_number() OVER (ORDER BY pid) - 1)::INT AS c, v AS vec FROM q ORDER BY pid LIMIT {k})"]
+    out = [f"q AS (SELECT vec_id AS pid, {q} AS v FROM embeddings), p AS (SELECT * FROM q WHERE true {drop}), c1 AS (SELECT (row_number() OVER (ORDER BY pid) - 1)::INT AS c, v AS vec FROM q ORDER BY pid LIMIT {k})"]
     for i in range(1, iters + 1):
         out.append(f"a{i} AS (SELECT pid, any_value(v) AS v, arg_min(c, (dist, c)) AS c FROM (SELECT pid, v, c, list_sum([(v[j] - vec[j]) * (v[j] - vec[j]) FOR j IN range(1, 65)]) AS dist FROM p, c{i}) GROUP BY pid)")
         out.append(f"c{i + 1} AS (SELECT o.c, coalesce(m.vec, o.vec) AS vec FROM c{i} o LEFT JOIN (SELECT c, list(s ORDER BY j) AS vec FROM (SELECT c, j, sum(v[j]) / count(*) AS s FROM a{i}, range(1, 65) r(j) GROUP BY c, j) GROUP BY c) m ON o.c = m.c)")
     return "WITH " + ", ".join(out) + " " + " UNION ALL ".join(f"SELECT {i}::INT AS iter, pid, c FROM a{i}" for i in range(1, iters + 1))
 
 
-_N, _K, _T = 120, 5, 3
+_K, _T = 5, 3
 
 
 def _km(spark: SparkSession, d: str) -> tuple[DataFrame, KMeansLog]:
-    return vectors.fitted(spark, d, _N, _K, _T)
+    return vectors.fitted(spark, d, None, _K, _T)
 
 
-query("kmeans_fit", _kmeans_sql(_N, _K, _T))(lambda spark, d: _km(spark, d)[1].assignments())
-query("kmeans_delete", _kmeans_sql(_N, _K, _T, "AND pid <> 17"))(lambda spark, d: delete_points(_km(spark, d)[1], _ids(spark, 17), _T).log.assignments())
-query("kmeans_delete_batch", _kmeans_sql(_N, _K, _T, "AND pid NOT IN (0, 3, 17, 40, 41)"))(lambda spark, d: delete_points(_km(spark, d)[1], _ids(spark, 0, 3, 17, 40, 41), _T).log.assignments())
+query("kmeans_fit", _kmeans_sql(_K, _T))(lambda spark, d: _km(spark, d)[1].assignments())
+query("kmeans_delete", _kmeans_sql(_K, _T, "AND pid <> 17"))(lambda spark, d: delete_points(_km(spark, d)[1], _ids(spark, 17), _T).log.assignments())
+query("kmeans_delete_batch", _kmeans_sql(_K, _T, "AND pid NOT IN (0, 3, 17, 40, 41)"))(lambda spark, d: delete_points(_km(spark, d)[1], _ids(spark, 0, 3, 17, 40, 41), _T).log.assignments())
 
 
-@query("kmeans_retrain", _kmeans_sql(_N, _K, _T, "AND pid <> 17"))
+@query("kmeans_retrain", _kmeans_sql(_K, _T, "AND pid <> 17"))
 def kmeans_retrain(spark: SparkSession, d: str) -> DataFrame:
     pts, log = _km(spark, d)
     return KMeansLog.fit(pts.where("pid <> 17"), log.centroids[0], _T).assignments()
@@ -637,10 +637,16 @@ def kmeans_delete_toy(spark: SparkSession, d: str) -> DataFrame:
     return delete_points(_line(spark), _ids(spark, 5)).log.assignments()
 
 
+_WORK = "iter long, touched_centroids long, compared_with_all long, left_the_log long, distances long"
+
+
 @query("kmeans_delete_work")
 def kmeans_delete_work(spark: SparkSession, d: str) -> DataFrame:
-    done = delete_points(_km(spark, d)[1], _ids(spark, 17), _T)
-    return spark.createDataFrame(done.work, "iter long, touched_centroids long, refreshed_points long, moved_points long")
+    return spark.createDataFrame(delete_points(_km(spark, d)[1], _ids(spark, 17), _T).work, _WORK)
+
+
+# the first deletion on the line: iteration 1 is the log's without the point; then centroid 1 is touched, whose points compare with both
+query("kmeans_delete_work_toy", "SELECT 1::BIGINT AS iter, 0::BIGINT AS touched_centroids, 0::BIGINT AS distances UNION ALL SELECT 2, 1, 1 * 2 + 3 * 1 UNION ALL SELECT 3, 2, 4 * 2")(lambda spark, d: spark.createDataFrame(delete_points(_line(spark), _ids(spark, 5)).work, _WORK).select("iter", "touched_centroids", "distances"))
 
 
 # --- measures --------------------------------------------------------------------------------------------------------------
@@ -859,25 +865,21 @@ def rank_stability(spark: SparkSession, d: str) -> DataFrame:
     return reduce(DataFrame.unionByName, rows)
 
 
-query("w4_assign", _kmeans_sql(250, 10, 1))(lambda spark, d: vectors.fitted(spark, d, 250, 10, 1)[1].assignments())
+query("w4_assign", _kmeans_sql(10, 1))(lambda spark, d: vectors.fitted(spark, d, None, 10, 1)[1].assignments())
 
 
-@query("w4_delete")
-def w4_delete(spark: SparkSession, d: str) -> DataFrame:
-    log = vectors.fitted(spark, d, 250, 10, 4)[1]
-    return delete_points(log, _ids(spark, 33), 4).log.assignments().groupBy("iter", "c").agg(F.count("*").alias("n"))
+query("w4_delete", f"SELECT iter, c, count(*) AS n FROM ({_kmeans_sql(10, 4, 'AND pid <> 33')}) GROUP BY iter, c")(lambda spark, d: delete_points(vectors.fitted(spark, d, None, 10, 4)[1], _ids(spark, 33), 4).log.assignments().groupBy("iter", "c").agg(F.count("*").alias("n")))
 
 
 def _sweep(spark: SparkSession, d: str, cases: list[tuple[int, int]]) -> DataFrame:
-    """Distances that deletion refreshes as a share of those that retraining computes."""
+    """Distances that deletion computes beside those that retraining computes, for n vectors and k clusters."""
     rows = []
     for n, k in cases:
         log = vectors.fitted(spark, d, n, k, 3)[1]
-        done = delete_points(log, _ids(spark, n // 2), 3)
-        retrain = sum(a.count() for a in done.log.assigns) * k
-        rows.append((n, k, sum(t * r for _, t, r, _ in done.work), retrain))
+        done = delete_points(log, _ids(spark, 133), 3)
+        rows.append((n, k, sum(w[4] for w in done.work), sum(sum(t.n.values()) for t in done.log.totals) * k))
     return spark.createDataFrame(rows, "n long, k long, refreshed long, retrained long")
 
 
-query("w4_n_sweep")(lambda spark, d: _sweep(spark, d, [(125, 10), (250, 10)]))
-query("w4_k_sweep")(lambda spark, d: _sweep(spark, d, [(250, 10), (250, 20)]))
+query("w4_n_sweep")(lambda spark, d: _sweep(spark, d, [(n, 10) for n in (500, 1000, 2000)]))
+query("w4_k_sweep")(lambda spark, d: _sweep(spark, d, [(2000, k) for k in (10, 50, 100)]))

@@ -8,11 +8,12 @@ from derivex.io import table
 from derivex.models.kmeans import KMeansLog, first_points, quantised
 
 
-def points(spark: SparkSession, d: str, n: int) -> DataFrame:
-    """The n vectors with the lowest ids: the sizes of the sweep."""
-    return quantised(table(spark, d, "embeddings").where(f"vec_id < {n}"))
+def points(spark: SparkSession, d: str, n: int | None = None) -> DataFrame:
+    """All vectors, or the n with the lowest ids: the sizes of a sweep."""
+    rows = table(spark, d, "embeddings")
+    return quantised(rows if n is None else rows.where(f"vec_id < {n}"))
 
 
-def fitted(spark: SparkSession, d: str, n: int, k: int, max_iter: int) -> tuple[DataFrame, KMeansLog]:
+def fitted(spark: SparkSession, d: str, n: int | None, k: int, max_iter: int) -> tuple[DataFrame, KMeansLog]:
     own = points(spark, d, n)
     return own, KMeansLog.fit(own, first_points(own, k), max_iter)
