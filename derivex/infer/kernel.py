@@ -83,8 +83,11 @@ class LocalGraph:
         eids = np.array(self.edges())
         if not len(eids):
             return {}
-        base = self.value(out, {}, 1)[0]
-        return dict(zip(eids.tolist(), (base - self.value(out, {}, len(eids), eids)).tolist()))
+        base, found = self.value(out, {}, 1)[0], {}
+        for k in range(0, len(eids), 512):  # values of all steps are held for so many edges at once
+            part = eids[k : k + 512]
+            found |= dict(zip(part.tolist(), (base - self.value(out, {}, len(part), part)).tolist()))
+        return found
 
 
 def step_value(op: str, params: list, missing: str, v: np.ndarray, coef: np.ndarray, grp: np.ndarray) -> np.ndarray:
@@ -275,13 +278,14 @@ def slim_logs(graph: Graph, out: DataFrame, eps: float, lam: float, **options) -
     return per_graph(graph, out, lambda g, name, o: [(name, *r) for r in slim(g, o, eps, lam, **options)[1]], "graph_id string, round long, edges long, loss_output double, loss_gradient double, accepted boolean")
 
 
-def ice_graphs(graph: Graph, out: DataFrame, mode: str = "flip", step: float = 1.0, keep: float | None = None, **options) -> DataFrame:
-    """(graph_id, out_vid, vid, score): influences of every graph's inputs; with ``keep``, on graphs slimmed to that share of edges first."""
+def ice_graphs(graph: Graph, out: DataFrame, mode: str = "flip", step: float = 1.0, keep: float | None = None, eps: float = np.inf, lam: float = np.inf, **options) -> DataFrame:
+    """(graph_id, out_vid, vid, score): influences of every graph's inputs; with ``keep``, on graphs slimmed first, to that share of edges
+    or as far as they stay (eps, lam)-close."""
 
     def work(g: LocalGraph, name: str, o: int) -> list[tuple]:
         own = g.traced(o)
         if keep is not None:
-            own = slim(own, o, np.inf, np.inf, target=1 - keep, **options)[0]
+            own = slim(own, o, eps, lam, target=1 - keep, **options)[0]
             base = own.value(o, {}, 1)[0]
         else:
             base = own.base[o]
@@ -294,3 +298,72 @@ def ice_graphs(graph: Graph, out: DataFrame, mode: str = "flip", step: float = 1
         return [(name, o, v, float(f - base)) for v, f in zip(own.inputs, own.value(o, changed, n))] if n else []
 
     return per_graph(graph, out, work, "graph_id string, out_vid long, vid long, score double")
+
+
+# --- measures in the task --------------------------------------------------------------------------------------------------
+
+
+def input_sets(graph: LocalGraph) -> dict[int, int]:
+    """Bit sets of the inputs that each step's output derives from; bit k is the k-th input."""
+    sets = {v: 1 << k for k, v in enumerate(graph.inputs)}
+    for *_, out, ins in graph.steps:
+        own = 0
+        for e in ins:
+            own |= sets.get(e[1], 0)
+        sets[out] = own
+    return sets
+
+
+def flipped(graph: LocalGraph) -> tuple[dict[int, np.ndarray], int]:
+    """One sample per input, in which that input p is 1 - p."""
+    n = len(graph.inputs)
+    changed = {v: np.full(n, graph.base[v]) for v in graph.inputs}
+    for k, v in enumerate(graph.inputs):
+        changed[v][k] = 1 - graph.base[v]
+    return changed, n
+
+
+def ice_one_by_one(graph: LocalGraph, out: int) -> dict[int, float]:
+    """Influences by what-ifs that evaluate, for each input, only the steps that derive from it."""
+    sets, found = input_sets(graph), {}
+    for k, v in enumerate(graph.inputs):
+        part = LocalGraph([s for s in graph.steps if sets[s[3]] >> k & 1], graph.base, [v])
+        made = {s[3] for s in part.steps}
+        now = {v: np.array([1 - graph.base[v]])}
+        for op, params, missing, o, ins in part.steps:
+            values = np.array([now[e[1]] if e[1] in made or e[1] == v else [graph.base[e[1]]] for e in ins], float)
+            now[o] = step_value(op, params, missing, values, np.array([e[2] for e in ins]), np.array([e[3] for e in ins]))
+        found[v] = float(now[out][0] - graph.base[out]) if out in now else 0.0
+    return found
+
+
+def refilled(graph: LocalGraph, out: int) -> LocalGraph:
+    """The graph with its own values: a smaller graph's steps differ from the full one's."""
+    now = graph.run({}, 1)
+    return LocalGraph(graph.steps, graph.base | {v: float(np.nan_to_num(x[0])) for v, x in now.items()}, graph.inputs)
+
+
+def grow_ranked(graph: LocalGraph, out: int, eps: float, lam: float) -> tuple[LocalGraph, list[tuple[int, float, float, bool]]]:
+    """Input subsets in order of their derivatives, doubled until the subgraph is close, then halved back to the smallest close size."""
+    full = graph.traced(out)
+    points, n = ball(full, 0.0, 1, 1)
+    _, der = full.gradients(out, {}, 1)
+    order = sorted(full.inputs, key=lambda v: (-abs(float(np.ravel(der.get(v, 0.0))[0])), v))
+    tried: dict[int, tuple[LocalGraph, float, float, bool]] = {}
+
+    def test(size: int) -> bool:
+        small = of_inputs(full, set(order[:size]), out)
+        a, b = losses(full, small, out, points, n)
+        tried[size] = (small, a, b, a <= eps + 1e-12 and b <= lam + 1e-12)
+        return tried[size][3]
+
+    low, size = 0, 1
+    while size < len(order) and not test(size):
+        low, size = size, size * 2
+    high = min(size, len(order))
+    while high - low > 1:
+        mid = (low + high) // 2
+        low, high = (low, mid) if test(mid) else (mid, high)
+    if high not in tried:
+        test(high)
+    return tried[high][0], [(s, *x[1:]) for s, x in sorted(tried.items())]

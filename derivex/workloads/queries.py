@@ -775,47 +775,6 @@ def w2_topic_marginals(spark: SparkSession, d: str) -> DataFrame:
     return propagate(fg, 4).join(names.where("kind = 'topic'"), "node").select(F.col("id1").alias("doc_id"), F.round("p1", 6).alias("p1"))
 
 
-def _w2_log(spark: SparkSession, d: str, m: int = 60) -> tuple[Graph, DataFrame]:
-    fg, names = text_topics.network(spark, d, m)
-    known = {r["node"] for r in names.where("kind <> 'topic'").select("node").collect()}
-    g, _, outs = bp_log(spark, fg, 2, "w2", known)
-    degree = {r["node"]: r["n"] for r in fg.scope.groupBy("node").agg(F.count("*").alias("n")).collect()}  # a sampled network of task size
-    best = max(outs, key=lambda n: (degree.get(n, 0), -n))
-    return g, toys.out(spark, "w2", outs[best])
-
-
-@query("w2_ice")
-def w2_ice(spark: SparkSession, d: str) -> DataFrame:
-    g, out = _w2_log(spark, d)
-    return x.ranked(g, kernel.ice_graphs(g, out), "ice").where("rank <= 8").select("name", F.round("score", 6).alias("score"), "rank")
-
-
-@query("w2_ice_slim")
-def w2_ice_slim(spark: SparkSession, d: str) -> DataFrame:
-    g, out = _w2_log(spark, d)
-    return x.ranked(g, kernel.ice_graphs(g, out, keep=0.75, k=25, alpha=0.0), "ice").where("rank <= 8").select("name", F.round("score", 6).alias("score"), "rank")
-
-
-@query("w0_motivation_work")
-def w0_motivation_work(spark: SparkSession, d: str) -> DataFrame:
-    """Operands read by a rerun of every sample against what-if inference, for growing samples of evidence."""
-    rows = []
-    for m in (30, 60):
-        g, out = _w2_log(spark, d, m)
-        samples = g.inputs().select("graph_id", F.col("vid").alias("sample_id"), "vid", (1 - F.col("value")).alias("value"))
-        rows.append(work_units(g, out, samples).withColumn("m", F.lit(m)))
-    return reduce(DataFrame.unionByName, rows)
-
-
-@query("w2_graph_growth")
-def w2_graph_growth(spark: SparkSession, d: str) -> DataFrame:
-    rows = []
-    for m in (30, 60):
-        g, out = _w2_log(spark, d, m)
-        rows.append(check.storage_profile(g).withColumn("m", F.lit(m)))
-    return reduce(DataFrame.unionByName, rows)
-
-
 _CT = "list_filter(regexp_split_to_array(lower(text), '[^\\p{L}]+'), lambda x: x <> '')"
 query("w1_evidence_question", f"SELECT case_id, i::BIGINT AS i, t[i] AS x, t[i + 1] AS r, t[i + 2] AS y FROM (SELECT conv_id AS case_id, list_filter(regexp_split_to_array(lower(arg_min(text, turn)), '[^\\p{{L}}]+'), lambda x: x <> '') AS t FROM conversations WHERE role = 'user' GROUP BY conv_id), range(1, 4) q(i) WHERE i + 2 <= len(t)")(lambda spark, d: qa_cases.evidence_question(spark, d))
 query("w1_word_prior", f"WITH c AS (SELECT conv_id AS case_id, word, count(*) AS n FROM (SELECT conv_id, unnest({_CT}) AS word FROM conversations WHERE role = 'assistant') GROUP BY 1, 2) SELECT case_id, word, n / max(n) OVER (PARTITION BY case_id)::DOUBLE AS prior FROM c QUALIFY row_number() OVER (PARTITION BY case_id ORDER BY n DESC, encode(word)) <= 10")(lambda spark, d: qa_cases.word_prior(spark, d))
@@ -828,31 +787,6 @@ query("ground_rules")(lambda spark, d: qa_cases.ground_rule3(spark, d).groupBy("
 query("soft_ground")(lambda spark, d: qa_cases.ground_rule3(spark, d, "soft").groupBy("case_id").agg(F.round(F.sum("truth"), 6).alias("truth")))
 
 
-def _case(spark: SparkSession, d: str):
-    fg, names, _ = qa_cases.case_network(spark, d)
-    known = {n for n in names if names[n].startswith(("word(", "sim("))}
-    g, inputs, outs = bp_log(spark, fg, 3, "qa", known)
-    best = max((o for o in outs if o in names), key=lambda o: (g.vertices.where(F.col("vid") == outs[o]).first()["value"], -o)) if len(outs) <= 2 else min(o for o in outs if o in names)
-    return g, toys.out(spark, "qa", outs[best]), names, inputs
-
-
-@query("w1_top8_ranks")
-def w1_top8_ranks(spark: SparkSession, d: str) -> DataFrame:
-    g, out, names, inputs = _case(spark, d)
-    back = spark.createDataFrame([(v, names[n]) for n, v in inputs.items()], "vid long, meaning string")
-    return x.ranked(g, kernel.ice_graphs(g, out), "ice").where("rank <= 8").join(back, "vid").select("meaning", F.round("score", 6).alias("score"), "rank")
-
-
-@query("w1_counterfactual")
-def w1_counterfactual(spark: SparkSession, d: str) -> DataFrame:
-    """Two alternatives that raise an answer's belief by changing few inputs."""
-    g, out, names, inputs = _case(spark, d)
-    base = out.join(g.base(), ["graph_id", "vid"]).first()["base"]
-    found = x.counterfactual(g, out, base + 0.05, max_changes=4, bounds=(0.0, 1.0), engine="local")
-    back = {v: n for n, v in inputs.items()}
-    return spark.createDataFrame([(i, round(float(f), 6), names[back[v]], round(float(y), 6)) for i, (f, _, c) in enumerate(found) for v, y in sorted(c.items())], "answer long, output double, input string, value double")
-
-
 @query("rank_stability")
 def rank_stability(spark: SparkSession, d: str) -> DataFrame:
     """Ranks of the full graph's top inputs as edges go: on 75, 50 and 25 per cent of the edges."""

@@ -45,12 +45,20 @@ def rule_weights(spark: SparkSession, d: str) -> DataFrame:
     return grid.select("word", "lang", (F.round(odds * 16) / 16).alias("weight"))
 
 
-def evidence_sample(spark: SparkSession, d: str, m: int) -> DataFrame:
-    """(kind, id1, id2): m known nodes, three links to seven words, by integer congruence, the same in every engine."""
+def ranked_evidence(spark: SparkSession, d: str, m: int) -> DataFrame:
+    """(kind, id1, id2, rank): known nodes, three links to seven words, in an order by integer congruence, the same in every engine.
+
+    The first m' nodes of this sample are the sample of size m': word ranks up to m' - 3 m' // 10, link ranks up to 3 m' // 10.
+    """
     w = word_evidence(spark, d).select(F.lit("word").alias("kind"), F.col("doc_id").alias("id1"), F.col("word").alias("id2"), ((F.col("doc_id") * 7919 + F.length("word") * 104729 + F.ascii("word") * 1299709) % 1000003).alias("h"))
     l = link_evidence(spark, d).select(F.lit("link").alias("kind"), F.col("src").alias("id1"), F.col("dst").cast("string").alias("id2"), ((F.col("src") * 7919 + F.col("dst") * 104729) % 1000003).alias("h"))
     links = m * 3 // 10
-    return w.orderBy("h", "id1", "id2").limit(m - links).unionByName(l.orderBy("h", "id1", "id2").limit(links)).select("kind", "id1", "id2")
+    some = w.orderBy("h", "id1", "id2").limit(m - links).unionByName(l.orderBy("h", "id1", "id2").limit(links))  # m rows
+    return some.withColumn("rank", F.row_number().over(W.partitionBy("kind").orderBy("h", "id1", "id2"))).drop("h")
+
+
+def evidence_sample(spark: SparkSession, d: str, m: int) -> DataFrame:
+    return ranked_evidence(spark, d, m).drop("rank")
 
 
 def network(spark: SparkSession, d: str, m: int = 100, lang: str = "en") -> tuple[FactorGraph, DataFrame]:
