@@ -13,21 +13,22 @@ from derivex.workloads.credit import weight
 
 
 class Mlp:
-    """Layers of (weights[in][out], bias[out]); ReLU between layers, softmax on request at the end."""
+    """Layers of (weights[in][out], bias[out]); ReLU or Sigmoid between layers, softmax on request at the end."""
 
-    def __init__(self, layers: list[tuple[np.ndarray, np.ndarray]]) -> None:
-        self.layers = layers
+    def __init__(self, layers: list[tuple[np.ndarray, np.ndarray]], activation: str = "ReLU") -> None:
+        self.layers, self.activation = layers, activation
+
+    def _act(self, x: np.ndarray) -> np.ndarray:
+        return np.maximum(x, 0) if self.activation == "ReLU" else 1 / (1 + np.exp(-x))
 
     @classmethod
     def dyadic(cls, shape: list[int]) -> "Mlp":
         return cls([(np.array([[weight(l + 1, i, j) for j in range(b)] for i in range(a)]), np.zeros(b)) for l, (a, b) in enumerate(zip(shape, shape[1:]))])
 
     @classmethod
-    def fit(cls, df: DataFrame, shape: list[int], iterations: int = 50, seed: int = 1) -> "Mlp":
-        """Train with the built-in classifier (features as vector, label); its flat weights are unpacked per layer.
-
-        That classifier's hidden units are sigmoid; the unpacked network is meant for its decision only.
-        """
+    def trained(cls, df: DataFrame, shape: list[int], iterations: int = 50, seed: int = 1) -> tuple["Mlp", object]:
+        """Train with the built-in classifier (features as vector, label), whose hidden units are sigmoid; the network has its
+        weights and its activation, so its decisions are the trained model's.  Returns both."""
         from pyspark.ml.classification import MultilayerPerceptronClassifier
 
         model = MultilayerPerceptronClassifier(layers=shape, maxIter=iterations, seed=seed, featuresCol="features", labelCol="label").fit(df)
@@ -36,25 +37,40 @@ class Mlp:
             w = flat[at : at + a * b].reshape(b, a, order="F").T
             layers.append((w, flat[at + a * b : at + a * b + b]))
             at += a * b + b
-        return cls(layers)
+        return cls(layers, "Sigmoid"), model
+
+    @classmethod
+    def fit(cls, df: DataFrame, shape: list[int], iterations: int = 50, seed: int = 1) -> "Mlp":
+        return cls.trained(df, shape, iterations, seed)[0]
+
+    def forward_logged(self, x: np.ndarray, fine: bool = False) -> list[tuple[np.ndarray, ...]]:
+        """A pass over one row that keeps, per layer, sums, activations and their derivatives; fine: every product too."""
+        log = []
+        for k, (w, b) in enumerate(self.layers):
+            products = (x[0][:, None] * w,) if fine else ()
+            pre = x @ w + b
+            x = pre if k == len(self.layers) - 1 else self._act(pre)
+            slope = (pre > 0).astype(float) if self.activation == "ReLU" else x * (1 - x)
+            log.append((pre.copy(), x.copy(), slope, *products))
+        return log
 
     def forward(self, x: np.ndarray, softmax: bool = False) -> np.ndarray:
         for k, (w, b) in enumerate(self.layers):
             x = x @ w + b
             if k < len(self.layers) - 1:
-                x = np.maximum(x, 0)
+                x = self._act(x)
         if softmax:
             e = np.exp(x - x.max(axis=1, keepdims=True))
             x = e / e.sum(axis=1, keepdims=True)
         return x
 
-    def infer(self, df: DataFrame, key: str, features: str) -> DataFrame:
+    def infer(self, df: DataFrame, key: str, features: str, softmax: bool = False) -> DataFrame:
         """(key, out_idx, value) without a log: batches of rows through dense kernels; the weights travel once per executor."""
-        sent = df.sparkSession.sparkContext.broadcast(self.layers)  # the model's size, fixed by its shape
+        sent = df.sparkSession.sparkContext.broadcast((self.layers, self.activation))  # the model's size, fixed by its shape
 
         def run(parts):
             for part in parts:
-                y = Mlp(sent.value).forward(np.array(part[features].tolist(), dtype=float)) if len(part) else np.zeros((0, 0))
+                y = Mlp(*sent.value).forward(np.array(part[features].tolist(), dtype=float), softmax) if len(part) else np.zeros((0, 0))
                 yield pd.DataFrame({key: np.repeat(part[key].to_numpy(), y.shape[1] if len(part) else 0), "out_idx": np.tile(np.arange(y.shape[1]), len(part)).astype(np.int64), "value": y.reshape(-1)})
 
         return df.select(key, features).mapInPandas(run, T.StructType([df.schema[key], T.StructField("out_idx", T.LongType()), T.StructField("value", T.DoubleType())]))
@@ -69,7 +85,7 @@ class Mlp:
             bias = F.element_at(F.array(*[F.lit(float(v)) for v in b]), (F.col("j") + 1).cast("int"))
             y = x.join(here, "i").groupBy(key, "j").agg(F.sum(F.col("x") * F.col("w")).alias("s"))
             act = F.col("s") + bias
-            x = y.select(key, F.col("j").alias("i"), (F.greatest(act, F.lit(0.0)) if l < len(self.layers) - 1 else act).alias("x"))
+            x = y.select(key, F.col("j").alias("i"), ((F.greatest(act, F.lit(0.0)) if self.activation == "ReLU" else 1 / (1 + F.exp(-act))) if l < len(self.layers) - 1 else act).alias("x"))
         return x.select(key, F.col("i").cast("long").alias("out_idx"), F.col("x").alias("value"))
 
     def log(self, spark: SparkSession, x: list[float], graph_id: str = "mlp", provenance: str = "coarse", softmax: bool = False) -> Graph:
@@ -84,7 +100,7 @@ class Mlp:
         for k, (w, bias) in enumerate(self.layers):
             last = k == len(self.layers) - 1
             pre = value @ w + bias
-            value = pre if last else np.maximum(pre, 0)
+            value = pre if last else self._act(pre)
             units = []
             for j in range(w.shape[1]):
                 summed = next(ids)
@@ -108,7 +124,7 @@ class Mlp:
                     units.append(summed)
                 else:
                     act, relu = next(ids), next(ids)
-                    b.variable(act, float(value[0, j]), "Derived", f"h{k}_{j}").operator(relu, "ReLU").edge(summed, relu).edge(relu, act)
+                    b.variable(act, float(value[0, j]), "Derived", f"h{k}_{j}").operator(relu, self.activation).edge(summed, relu).edge(relu, act)
                     units.append(act)
             now = units
         if softmax:
@@ -126,3 +142,19 @@ class Mlp:
 
             g = filled(g)
         return g
+
+
+def dense_operands(spark: SparkSession, shape: list[int], graph_id: str = "wide") -> DataFrame:
+    """Operand rows (graph_id, level, src, out_vid, coef) of a dense network of dyadic weights, made by the cluster: a giant graph's
+    log is never held in one process.  Vertex ids count through the layers; each layer has a sum and an activation."""
+    from functools import reduce
+
+    parts, first = [], 0
+    for l, (a, b) in enumerate(zip(shape, shape[1:])):
+        sums, acts = first + a, first + a + b
+        edge = spark.range(a * b).select((F.col("id") / b).cast("long").alias("i"), (F.col("id") % b).alias("j"))
+        parts.append(edge.select(F.lit(graph_id).alias("graph_id"), F.lit(2 * l + 1).alias("level"), (F.lit(first) + F.col("i")).alias("src"), (F.lit(sums) + F.col("j")).alias("out_vid"), (((31 * (l + 1) + 17 * F.col("i") + 7 * F.col("j")) % 13 - 6) / 16).alias("coef")))
+        if l < len(shape) - 2:
+            parts.append(spark.range(b).select(F.lit(graph_id).alias("graph_id"), F.lit(2 * l + 2).alias("level"), (F.lit(sums) + F.col("id")).alias("src"), (F.lit(acts) + F.col("id")).alias("out_vid"), F.lit(1.0).alias("coef")))
+            first = acts
+    return reduce(DataFrame.unionByName, parts)

@@ -8,6 +8,7 @@ from __future__ import annotations
 
 from functools import reduce
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -16,7 +17,7 @@ from derivex.approx import neighborhood as near
 from derivex.approx import search
 from derivex.explain import methods as x
 from derivex.graph import check, trace
-from derivex.graph.model import Graph, GraphBuilder
+from derivex.graph.model import Graph, GraphBuilder, union
 from derivex.graph.ops import catalog
 from derivex.infer import gradient, kernel
 from derivex.infer.evaluate import KEYS, evaluate, filled, outputs, overlay, within_trace
@@ -24,7 +25,7 @@ from derivex.infer.whatif import whatif, whatif_fast, work_units
 from derivex.io import load_graph, save_graph, shared_dir, table
 from derivex.models.factor_graph import FactorGraph, bp_log, exact_marginals, propagate
 from derivex.models.kmeans import KMeansLog, delete_points
-from derivex.models.mlp import Mlp
+from derivex.models.mlp import Mlp, dense_operands
 from derivex.registry import query
 from derivex.workloads import credit, qa_cases, text_topics, toys, vectors
 
@@ -291,11 +292,14 @@ def slim_rounds(spark: SparkSession, d: str) -> DataFrame:
     return search.slim_edges(g, out, 1.0, 0.5, max_rounds=1).log(spark)
 
 
+_NEAR = (0.1, 0.1)
+
+
 @query("slim_half")
 def slim_half(spark: SparkSession, d: str) -> DataFrame:
-    """Half of the edges of a credit network's graph removed, by derivative."""
+    """Up to half of the edges of the credit network's graph removed, while it stays (0.1, 0.1)-close."""
     g, out, _ = _credit_graph(spark, d)
-    kept = kernel.slim_graphs(g, out, 10.0, 10.0, k=10, alpha=0.0, target=0.5)
+    kept = kernel.slim_graphs(g, out, *_NEAR, k=10, target=0.5)
     return kept.agg(F.count("*").alias("kept")).join(trace.traced(g, out).operands.agg(F.count("*").alias("full")), how="cross")
 
 
@@ -453,14 +457,15 @@ def counterfactual_flip(spark: SparkSession, d: str) -> DataFrame:
     g, out, row = _credit_graph(spark, d)
     scores = sorted(((r["value"], r["vid"]) for r in g.vertices.where("sub = 'Output'").collect()), reverse=True)
     other = toys.out(spark, "mlp", scores[1][1])
-    found = x.counterfactual(g, other, target=scores[0][0], max_changes=4, bounds=(0.0, 1.0), engine="local")
+    found = x.counterfactual(g, other, target=scores[0][0], max_changes=8, bounds=(0.0, 1.0), engine="local")
     return spark.createDataFrame([(i, float(f), len(c)) for i, (f, _, c) in enumerate(found)], "answer long, output double, changes long")
 
 
 @query("relevance_conservation", "SELECT true AS conserved")
 def relevance_conservation(spark: SparkSession, d: str) -> DataFrame:
     """Without bias and stabiliser, the inputs' relevances add up to the output."""
-    g, out, _ = _credit_graph(spark, d)
+    g = Mlp.dyadic([46, 4, 3]).log(spark, _poor_row(spark, d))
+    out = toys.out(spark, "mlp", g.vertices.where("sub = 'Output'").orderBy(F.desc("value"), "vid").first()["vid"])
     rel = x.relevance(g, out).join(g.inputs().select("graph_id", "vid"), ["graph_id", "vid"], "left_semi").agg(F.sum("rel").alias("total"))
     base = out.join(g.base(), ["graph_id", "vid"]).select("base")
     return rel.join(base, how="cross").select((F.abs(F.col("total") - F.col("base")) < 1e-6).alias("conserved"))
@@ -534,13 +539,9 @@ query("infer_no_log", _dyadic_sql([46, 16, 16, 3]))(lambda spark, d: Mlp.dyadic(
 
 @query("mlp_trained_classes")
 def mlp_trained_classes(spark: SparkSession, d: str) -> DataFrame:
-    from pyspark.ml.functions import array_to_vector
-
-    rows = credit.scaled(spark, d).join(credit.target(spark, d), "c_custkey").select("c_custkey", array_to_vector("f").alias("features"), F.col("class").cast("double").alias("label"))
-    from pyspark.ml.classification import MultilayerPerceptronClassifier
-
-    model = MultilayerPerceptronClassifier(layers=[46, 8, 3], maxIter=20, seed=1).fit(rows)
-    return model.transform(rows).groupBy("label", "prediction").agg(F.count("*").alias("n"))
+    mlp, rows = credit_network(spark, d), credit_rows(spark, d)
+    best = mlp.infer(rows, "c_custkey", "f").groupBy("c_custkey").agg(F.max_by("out_idx", F.struct("value", -F.col("out_idx"))).cast("double").alias("prediction"))
+    return rows.join(best, "c_custkey").groupBy("label", "prediction").agg(F.count("*").alias("n"))
 
 
 @query("confusion_matrix", "SELECT d.quality AS truth, (len(regexp_extract_all(text, '[!#*$%&|<>]')) > 0.05 * n_chars)::INT AS noisy, count(*) AS n FROM documents JOIN labels d USING (doc_id) GROUP BY 1, 2")
@@ -677,21 +678,41 @@ def growth_fit(spark: SparkSession, d: str) -> DataFrame:
 
 # --- workloads -------------------------------------------------------------------------------------------------------------
 
-_CREDIT_SHAPE = [46, 4, 3]
+_CREDIT_SHAPE = [46, 8, 3]
+_trained: dict[tuple[str, str], Mlp] = {}
 
 
-def _credit_graph(spark: SparkSession, d: str) -> tuple[Graph, DataFrame, list[float]]:
-    """The graph of the poorest-class customer with the smallest key; the explained output is its best class."""
+def credit_rows(spark: SparkSession, d: str) -> DataFrame:
+    from pyspark.ml.functions import array_to_vector
+
+    return credit.scaled(spark, d).join(credit.target(spark, d), "c_custkey").select("c_custkey", "f", array_to_vector("f").alias("features"), F.col("class").cast("double").alias("label"))
+
+
+def credit_network(spark: SparkSession, d: str) -> Mlp:
+    """The trained network, once per session and tables: its weights are of a size that the shape fixes."""
+    key = (spark.sparkContext.applicationId, d)
+    if key not in _trained:
+        _trained[key] = Mlp.fit(credit_rows(spark, d), _CREDIT_SHAPE, 30)
+    return _trained[key]
+
+
+def _poor_row(spark: SparkSession, d: str) -> list[float]:
+    """Features of the poorest-class customer with the smallest key."""
     poor = credit.target(spark, d).where("class = 0").agg(F.min("c_custkey").alias("c_custkey"))
-    row = list(credit.scaled(spark, d).join(poor, "c_custkey").first()["f"])
-    g = Mlp.dyadic(_CREDIT_SHAPE).log(spark, row)
+    return list(credit.scaled(spark, d).join(poor, "c_custkey").first()["f"])
+
+
+def _credit_graph(spark: SparkSession, d: str) -> tuple[Graph, DataFrame, list[float]]:
+    """The trained network's graph of one customer of the poorest class; the explained output is the class it finds likeliest."""
+    row = _poor_row(spark, d)
+    g = credit_network(spark, d).log(spark, row, softmax=True)
     best = g.vertices.where("sub = 'Output'").orderBy(F.desc("value"), "vid").first()["vid"]
     return g, toys.out(spark, "mlp", best), row
 
 
 @query("ice_influence")
 def ice_influence(spark: SparkSession, d: str) -> DataFrame:
-    """Flagship: influence of each of 46 features on a customer's best class, from the log alone."""
+    """Flagship: influence of each of 46 features on the likeliest class that a trained network finds for a customer, from the log alone."""
     g, out, _ = _credit_graph(spark, d)
     return x.ice(g, out, "flip", engine="local").select("vid", "name", F.round("score", 9).alias("score"), F.round("score_norm", 9).alias("score_norm"), "rank")
 
@@ -700,10 +721,10 @@ def ice_influence(spark: SparkSession, d: str) -> DataFrame:
 def ice_mlp_rerun(spark: SparkSession, d: str) -> DataFrame:
     """The baseline: the same influences by running the network again for every change; no graph."""
     g, out, row = _credit_graph(spark, d)
-    mlp = Mlp.dyadic(_CREDIT_SHAPE)
-    best = int(g.vertices.join(out, ["graph_id", "vid"]).first()["name"].split("_")[1])
+    mlp = credit_network(spark, d)
+    best = int(g.vertices.join(out, ["graph_id", "vid"]).first()["name"][1:])
     flips = spark.createDataFrame([(i + 1, row[:i] + [1 - row[i]] + row[i + 1 :]) for i in range(len(row))] + [(0, row)], "vid long, f array<double>")
-    got = mlp.infer(flips, "vid", "f").where(F.col("out_idx") == best)
+    got = mlp.infer(flips, "vid", "f", softmax=True).where(F.col("out_idx") == best)
     base = got.where("vid = 0").select(F.col("value").alias("base"))
     return got.where("vid > 0").join(base, how="cross").select("vid", F.round(F.col("value") - F.col("base"), 9).alias("score"))
 
@@ -719,9 +740,17 @@ def w3_top6(spark: SparkSession, d: str) -> DataFrame:
 
 
 def _slim_ice(spark: SparkSession, d: str) -> tuple[Graph, DataFrame, DataFrame]:
-    """Influences on the graph with half of its edges removed, least derivatives first."""
+    """Influences on the graph with half of its edges removed, least important first, as far as it stays (0.1, 0.1)-close."""
     g, out, _ = _credit_graph(spark, d)
-    return g, out, x.ranked(g, kernel.ice_graphs(g, out, keep=0.5, k=10, alpha=0.0), "ice")
+    return g, out, x.ranked(g, kernel.ice_graphs(g, out, keep=0.5, eps=_NEAR[0], lam=_NEAR[1], k=10), "ice")
+
+
+@query("w3_slim_rounds")
+def w3_slim_rounds(spark: SparkSession, d: str) -> DataFrame:
+    """Rounds of that search: edges left of all, losses, whether the round was accepted."""
+    g, out, _ = _credit_graph(spark, d)
+    full = trace.traced(g, out).operands.agg(F.count("*").alias("full"))
+    return kernel.slim_logs(g, out, *_NEAR, k=10, target=0.5).join(full, how="cross").select("round", "edges", "full", F.round("loss_output", 6).alias("loss_output"), F.round("loss_gradient", 6).alias("loss_gradient"), "accepted")
 
 
 @query("w3_top6_slim")
@@ -735,27 +764,63 @@ def w3_overlap(spark: SparkSession, d: str) -> DataFrame:
     return x.topk_overlap(x.ranked(g, kernel.ice_graphs(g, out), "ice"), slim, 6)
 
 
-@query("w3_graph_growth", " UNION ALL ".join(f"SELECT {n}::INT AS layers, {46 * 16 + (n - 2) * 256 + 48 + 16 * (n - 1)}::BIGINT AS operands" for n in (2, 4, 6)))
+_DEPTHS = (2, 4, 6, 8, 10)
+
+
+@query("w3_graph_growth", " UNION ALL ".join(f"SELECT {n}::INT AS layers, {46 * 16 + (n - 2) * 256 + 48 + 16 * (n - 1)}::BIGINT AS operands" for n in _DEPTHS))
 def w3_graph_growth(spark: SparkSession, d: str) -> DataFrame:
     rows = []
-    for n in (2, 4, 6):
+    for n in _DEPTHS:
         g = Mlp.dyadic([46] + [16] * (n - 1) + [3]).log(spark, [0.5] * 46)
         rows.append(g.operands.agg(F.count("*").alias("operands")).select(F.lit(n).alias("layers"), "operands"))
     return reduce(DataFrame.unionByName, rows)
 
 
-@query("w3_ice_depth")
-def w3_ice_depth(spark: SparkSession, d: str) -> DataFrame:
-    """Work of influence by engine for growing depth: on a dense network what-ifs save little."""
+@query("w3_wide_storage", " UNION ALL ".join(f"SELECT {n}::INT AS layers, {(edges := 46 * 1024 + (n - 2) * 1024 * 1024 + 1024 * 3) + 1024 * (n - 1)}::BIGINT AS operands, {edges * 8}::BIGINT AS parameter_bytes, {(edges + 1024 * (n - 1)) * 8}::BIGINT AS derivative_bytes" for n in _DEPTHS))
+def w3_wide_storage(spark: SparkSession, d: str) -> DataFrame:
+    """Operands, parameters and derivatives of networks 1024 wide, whose logs the cluster makes."""
     rows = []
-    for n in (2, 4):
-        g = Mlp.dyadic([46] + [16] * (n - 1) + [3]).log(spark, [0.5] * 46)
-        out = toys.last_output(g)
-        samples = g.inputs().select("graph_id", F.col("vid").alias("sample_id"), "vid", (1 - F.col("value")).alias("value"))
-        rows.append(work_units(g, out, samples).withColumn("layers", F.lit(n)))
+    for n in _DEPTHS:
+        own = dense_operands(spark, [46] + [1024] * (n - 1) + [3])
+        rows.append(own.agg(F.count("*").alias("operands"), (8 * F.count_if(F.col("level") % 2 == 1)).alias("parameter_bytes"), (8 * F.count("*")).alias("derivative_bytes")).select(F.lit(n).alias("layers"), "operands", "parameter_bytes", "derivative_bytes"))
     return reduce(DataFrame.unionByName, rows)
 
 
+@query("w3_maintenance")
+def w3_maintenance(spark: SparkSession, d: str) -> DataFrame:
+    """Seconds of a pass through networks 1024 wide without a log, with the coarse and with the fine one (best of three)."""
+    import time
+
+    rows, x0 = [], np.array([_poor_row(spark, d)])
+    for n in _DEPTHS:
+        rnd = np.random.default_rng(n)
+        shape = [46] + [1024] * (n - 1) + [3]
+        net = Mlp([(rnd.standard_normal((a, b)) / np.sqrt(a), np.zeros(b)) for a, b in zip(shape, shape[1:])])
+        best = {}
+        for way, run in (("off", lambda: net.forward(x0)), ("coarse", lambda: net.forward_logged(x0)), ("fine", lambda: net.forward_logged(x0, True))):
+            took = []
+            for _ in range(3):
+                began = time.perf_counter()
+                run()
+                took.append(time.perf_counter() - began)
+            best[way] = min(took)
+        rows += [(n, way, s, 100 * (s / best["off"] - 1)) for way, s in best.items()]
+    return spark.createDataFrame(rows, "layers int, provenance string, seconds double, overhead_percent double")
+
+
+@query("w3_ice_depth")
+def w3_ice_depth(spark: SparkSession, d: str) -> DataFrame:
+    """Influences on ever deeper networks by every way, with the seconds of the searches: on a dense network what-ifs save little."""
+    from derivex.workloads.networks import WAYS, explained
+
+    row, graphs = _poor_row(spark, d), []
+    for n in _DEPTHS:
+        graphs.append(Mlp.dyadic([46] + [16] * (n - 1) + [3]).log(spark, row, f"depth{n:02d}"))
+    g = union(graphs)
+    outs = g.vertices.where("sub = 'Output'").groupBy("graph_id").agg(F.max("vid").alias("vid"))
+    return kernel.per_graph(g, outs, lambda local, name, o: [(name, *r) for r in explained(local, o, None, *_NEAR)], f"graph_id string, {WAYS}")
+
+
 _TOK = "unnest(list_distinct(list_filter(regexp_split_to_array(lower(text), '[^\\p{L}]+'), lambda x: x <> '')))"
 query("w2_word_evidence", f"WITH w AS (SELECT doc_id, {_TOK} AS word FROM documents) SELECT doc_id, word FROM w WHERE word IN (SELECT word FROM w GROUP BY word HAVING count(*) >= 20)")(lambda spark, d: text_topics.word_evidence(spark, d))
 query("w2_link_evidence", "SELECT src, dst FROM (SELECT doc_id AS src, unnest([lead(doc_id, 1) OVER w, lead(doc_id, 2) OVER w]) AS dst FROM documents WINDOW w AS (PARTITION BY source ORDER BY doc_id)) WHERE dst IS NOT NULL")(lambda spark, d: text_topics.link_evidence(spark, d))
@@ -794,7 +859,7 @@ def rank_stability(spark: SparkSession, d: str) -> DataFrame:
     full = x.ranked(g, kernel.ice_graphs(g, out), "ice").where("rank <= 8").select("vid", F.col("rank").alias("was"))
     rows = []
     for keep in (0.75, 0.5, 0.25):
-        small = x.ranked(g, kernel.ice_graphs(g, out, keep=keep, k=10, alpha=0.0), "ice").select("vid", F.col("rank").alias("now"))
+        small = x.ranked(g, kernel.ice_graphs(g, out, keep=keep, k=10), "ice").select("vid", F.col("rank").alias("now"))
         rows.append(full.join(small, "vid", "left").select(F.lit(keep).alias("kept"), "was", F.coalesce("now", F.lit(99)).cast("int").alias("now")))
     return reduce(DataFrame.unionByName, rows)
 
