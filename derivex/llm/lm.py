@@ -8,9 +8,9 @@ of tokens, so the smaller target is not blurred more than the background.  The t
 the background all documents; every row counts in either.  The score of a document is its mean loss per token under the target
 model less that under the background model; lower is closer to the target.
 
-The model is two tables of counts, of words and of bigrams.  Up to ``MODEL_ROWS`` rows, counted first, they are sent to the
-workers; larger ones are joined to the documents' bigrams.  Both ways give the same sums.  Words and bigrams are told by 64-bit
-hashes.
+The model is two tables of counts, of words and of bigrams.  Up to ``MODEL_ROWS`` bigrams, counted first, are sent to the workers,
+in up to ``SHARDS`` passes of a part of the keys each; a larger model is joined to the documents' bigrams.  All ways give the same
+sums.  Words and bigrams are told by 63-bit hashes.
 
 Defined results: null and empty texts have no tokens and score 0; labels without doc_id or quality are ignored; without target
 documents both models are the background, and all scores are 0; rows that repeat count each time and score alike; empty tables
@@ -21,6 +21,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -33,8 +34,9 @@ from derivex.llm.shingles import BASE, mix, words
 BIGRAM_SHARE = 0.6
 SMOOTHING = 1e-3  # pseudo-tokens of a word, as a share of the model's tokens per word of the vocabulary
 LEAST = 2  # occurrences of a word or bigram that is in the model
-#: Rows (16 bytes each) of a model that is sent to the workers; beyond, it is joined.
-MODEL_ROWS = 8_000_000
+#: Bigrams (16 bytes each) that are sent to the workers at once, and passes with a part of the bigrams each; a model with more
+#: bigrams, or with more words than are sent at once, is joined.
+MODEL_ROWS, SHARDS = 4_000_000, 4
 #: Labelled ids that are sent to every reader; beyond, the texts are shuffled to them.
 BROADCAST_IDS = 1_000_000
 #: Tokens whose counts a worker adds up before it hands them on.
@@ -47,6 +49,7 @@ START = 2
 def _tokens(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Word hashes of all texts in a row, the hash before each (START at a text's first), and each text's number of words."""
     own, counts = words([x.lower() for x in texts])
+    own &= ~np.uint64(1)
     before = np.empty_like(own)
     before[1:] = own[:-1]
     before[(np.cumsum(counts) - counts)[counts > 0]] = START
@@ -54,7 +57,8 @@ def _tokens(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
 
 
 def _pair_keys(before: np.ndarray, own: np.ndarray) -> np.ndarray:
-    return mix(before * np.uint64(BASE) + own)
+    """Keys of bigrams are odd, those of words even."""
+    return mix(before * np.uint64(BASE) + own) | np.uint64(1)
 
 
 def _summed(keys: np.ndarray, good: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -64,18 +68,18 @@ def _summed(keys: np.ndarray, good: np.ndarray) -> tuple[np.ndarray, np.ndarray,
 
 
 def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Partial counts (key, is_word, target, background) of bigrams and of words, START among these."""
+    """Partial counts (key, both) of bigrams and of words, START among these: target in the upper, background in the lower half."""
     held: list[tuple[np.ndarray, ...]] = []
 
-    def rows(keys: np.ndarray, good: np.ndarray, word: bool) -> pa.RecordBatch:
+    def rows(keys: np.ndarray, good: np.ndarray) -> pa.RecordBatch:
         first, t, b = _summed(keys, good)
-        return pa.RecordBatch.from_arrays([pa.array(keys[first].view(np.int64)), pa.array(np.full(len(first), word)), pa.array(t.astype(np.int64)), pa.array(b.astype(np.int64))], names=["key", "is_word", "target", "background"])
+        return pa.RecordBatch.from_arrays([pa.array(keys[first].view(np.int64)), pa.array(t.astype(np.int64) << 32 | b)], names=["key", "both"])
 
     def out() -> Iterator[pa.RecordBatch]:
         own, before, good, starts = (np.concatenate(x) for x in zip(*held))
         held.clear()
-        yield rows(_pair_keys(before, own), good, False)
-        yield rows(np.concatenate([own, np.full(len(starts), START, np.uint64)]), np.concatenate([good, starts]), True)
+        yield rows(_pair_keys(before, own), good)
+        yield rows(np.concatenate([own, np.full(len(starts), START, np.uint64)]), np.concatenate([good, starts]))
 
     for batch, texts in blocks(batches, "text", 1 << 20):
         own, before, counts = _tokens(texts)
@@ -89,7 +93,7 @@ def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 @dataclass(frozen=True)
 class Model:
-    """``words`` and ``pairs``: key, target, background (counts).  ``rows``: of both.  ``totals``: tokens of target and background;
+    """``words`` and ``pairs``: key, target, background (counts); ``rows``: bigrams.  ``totals``: tokens of target and background;
     ``rare``: those of them that are the unknown word; ``size``: words of the vocabulary, the unknown one included."""
 
     words: DataFrame
@@ -112,8 +116,10 @@ def _counted(docs: DataFrame, labels: DataFrame, holdout: int) -> DataFrame:
     good = stash(good)
     flagged = slim.join(checked_broadcast(good, good.count(), BROADCAST_IDS), "doc_id", "left").select("text", F.coalesce("good", F.lit(False)).alias("good"))
     # the workers have added up each key once per FLUSH_TOKENS, so no key is hot; adding up again before the shuffle saves nothing
-    partial = flagged.mapInArrow(_count, "key long, is_word boolean, target long, background long").repartition("key", "is_word")
-    return partial.groupBy("key", "is_word").agg(F.sum("target").alias("target"), F.sum("background").alias("background")).where((F.col("background") >= LEAST) | F.col("is_word"))
+    partial = flagged.mapInArrow(_count, "key long, both long").repartition("key")
+    halves = (F.sum(F.call_function("shiftright", F.col("both"), F.lit(32))).alias("target"), F.sum(F.col("both").bitwiseAND(0xFFFFFFFF)).alias("background"))
+    is_word = (F.col("key").bitwiseAND(1) == 0).alias("is_word")
+    return partial.groupBy("key").agg(*halves).select("key", is_word, "target", "background").where((F.col("background") >= LEAST) | F.col("is_word"))
 
 
 def fit(docs: DataFrame, labels: DataFrame, holdout: int = 0) -> Model:
@@ -121,23 +127,19 @@ def fit(docs: DataFrame, labels: DataFrame, holdout: int = 0) -> Model:
     counted = stash(_counted(docs, labels, holdout))
     rare = F.col("background") < LEAST
     n = counted.agg(*[F.sum(F.when(F.col("is_word") & (F.col("key") != START), F.col(c))).alias(c) for c in ("target", "background")], F.count_if(F.col("is_word") & ~rare & (F.col("key") != START)).alias("known"),
-                    *[F.sum(F.when(F.col("is_word") & rare & (F.col("key") != START), F.col(c))).alias(f"rare_{c}") for c in ("target", "background")], F.count_if(~rare | (F.col("key") == START)).alias("rows")).first()
+                    *[F.sum(F.when(F.col("is_word") & rare & (F.col("key") != START), F.col(c))).alias(f"rare_{c}") for c in ("target", "background")], F.count_if(~F.col("is_word")).alias("rows")).first()
     target = "target" if n["target"] else "background"
     rows = counted.select("is_word", "key", F.col(target).alias("target"), "background")
     words = rows.where(F.col("is_word") & (~rare | (F.col("key") == START))).drop("is_word")
     return Model(words, rows.where(~F.col("is_word")).drop("is_word"), n["rows"] or 0, (n[target] or 1, n["background"] or 1), (n[f"rare_{target}"] or 0, n["rare_background"] or 0), (n["known"] or 0) + 1)
 
 
-_SCORES = "doc_id long, n_tokens long, loss_target double, loss_background double, score double"
+def _sent_scores(docs: DataFrame, model: Model, shards: int) -> DataFrame:
+    """Scores by a model whose bigrams go to every worker, a part of the keys in each of ``shards`` passes.
 
-
-def _means(t: np.ndarray, b: np.ndarray, counts: np.ndarray) -> list[np.ndarray]:
-    t, b = (np.round(x / np.maximum(counts, 1), 7) for x in (t, b))
-    return [t, b, np.round(t - b, 7)]
-
-
-def _sent_scores(docs: DataFrame, model: Model) -> DataFrame:
-    """Scores by a model of bounded size that goes to every worker."""
+    A pass scores the tokens whose bigrams' keys fall into its part.  Rows with one doc_id and text score alike, so the passes are
+    put together by these, and as many rows come out as went in.
+    """
 
     def arrays(df: DataFrame) -> list[np.ndarray]:
         got = df.select("key", *[F.least(c, F.lit(0x7FFFFFFF)).cast("int").alias(c) for c in ("target", "background")]).toArrow()  # at most MODEL_ROWS rows
@@ -145,10 +147,35 @@ def _sent_scores(docs: DataFrame, model: Model) -> DataFrame:
         # a zero past the end stands for what is not found
         return [got.column("key").to_numpy()[order], *(np.append(got.column(c).to_numpy()[order], np.int32(0)) for c in ("target", "background"))]
 
-    sent = docs.sparkSession.sparkContext.broadcast((arrays(model.words), arrays(model.pairs)))
-    flat = [model.flat(np.float64(x), side) for side, x in enumerate(model.rare)]
-    shares, totals, size = (flat, model.totals, model.size)
+    of_words = arrays(model.words)
+    shares, totals, size = [model.flat(np.float64(x), side) for side, x in enumerate(model.rare)], model.totals, model.size
+    rows = docs.withColumn("h", F.xxhash64("text"))
+
+    def one(shard: int) -> DataFrame:
+        part = model.pairs.where(F.pmod(F.call_function("shiftright", F.col("key"), F.lit(1)), F.lit(shards)) == shard) if shards > 1 else model.pairs
+        sent = docs.sparkSession.sparkContext.broadcast((of_words, arrays(part)))
+        scored = rows.mapInArrow(_scorer(sent, shard, shards, shares, totals, size), "doc_id long, h long, n_tokens long, t double, b double")
+        if shards == 1:
+            return scored
+        done = stash(scored)
+        sent.destroy()
+        return done
+
+    if shards == 1:
+        sums = one(0)
+    else:
+        every = reduce(DataFrame.unionByName, (one(s) for s in range(shards))).groupBy("doc_id", "h").agg(F.max("n_tokens").alias("n_tokens"), F.count("*").alias("n"), F.sum("t").alias("t"), F.sum("b").alias("b"))
+        copies = F.col("n") / shards
+        sums = every.select("doc_id", "n_tokens", (F.col("t") / copies).alias("t"), (F.col("b") / copies).alias("b"), F.explode(F.sequence(F.lit(1).cast("long"), copies.cast("long"))))
+    return _means(sums)
+
+
+def _means(sums: DataFrame) -> DataFrame:
+    mean = lambda c: F.round(F.coalesce(c, F.lit(0.0)) / F.greatest("n_tokens", F.lit(1)), 7)
+    return sums.select("doc_id", "n_tokens", mean("t").alias("loss_target"), mean("b").alias("loss_background")).withColumn("score", F.round(F.col("loss_target") - F.col("loss_background"), 7))
+
 
+def _scorer(sent, shard: int, shards: int, shares: list[float], totals: tuple[int, int], size: int):
     def find(keys: np.ndarray, wanted: np.ndarray) -> np.ndarray:
         """Places of the wanted keys, or -1; the distinct ones are looked up in order, as neighbours are near in the table."""
         some, at = np.unique(wanted.view(np.int64), return_inverse=True)
@@ -162,18 +189,20 @@ def _sent_scores(docs: DataFrame, model: Model) -> DataFrame:
         word_table, pair_table = sent.value
         for batch, texts in blocks(batches, "text", 1 << 20):
             own, before, counts = _tokens(texts)
-            w, c, p = find(word_table[0], own), find(word_table[0], before), find(pair_table[0], _pair_keys(before, own))
+            keys = _pair_keys(before, own)
+            w, c, p = find(word_table[0], own), find(word_table[0], before), find(pair_table[0], keys)
+            mine = np.mod(keys.view(np.int64) >> 1, shards) == shard
             ends, sums = np.cumsum(counts), []
             for side in (0, 1):
                 of_word, of_pair = word_table[side + 1], pair_table[side + 1]
                 unigram = np.where(w >= 0, (of_word[w] / totals[side] + SMOOTHING / size) / (1 + SMOOTHING), shares[side])
                 seen = of_word[c]
                 both = BIGRAM_SHARE * np.minimum(of_pair[p] / np.maximum(seen, 1), 1.0) + (1 - BIGRAM_SHARE) * unigram
-                total = np.concatenate([[0.0], np.cumsum(-np.log(np.where(seen > 0, both, unigram)))])
+                total = np.concatenate([[0.0], np.cumsum(np.where(mine, -np.log(np.where(seen > 0, both, unigram)), 0.0))])
                 sums.append(total[ends] - total[ends - counts])
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(counts), *map(pa.array, _means(*sums, counts))], names=["doc_id", "n_tokens", "loss_target", "loss_background", "score"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(batch.schema.get_field_index("h")), pa.array(counts), *map(pa.array, sums)], names=["doc_id", "h", "n_tokens", "t", "b"])
 
-    return docs.mapInArrow(run, _SCORES)
+    return run
 
 
 def _document_pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -214,14 +243,16 @@ def _joined_scores(docs: DataFrame, model: Model) -> DataFrame:
 
     sums = joined.groupBy("row").agg(loss(0).alias("t"), loss(1).alias("b"))
     counted = rows.mapInArrow(_count_tokens, "doc_id long, row long, n_tokens long").join(sums, "row", "left")
-    mean = lambda c: F.round(F.coalesce(c, F.lit(0.0)) / F.greatest("n_tokens", F.lit(1)), 7)
-    return counted.select("doc_id", "n_tokens", mean("t").alias("loss_target"), mean("b").alias("loss_background")).withColumn("score", F.round(F.col("loss_target") - F.col("loss_background"), 7))
+    return _means(counted)
 
 
-def score(docs: DataFrame, model: Model, model_rows: int = MODEL_ROWS) -> DataFrame:
+def score(docs: DataFrame, model: Model, model_rows: int = MODEL_ROWS, shards: int = SHARDS) -> DataFrame:
     """doc_id, n_tokens, loss_target, loss_background and score (their difference) of every row."""
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return (_sent_scores if model.rows <= model_rows else _joined_scores)(slim, model)
+    passes = -(-max(1, model.rows) // max(1, model_rows))
+    if passes > shards or model.size > model_rows:
+        return _joined_scores(slim, model)
+    return _sent_scores(slim, model, passes)
 
 
 def cross_entropy_difference(docs: DataFrame, labels: DataFrame, holdout: int = 0) -> DataFrame:

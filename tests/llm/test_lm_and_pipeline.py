@@ -64,8 +64,9 @@ def test_scores_equal_a_plain_version_both_ways(spark, labelled):
     labels = spark.createDataFrame([(i, int(g)) for i, g in enumerate(good)] + [(None, 1)], "doc_id long, quality int")
     model = lm.fit(docs, labels)
     want = plain_scores(texts, good)
-    for limit in (lm.MODEL_ROWS, 0):
-        got = sorted(lm.score(docs, model, limit).collect(), key=lambda r: r.doc_id)
+    assert model.rows > 20
+    for limit, shards in ((lm.MODEL_ROWS, 1), (max(model.size, -(-model.rows // 3)), 3), (0, 4)):
+        got = sorted(lm.score(docs, model, limit, shards).collect(), key=lambda r: r.doc_id)
         assert len(got) == len(texts)
         for r, (n, t, b) in zip(got, want):
             assert r.n_tokens == n and abs(r.loss_target - t) < 1e-6 and abs(r.loss_background - b) < 1e-6 and abs(r.score - (t - b)) < 1e-6
@@ -74,8 +75,16 @@ def test_scores_equal_a_plain_version_both_ways(spark, labelled):
 def test_model_grows_with_the_input(spark):
     rows = lambda n: spark.createDataFrame([(i, f"w{i} v{i} w{i} v{i}") for i in range(n)], "doc_id long, text string")
     labels = spark.createDataFrame([(0, 1)], "doc_id long, quality int")
-    sizes = [lm.fit(rows(n), labels).rows for n in (100, 200)]
-    assert sizes[1] - 1 == 2 * (sizes[0] - 1) == 600
+    models = [lm.fit(rows(n), labels) for n in (100, 200)]
+    assert [m.rows for m in models] == [100, 200] and [m.size - 1 for m in models] == [200, 400]
+
+
+def test_rows_that_repeat_score_alike_in_any_number_of_passes(spark):
+    docs = spark.createDataFrame([(1, "a b a b c"), (1, "a b a b c"), (1, "a b"), (None, "a b"), (None, None), (2, "b c b c")], "doc_id long, text string")
+    model = lm.fit(docs, spark.createDataFrame([(1, 1)], "doc_id long, quality int"))
+    key = lambda r: (str(r.doc_id), r.n_tokens, r.score)
+    one, many, joined = (sorted(map(key, lm.score(docs, model, *x).collect())) for x in ((100, 1), (max(model.size, 2), 4), (0, 4)))
+    assert len(one) == 6 and one == many == joined
 
 
 def test_lm_empty(spark):
