@@ -26,7 +26,7 @@ def _offsets(graph: Graph, out: DataFrame, mode: str, grid: list[float]) -> Data
     points = [1.0] if mode == "flip" else grid
     rows = inputs.withColumn("x", F.explode(F.array(*map(F.lit, points)))).withColumn("k", F.row_number().over(W.partitionBy("graph_id", "vid").orderBy("x")))
     value = {"flip": 1 - F.col("base"), "offset": F.col("base") + F.col("x"), "grid": F.col("x")}[mode]
-    return rows.withColumn("value", value).select("graph_id", (F.col("vid") * 1000 + F.col("k")).cast("long").alias("sample_id"), "vid", "value")
+    return rows.withColumn("value", value).select("graph_id", (F.col("vid") * (len(points) + 1) + F.col("k")).cast("long").alias("sample_id"), "vid", "value")
 
 
 def ice_curve(graph: Graph, out: DataFrame, mode: str = "flip", grid: list[float] | None = None, engine: str = "fast") -> DataFrame:
@@ -92,7 +92,9 @@ def prediction_difference(graph: Graph, out: DataFrame, background: DataFrame, l
     """The output less its mean when one input takes each of its background values (graph_id, vid, value); or the difference in log2 odds."""
     mine = traced(graph, out).inputs().select("graph_id", "vid")
     rows = background.join(mine, ["graph_id", "vid"], "left_semi").withColumn("k", F.row_number().over(W.partitionBy("graph_id", "vid").orderBy("value")))
-    samples = cut(rows.select("graph_id", (F.col("vid") * 100_000 + F.col("k")).cast("long").alias("sample_id"), "vid", "value"))
+    rows = cut(rows)
+    widest = rows.agg(F.coalesce(F.max("k"), F.lit(0))).first()[0]
+    samples = rows.select("graph_id", (F.col("vid") * (widest + 1) + F.col("k")).cast("long").alias("sample_id"), "vid", "value")
     got = whatif(graph, out, samples, engine).select("graph_id", "sample_id", F.col("vid").alias("out_vid"), F.col("value").alias("f"))
     mean = samples.join(got, KEYS).groupBy("graph_id", "out_vid", "vid").agg(F.avg("f").alias("mean")).join(graph.base().select("graph_id", F.col("vid").alias("out_vid"), "base"), ["graph_id", "out_vid"])
 
@@ -279,13 +281,36 @@ def topk_overlap(a: DataFrame, b: DataFrame, k: int) -> DataFrame:
     return both.agg(shared.alias("shared"), (shared / k).alias("share"), (shared / F.count("*")).alias("jaccard")).join(same, how="cross").select(F.lit(k).alias("k"), "shared", "share", "jaccard", "prefix")
 
 
+def inversions(order: list[int]) -> int:
+    """Pairs in the wrong order, by a tree of counts over the ranks' places."""
+    place = {v: k for k, v in enumerate(sorted(order), 1)}
+    tree, found = [0] * (len(order) + 1), 0
+    for seen, v in enumerate(order):
+        k, smaller = place[v], 0
+        while k:
+            smaller += tree[k]
+            k &= k - 1
+        found += seen - smaller
+        k = place[v]
+        while k < len(tree):
+            tree[k] += 1
+            k += k & -k
+    return found
+
+
 def rank_correlation(a: DataFrame, b: DataFrame) -> DataFrame:
-    """Kendall's tau and Spearman's rho over the inputs both explanations rank."""
+    """Kendall's tau and Spearman's rho over the inputs both explanations rank; one explanation's inputs fit a task."""
+    import numpy as np
+    import pandas as pd
+
     both = a.select("vid", F.col("rank").alias("ra")).join(b.select("vid", F.col("rank").alias("rb")), "vid")
-    x, y = both, both.select(F.col("vid").alias("v2"), F.col("ra").alias("ra2"), F.col("rb").alias("rb2"))
-    pairs = x.join(y, F.col("ra") < F.col("ra2"))
-    tau = pairs.agg((F.sum(F.signum((F.col("rb2") - F.col("rb")).cast("double"))) / F.count("*")).alias("tau"))
-    return tau.join(both.agg(F.corr("ra", "rb").alias("rho")), how="cross")
+
+    def one(pdf: pd.DataFrame) -> pd.DataFrame:
+        n = len(pdf)
+        wrong = inversions(pdf.sort_values("ra").rb.tolist())
+        return pd.DataFrame({"tau": [1 - 4 * wrong / (n * (n - 1)) if n > 1 else float("nan")], "rho": [float(np.corrcoef(pdf.ra, pdf.rb)[0, 1]) if n > 1 else float("nan")]})
+
+    return both.groupBy(F.lit(1).alias("g")).applyInPandas(one, "tau double, rho double")
 
 
 def influence_histogram(explained: DataFrame, thresholds: tuple[float, ...] = (0.01, 0.0001)) -> DataFrame:

@@ -5,6 +5,7 @@ The event table's timestamps carry no zone; they become instants in the session'
 
 from __future__ import annotations
 
+import json
 import uuid
 
 import pandas as pd
@@ -22,16 +23,25 @@ def event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.readStream.schema(schema).option("pathGlobFilter", "events*.parquet").option("recursiveFileLookup", "true").parquet(sf_dir).withColumn("at", F.col("ts").cast("timestamp"))
 
 
-def drain(stream: DataFrame, mode: str = "append") -> DataFrame:
-    """Run a stream over what is there, into Parquet in the shared folder (append) or a memory table, and return the rows."""
+def event_batches(spark: SparkSession, schema, path: str) -> DataFrame:
+    """A stream over folders of events that are added one after another."""
+    return spark.readStream.schema(schema).option("recursiveFileLookup", "true").parquet(path).withColumn("at", F.col("ts").cast("timestamp"))
+
+
+def drain(stream: DataFrame, mode: str = "append", base: str | None = None, progress: list[dict] | None = None) -> DataFrame:
+    """Run a stream over what is there, into Parquet in the shared folder (append) or a memory table, and return the rows.
+
+    With ``base``, a later call goes on from there.  ``progress`` takes the batches' reports.
+    """
     spark = stream.sparkSession
-    base = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
-    if mode == "append":
-        stream.writeStream.format("parquet").option("checkpointLocation", f"{base}/state").option("path", f"{base}/out").outputMode(mode).trigger(availableNow=True).start().awaitTermination()
-        return spark.read.schema(stream.schema).parquet(f"{base}/out")
+    base = base or f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
     name = f"drain_{uuid.uuid4().hex}"
-    stream.writeStream.format("memory").queryName(name).option("checkpointLocation", f"{base}/state").outputMode(mode).trigger(availableNow=True).start().awaitTermination()
-    return spark.table(name)
+    writer = stream.writeStream.option("checkpointLocation", f"{base}/state").outputMode(mode).trigger(availableNow=True)
+    run = (writer.format("parquet").option("path", f"{base}/out") if mode == "append" else writer.format("memory").queryName(name)).start()
+    run.awaitTermination()
+    if progress is not None:
+        progress += [json.loads(p.json) if hasattr(p, "json") else dict(p) for p in run.recentProgress]
+    return spark.read.schema(stream.schema).parquet(f"{base}/out") if mode == "append" else spark.table(name)
 
 
 def tumbling(events: DataFrame, width: str = "1 day", late: str = "2 hours") -> DataFrame:
@@ -102,38 +112,85 @@ def stream_deletes(log: KMeansLog, requests: DataFrame, path: str) -> list[KMean
 _DAY = "date_trunc('day', ts)"
 
 
+def windows(events: DataFrame, width: str = "1 day") -> DataFrame:
+    """Counts that are kept for good: every window stays in the result (complete mode)."""
+    return events.groupBy(F.window("at", width), "event_type").agg(F.count("*").alias("n")).select(F.col("window.start").alias("start"), "event_type", "n")
+
+
 @query("stream_tumbling", f"SELECT strftime({_DAY}, '%Y-%m-%d') AS day, event_type, count(*) AS n FROM events GROUP BY 1, 2")
 def stream_tumbling(spark: SparkSession, d: str) -> DataFrame:
-    """The batch twin of the tumbling window."""
-    at = table(spark, d, "events").withColumn("at", F.col("ts").cast("timestamp"))
-    return at.groupBy(F.window("at", "1 day"), "event_type").agg(F.count("*").alias("n")).select(F.date_format("window.start", "yyyy-MM-dd").alias("day"), "event_type", "n")
+    return drain(windows(event_stream(spark, d)), "complete").select(F.date_format("start", "yyyy-MM-dd").alias("day"), "event_type", "n")
 
 
 @query("stream_sliding", f"SELECT strftime(d, '%Y-%m-%d') AS day, sum(n)::BIGINT AS n FROM (SELECT {_DAY} AS d, count(*) AS n FROM events GROUP BY 1 UNION ALL SELECT {_DAY} - INTERVAL 1 DAY, count(*) FROM events GROUP BY 1) GROUP BY 1")
 def stream_sliding(spark: SparkSession, d: str) -> DataFrame:
-    return sliding(table(spark, d, "events").withColumn("at", F.col("ts").cast("timestamp"))).select(F.date_format("start", "yyyy-MM-dd").alias("day"), "n")
+    return drain(sliding(event_stream(spark, d)), "complete").select(F.date_format("start", "yyyy-MM-dd").alias("day"), "n")
 
 
 @query("stream_session", """SELECT user_id, count(DISTINCT s) AS sessions FROM (SELECT user_id, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS s FROM (
 SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) <= INTERVAL 1 HOUR THEN 0 ELSE 1 END AS new FROM events)) GROUP BY user_id""")
 def stream_session(spark: SparkSession, d: str) -> DataFrame:
-    at = table(spark, d, "events").withColumn("at", F.col("ts").cast("timestamp"))
-    return at.groupBy(F.session_window("at", "1 hour"), "user_id").agg(F.count("*").alias("n")).groupBy("user_id").agg(F.count("*").alias("sessions"))
+    return drain(sessions(event_stream(spark, d)), "complete").groupBy("user_id").agg(F.count("*").alias("sessions"))
 
 
 @query("stream_dedup", "SELECT event_id FROM events")
 def stream_dedup(spark: SparkSession, d: str) -> DataFrame:
-    e = table(spark, d, "events")
-    return e.unionByName(e.where("event_id % 3 = 0")).dropDuplicates(["event_id"]).select("event_id")
+    """Requests that come twice are answered once."""
+    e = event_stream(spark, d)
+    return drain(e.unionByName(event_stream(spark, d).where("event_id % 3 = 0")).dropDuplicates(["event_id"]).select("event_id"))
 
 
 @query("stream_enrich", "SELECT event_id, CASE event_type WHEN 'purchase' THEN 'explain' ELSE 'infer' END AS verb FROM events WHERE event_type IN ('purchase', 'view')")
 def stream_enrich(spark: SparkSession, d: str) -> DataFrame:
     verbs = spark.createDataFrame([("purchase", "explain"), ("view", "infer")], "event_type string, verb string")
-    return enriched(table(spark, d, "events"), F.broadcast(verbs)).select("event_id", "verb")
+    return drain(enriched(event_stream(spark, d), F.broadcast(verbs)).select("event_id", "verb"))
+
+
+@query("stream_interval_join", "SELECT a.event_id AS ask_id, v.event_id AS view_id FROM events a JOIN events v ON a.user_id = v.user_id AND v.ts <= a.ts AND v.ts >= a.ts - INTERVAL 1 DAY WHERE a.event_type = 'purchase' AND v.event_type = 'view'")
+def stream_interval_join(spark: SparkSession, d: str) -> DataFrame:
+    return drain(explained_predictions(event_stream(spark, d)))
+
+
+@query("stream_state", "SELECT user_id, count(*) AS n, arg_max(value, (ts, event_id))::DOUBLE AS last_value FROM events GROUP BY user_id")
+def stream_state(spark: SparkSession, d: str) -> DataFrame:
+    return drain(latest_value(event_stream(spark, d)), "update")
+
+
+@query("stream_maintain", "SELECT event_type, count(*) AS n FROM events GROUP BY 1")
+def stream_maintain(spark: SparkSession, d: str) -> DataFrame:
+    """Rows that micro-batches have appended, read back."""
+    path = f"{shared_dir(spark)}/maintained-{uuid.uuid4().hex}"
+    maintain(event_stream(spark, d), path)
+    return spark.read.parquet(f"{path}/rows").groupBy("event_type").agg(F.count("*").alias("n"))
+
+
+@query("stream_late", "SELECT count(*) AS late, (SELECT count(*) FROM events) AS first_batch FROM events WHERE event_id IN (SELECT event_id FROM events ORDER BY ts, event_id LIMIT 5)")
+def stream_late(spark: SparkSession, d: str) -> DataFrame:
+    """All events, then the five earliest again: these are behind the watermark of two hours by then, and are dropped and counted."""
+    events = table(spark, d, "events")
+    path = f"{shared_dir(spark)}/late-{uuid.uuid4().hex}"
+    events.coalesce(1).write.parquet(f"{path}/in/batch=1")
+    once = lambda: event_batches(spark, events.schema, f"{path}/in").withWatermark("at", "2 hours").dropDuplicates(["event_id", "at"])
+    drain(once(), base=path)
+    events.orderBy("ts", "event_id").limit(5).coalesce(1).write.parquet(f"{path}/in/batch=2")
+    progress: list[dict] = []
+    drain(once(), base=path, progress=progress)
+    dropped = sum(op["numRowsDroppedByWatermark"] for p in progress for op in p["stateOperators"])
+    return spark.createDataFrame([(dropped, events.count())], "late long, first_batch long")
+
+
+@query("stream_delete_requests", "SELECT * FROM (VALUES (1, 1, 0), (1, 2, 0), (1, 3, 0), (1, 4, 1), (2, 1, 0), (2, 2, 0), (2, 3, 1), (2, 4, 1), (3, 1, 0), (3, 2, 0), (3, 3, 1), (3, 4, 1)) t(iter, pid, c)")
+def stream_delete_requests(spark: SparkSession, d: str) -> DataFrame:
+    """A stream that asks for the deletion of the last of five points on a line."""
+    points = spark.createDataFrame([(i + 1, [float(v)]) for i, v in enumerate((0, 1, 3, 4, 9))], "pid long, v array<double>")
+    log = KMeansLog.fit(points, {0: [0.0], 1: [6.0]})
+    path = f"{shared_dir(spark)}/deletes-{uuid.uuid4().hex}"
+    spark.createDataFrame([(5,)], "pid long").write.parquet(f"{path}/in")
+    requests = spark.readStream.schema("pid long").parquet(f"{path}/in")
+    return stream_deletes(log, requests, path)[-1].assignments().select(F.col("iter"), F.col("pid").cast("int").alias("pid"), "c")
 
 
 @query("stream_live_tumbling")
 def stream_live_tumbling(spark: SparkSession, d: str) -> DataFrame:
-    """The stream itself: what the watermark has let out so far."""
+    """What the watermark has let out so far."""
     return drain(tumbling(event_stream(spark, d)))
