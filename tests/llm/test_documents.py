@@ -180,11 +180,11 @@ def test_exact_reads_only_survivors(docs):
 @pytest.mark.parametrize("hashed", [0, exact.BITMAP_BITS - 1, exact._BUCKET - 1, exact._BUCKET])
 def test_exact_copies_in_edge_slots(spark, monkeypatch, hashed):
     docs = spark.createDataFrame([(1, "copy"), (2, "copy"), (3, "other text")], "doc_id long, text string")
-    own = exact.F.xxhash64
-    monkeypatch.setattr(exact.F, "xxhash64", lambda *x: exact.F.lit(hashed).cast("long") if isinstance(x[0], str) and x[0] == "len" else own(*x))
+    slots = []
+    monkeypatch.setattr(exact, "_slot", lambda *x: slots.append(x) or exact.F.lit(hashed).cast("long") + 1)
     got = {r.doc_id: (r.keep_id, r.group_size, r.kept) for r in exact.exact_groups(docs).collect()}
     assert got == {1: (2, 2, False), 2: (2, 2, True), 3: (3, 1, True)}
-    assert {r.doc_id for r in exact.keep_one(docs).collect()} == {2, 3}
+    assert {r.doc_id for r in exact.keep_one(docs).collect()} == {2, 3} and len(slots) >= 4
 
 
 def test_mix_meets_targets(docs, spark):
