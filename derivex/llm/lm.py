@@ -189,17 +189,18 @@ def _scorer(sent, shard: int, shards: int, shares: list[float], totals: tuple[in
         word_table, pair_table = sent.value
         for batch, texts in blocks(batches, "text", 1 << 20):
             own, before, counts = _tokens(texts)
-            keys = _pair_keys(before, own)
+            keys, doc = _pair_keys(before, own), np.repeat(np.arange(len(texts)), counts)
+            if shards > 1:
+                mine = np.flatnonzero(np.mod(keys.view(np.int64) >> 1, shards) == shard)
+                own, before, keys, doc = own[mine], before[mine], keys[mine], doc[mine]
             w, c, p = find(word_table[0], own), find(word_table[0], before), find(pair_table[0], keys)
-            mine = np.mod(keys.view(np.int64) >> 1, shards) == shard
-            ends, sums = np.cumsum(counts), []
+            sums = []
             for side in (0, 1):
                 of_word, of_pair = word_table[side + 1], pair_table[side + 1]
                 unigram = np.where(w >= 0, (of_word[w] / totals[side] + SMOOTHING / size) / (1 + SMOOTHING), shares[side])
                 seen = of_word[c]
                 both = BIGRAM_SHARE * np.minimum(of_pair[p] / np.maximum(seen, 1), 1.0) + (1 - BIGRAM_SHARE) * unigram
-                total = np.concatenate([[0.0], np.cumsum(np.where(mine, -np.log(np.where(seen > 0, both, unigram)), 0.0))])
-                sums.append(total[ends] - total[ends - counts])
+                sums.append(np.bincount(doc, -np.log(np.where(seen > 0, both, unigram)), len(texts)))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(batch.schema.get_field_index("h")), pa.array(counts), *map(pa.array, sums)], names=["doc_id", "h", "n_tokens", "t", "b"])
 
     return run
