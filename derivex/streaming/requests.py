@@ -29,19 +29,27 @@ def event_batches(spark: SparkSession, schema, path: str) -> DataFrame:
 
 
 def drain(stream: DataFrame, mode: str = "append", base: str | None = None, progress: list[dict] | None = None) -> DataFrame:
-    """Run a stream over what is there, into Parquet in the shared folder (append) or a memory table, and return the rows.
+    """Run a stream over what is there, into Parquet in the shared folder, and return the rows.
 
-    With ``base``, a later call goes on from there.  ``progress`` takes the batches' reports.
+    append: the rows let out.  complete: the last batch's whole result.  update: the rows of every batch that changed; a key may come
+    in several batches.  With ``base``, a later call goes on from there.  ``progress`` takes the batches' reports.
     """
     spark = stream.sparkSession
     base = base or f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
-    name = f"drain_{uuid.uuid4().hex}"
+    out = f"{base}/out"
     writer = stream.writeStream.option("checkpointLocation", f"{base}/state").outputMode(mode).trigger(availableNow=True)
-    run = (writer.format("parquet").option("path", f"{base}/out") if mode == "append" else writer.format("memory").queryName(name)).start()
+    if mode == "append":
+        writer = writer.format("parquet").option("path", out)
+    else:
+        # written by the tasks, as results grow with the input; a batch that is replayed overwrites its own folder
+        spark.createDataFrame([], stream.schema).write.mode("ignore").parquet(f"{out}/batch" if mode == "complete" else f"{out}/none")
+        writer = writer.foreachBatch(lambda batch, number: batch.write.mode("overwrite").parquet(f"{out}/batch" if mode == "complete" else f"{out}/batch-{number}"))
+    run = writer.start()
     run.awaitTermination()
     if progress is not None:
         progress += [json.loads(p.json) if hasattr(p, "json") else dict(p) for p in run.recentProgress]
-    return spark.read.schema(stream.schema).parquet(f"{base}/out") if mode == "append" else spark.table(name)
+    reader = spark.read.schema(stream.schema)
+    return reader.parquet(out) if mode == "append" else reader.option("recursiveFileLookup", "true").parquet(out)
 
 
 def tumbling(events: DataFrame, width: str = "1 day", late: str = "2 hours") -> DataFrame:
