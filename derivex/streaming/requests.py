@@ -8,6 +8,7 @@ from __future__ import annotations
 import json
 import uuid
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -17,6 +18,9 @@ from derivex.models.kmeans import KMeansLog, delete_points
 from derivex.registry import query
 
 
+_FIRST, _LAST = -(1 << 63), (1 << 63) - 1
+
+
 def event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The events as a file stream with an event time in ``at``."""
     schema = table(spark, sf_dir, "events").schema
@@ -81,18 +85,26 @@ def explained_predictions(events: DataFrame, within: str = "1 day") -> DataFrame
 
 
 def latest_value(events: DataFrame) -> DataFrame:
-    """Arbitrary state: each user's count and latest value, updated per batch."""
+    """Arbitrary state: each user's count and latest value that is not null, updated per batch.
+
+    A user's rows come in several parts and in any order, within a batch too, so the state holds the time and id of its value.
+    """
 
     def update(key, parts, state):
-        count, last = state.get if state.exists else (0, 0.0)
+        count, at, event, last = state.get if state.exists else (0, _FIRST, _FIRST, None)
         for pdf in parts:
-            pdf = pdf.sort_values(["at", "event_id"])
             count += len(pdf)
-            last = float(pdf.value.iloc[-1]) if len(pdf) else last
-        state.update((count, last))
+            own = pdf[pdf.held]
+            if len(own):
+                newest = own.iloc[np.lexsort((own.event_id, own.us))[-1]]
+                if last is None or (newest.us, newest.event_id) >= (at, event):
+                    at, event, last = int(newest.us), int(newest.event_id), float(newest.value)
+        state.update((count, at, event, last))
         yield pd.DataFrame({"user_id": [key[0]], "n": [count], "last_value": [last]})
 
-    return events.groupBy("user_id").applyInPandasWithState(update, "user_id long, n long, last_value double", "n long, last_value double", "update", "NoTimeout")
+    # null times and ids come last, as in SQL's order of structs
+    rows = events.select("user_id", F.coalesce(F.unix_micros("at"), F.lit(_LAST)).alias("us"), F.coalesce("event_id", F.lit(_LAST)).alias("event_id"), "value", F.col("value").isNotNull().alias("held"))
+    return rows.groupBy("user_id").applyInPandasWithState(update, "user_id long, n long, last_value double", "n long, us long, event_id long, last_value double", "update", "NoTimeout")
 
 
 def maintain(stream: DataFrame, path: str) -> None:
@@ -161,7 +173,9 @@ def stream_interval_join(spark: SparkSession, d: str) -> DataFrame:
 
 @query("stream_state", "SELECT user_id, count(*) AS n, arg_max(value, (ts, event_id))::DOUBLE AS last_value FROM events GROUP BY user_id")
 def stream_state(spark: SparkSession, d: str) -> DataFrame:
-    return drain(latest_value(event_stream(spark, d)), "update")
+    """A user that comes in several batches has a row of each; the last one has the largest count."""
+    rows = drain(latest_value(event_stream(spark, d)), "update")
+    return rows.groupBy("user_id").agg(F.max_by(F.struct("n", "last_value"), "n").alias("x")).select("user_id", "x.n", "x.last_value")
 
 
 @query("stream_maintain", "SELECT event_type, count(*) AS n FROM events GROUP BY 1")
