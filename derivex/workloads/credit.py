@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -33,12 +35,17 @@ def features(spark: SparkSession, d: str) -> DataFrame:
         F.count("*").cast("double").alias("on"), F.sum(price.cast("decimal(18,4)")).cast("double").alias("osum"), (F.sum(price.cast("decimal(18,4)")).cast("double") / F.count("*")).alias("oavg"), F.min(price).alias("omin"), F.max(price).alias("omax"), F.coalesce(F.stddev_samp(price), F.lit(0.0)).alias("osd"),
         F.datediff(F.lit(last), F.max(F.to_date("o_orderdate"))).cast("double").alias("recency"), F.datediff(F.max(F.to_date("o_orderdate")), F.min(F.to_date("o_orderdate"))).cast("double").alias("tenure"))
     dsum = lambda c: F.sum(F.col(c).cast("decimal(18,4)")).cast("double")
-    joined = l.join(o.select("o_orderkey", F.col("o_custkey").alias("c_custkey")), F.col("l_orderkey") == F.col("o_orderkey")).join(table(spark, d, "part").select("p_partkey", "p_brand"), F.col("l_partkey") == F.col("p_partkey"), "left")
+    code = lambda c, values: F.when(F.col(c).isNotNull(), F.coalesce(*[F.when(F.col(c) == v, F.lit(i)) for i, v in enumerate(values)], F.lit(-1))) if values else F.lit(None).cast("int")
+    slim = l.select("l_orderkey", "l_partkey", "l_suppkey", "l_quantity", "l_extendedprice", "l_discount", "l_tax", code("l_returnflag", flags).alias("rf"), code("l_linestatus", lines).alias("ls"))
+    joined = slim.join(o.select("o_orderkey", F.col("o_custkey").alias("c_custkey")), F.col("l_orderkey") == F.col("o_orderkey")).drop("l_orderkey", "o_orderkey").join(table(spark, d, "part").select("p_partkey", "p_brand"), F.col("l_partkey") == F.col("p_partkey"), "left").drop("p_partkey")
+    # a customer's lines come together once, as they are; distinct counts by expanded rows would shuffle each line four times
+    joined = joined.repartition("c_custkey")
+    distinct = lambda c: F.size(F.collect_set(c)).cast("double")
     items = joined.groupBy("c_custkey").agg(
-        *[share("l_returnflag", f).alias(f"rf{i}") for i, f in enumerate(flags)], *[share("l_linestatus", s).alias(f"ls{i}") for i, s in enumerate(lines)],
+        *[share("rf", i).alias(f"rf{i}") for i in range(len(flags))], *[share("ls", i).alias(f"ls{i}") for i in range(len(lines))],
         F.count("*").cast("double").alias("ln"), dsum("l_quantity").alias("qsum"), (dsum("l_quantity") / F.count("*")).alias("qavg"), F.max("l_quantity").cast("double").alias("qmax"),
         dsum("l_extendedprice").alias("esum"), (dsum("l_extendedprice") / F.count("*")).alias("eavg"), F.max("l_extendedprice").alias("emax"), (dsum("l_discount") / F.count("*")).alias("davg"), F.min("l_discount").alias("dmin"), F.max("l_discount").alias("dmax"),
-        (dsum("l_tax") / F.count("*")).alias("tavg"), F.max("l_tax").alias("tmax"), F.countDistinct("l_partkey").cast("double").alias("np"), F.countDistinct("l_suppkey").cast("double").alias("ns"), F.countDistinct("p_brand").cast("double").alias("nb"))
+        (dsum("l_tax") / F.count("*")).alias("tavg"), F.max("l_tax").alias("tmax"), distinct("l_partkey").alias("np"), distinct("l_suppkey").alias("ns"), distinct("p_brand").alias("nb"))
     dims = table(spark, d, "nation").join(table(spark, d, "region"), F.col("n_regionkey") == F.col("r_regionkey")).select("n_nationkey", "r_name")
     base = table(spark, d, "customer").join(F.broadcast(dims), F.col("c_nationkey") == F.col("n_nationkey"), "left").join(orders, "c_custkey", "left").join(items, "c_custkey", "left")
     one = [(F.col("c_mktsegment") == s).cast("double") for s in segments] + [(F.col("r_name") == r).cast("double") for r in regions]
@@ -55,9 +62,12 @@ def target(spark: SparkSession, d: str) -> DataFrame:
     return table(spark, d, "customer").select("c_custkey", (F.ntile(3).over(W.orderBy("c_acctbal", "c_custkey")) - 1).cast("long").alias("class"))
 
 
-def scaled(spark: SparkSession, d: str) -> DataFrame:
-    """c_custkey and f: array of features scaled to [0, 1] and cut to sixteenths, so that sums of products are exact."""
-    raw = features(spark, d)
+def scaled(spark: SparkSession, d: str, keep: Callable[[DataFrame], DataFrame] = lambda df: df) -> DataFrame:
+    """c_custkey and f: array of features scaled to [0, 1] and cut to sixteenths, so that sums of products are exact.
+
+    ``keep`` may write the unscaled features, which are read twice.
+    """
+    raw = keep(features(spark, d))
     names = [c for c in raw.columns if c != "c_custkey"]
     bounds = raw.agg(*[F.min(c).alias(f"lo_{c}") for c in names], *[F.max(c).alias(f"hi_{c}") for c in names])
     both = raw.join(F.broadcast(bounds), how="cross")  # one row
