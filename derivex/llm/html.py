@@ -11,8 +11,8 @@ that do not align fall back on their body.
 
 Defined results: null or empty html gives the empty text; pages without a host form one host; hosts with under three different
 pages have no template; rows that repeat are extracted alike and count once for the template; an empty table gives an empty
-result; further columns are ignored.  Sibling lists whose product exceeds ``DP_CELLS`` are aligned in order of first fit instead
-of optimally, and elements nested more than ``MAX_DEPTH`` deep are laid out at that depth.
+result; further columns are ignored.  Sibling lists whose product exceeds ``DP_CELLS`` are aligned by the
+same rule in another form, row by row; elements nested more than ``MAX_DEPTH`` deep are laid out at that depth.
 """
 
 from __future__ import annotations
@@ -23,6 +23,7 @@ import re
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
+import numpy as np
 import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -191,12 +192,7 @@ def simple_tree_matching(a: Fold, b: Fold, pairs: list[tuple[int, int]] | None =
     if not n or not m:
         return 1
     if n * m > DP_CELLS:
-        total, j = 1, 0
-        for x in a.children:
-            k = next((k for k in range(j, m) if b.children[k].label == x.label), None)
-            if k is not None:
-                total, j = total + simple_tree_matching(x, b.children[k], pairs), k + 1
-        return total
+        return 1 + _wide_matching(a.children, b.children, pairs)
     best = [[0] * (m + 1) for _ in range(n + 1)]
     own = [[0] * m for _ in range(n)]
     for i, x in enumerate(a.children):
@@ -218,6 +214,57 @@ def simple_tree_matching(a: Fold, b: Fold, pairs: list[tuple[int, int]] | None =
     return 1 + best[n][m]
 
 
+def _wide_matching(a: list[Fold], b: list[Fold], pairs: list[tuple[int, int]] | None) -> int:
+    """The same matching of long sibling lists, row by row: equal subtrees are compared once, and of the table's rows every
+    root of their number is kept, from which the way back computes the rows between again."""
+    kinds: dict[tuple, int] = {}
+
+    def kind(x: Fold) -> int:
+        return kinds.setdefault((x.label, *map(kind, x.children)), len(kinds))
+
+    kind_a, kind_b = [kind(x) for x in a], [kind(x) for x in b]
+    first_of, at = np.unique(np.array(kind_b), return_index=True, return_inverse=True)[1:]
+    known: dict[int, np.ndarray] = {}
+
+    def weights(i: int) -> np.ndarray:
+        if kind_a[i] not in known:
+            known[kind_a[i]] = np.array([simple_tree_matching(a[i], b[j]) if a[i].label == b[j].label else 0 for j in first_of], np.int32)
+        return known[kind_a[i]][at]
+
+    def following(row: np.ndarray, i: int) -> np.ndarray:
+        return np.append(np.int32(0), np.maximum.accumulate(np.maximum(row[1:], row[:-1] + weights(i)))).astype(np.int32)
+
+    n, m = len(a), len(b)
+    step = max(1, int(n**0.5))
+    row, kept = np.zeros(m + 1, np.int32), []
+    for i in range(n):
+        if i % step == 0:
+            kept.append(row)
+        row = following(row, i)
+    if pairs is not None:
+        i, j, chosen, rows, low = n, m, [], [], n
+        while i and j:
+            if i <= low:
+                low = (i - 1) // step * step
+                rows = [kept[low // step]]
+                for k in range(low, i):
+                    rows.append(following(rows[-1], k))
+                own = weights(i - 1)
+            here, above = rows[i - low], rows[i - 1 - low]
+            if own[j - 1] and here[j] == above[j - 1] + own[j - 1]:
+                chosen.append((i - 1, j - 1))
+                i, j = i - 1, j - 1
+            elif here[j] == above[j]:
+                i -= 1
+            else:
+                j -= 1
+                continue
+            own = weights(i - 1) if i else own
+        for i, j in reversed(chosen):
+            simple_tree_matching(a[i], b[j], pairs)
+    return int(row[m])
+
+
 def skeleton(page: str | None) -> str:
     """Labels, nesting and text hashes of a page's folded tree, as JSON."""
     root, _ = fold(parse(page or ""))
