@@ -15,7 +15,7 @@ def _sql(name, columns):
     return sorted(c.execute(f"SELECT {', '.join(columns)} FROM ({ORACLES[name]})").fetchall())
 
 
-@pytest.mark.parametrize("name", ["backward_trace"])
+@pytest.mark.parametrize("name", ["backward_trace", "affected_subgraph"])
 def test_graph_queries_on_orders_are_those_of_sql(spark, name):
     """Every customer or order of the given tables is in the result."""
     df = QUERIES[name](spark, SF)
