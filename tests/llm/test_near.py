@@ -90,3 +90,22 @@ def test_recall_of_pairs_between_the_threshold_and_nine_tenths(spark):
             rows += [(len(rows), " ".join(words)), (len(rows) + 1, " ".join(other))]
     got = {r.doc_id: r.class_id for r in near.near_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert sum(got[b] == a for a, b in pairs) >= 0.99 * len(pairs) and all(got[a] == a for a, _ in pairs)
+
+
+def test_copies_that_fall_short_of_the_threshold_do_not_meet_pair_by_pair(spark, monkeypatch):
+    rnd = random.Random(14)
+    base, rows = [f"w{i}" for i in range(120)], []
+    for i in range(300):  # four words of their own each: near to the base's signature, but not to each other
+        own = list(base)
+        for at in (10, 40, 70, 100):
+            own[at + rnd.randint(0, 12)] = f"own{i}.{at}"
+        rows.append((i, " ".join(own)))
+    rows += [(1000 + i, text.rsplit(" ", 1)[0]) for i, text in rows[::60]]
+    met, verify = [], near.verify
+    monkeypatch.setattr(near, "verify", lambda pairs, *rest: (met.append(pairs.count()), verify(pairs, *rest))[1])
+    got = {r.doc_id: r.class_id for r in near.near_groups(spark.createDataFrame(rows, "doc_id long, text string").repartition(3)).collect()}
+    bags = {i: bag(t) for i, t in rows}
+    alike = {(i, j) for i in bags for j in bags if i < j and similarity(bags[i], bags[j]) >= 0.8}
+    assert {(i, 1000 + i) for i in range(0, 300, 60)} <= alike
+    assert all(got[i] == got[j] for i, j in alike)
+    assert sum(met) < 15 * len(rows), met
