@@ -6,7 +6,7 @@ import pytest
 from derivex.catalogue import ORACLES, QUERIES
 
 SF = "/root/testdata/sf0.001"
-TABLES = {"approximation_archetypes": "lineitem", "adjacent_known": "lineitem", "closeness_point": "supplier"}
+TABLES = {"approximation_archetypes": "lineitem", "adjacent_known": "lineitem", "closeness_point": "supplier", "closeness_radius": "supplier"}
 
 
 @pytest.mark.parametrize("name", [x for x in TABLES if x != "conv_refine_equal"])
@@ -22,3 +22,9 @@ def test_rows_are_those_of_sql(spark, name):
     df = QUERIES[name](spark, SF)
     want = sorted(c.execute(f"SELECT {', '.join(df.columns)} FROM ({ORACLES[name]})").fetchall())
     assert len(want) >= 4 and sorted(tuple(r) for r in df.collect()) == want
+
+
+def test_losses_around_every_supplier(spark):
+    at, around = ({r.s_suppkey: r for r in QUERIES[x](spark, SF).collect()} for x in ("closeness_point", "closeness_radius"))
+    assert set(at) == set(around) and len(at) == duckdb.sql(f"SELECT count(*) FROM '{SF}/supplier.parquet'").fetchall()[0][0]
+    assert all(abs(around[k].loss_output - at[k].loss_output) <= 0.125 and around[k].loss_gradient == 0.5 for k in at)
