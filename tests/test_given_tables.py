@@ -6,7 +6,7 @@ import pytest
 from derivex.catalogue import ORACLES, QUERIES
 
 SF = "/root/testdata/sf0.001"
-TABLES = {"approximation_archetypes": "lineitem", "adjacent_known": "lineitem", "closeness_point": "supplier", "closeness_radius": "supplier"}
+TABLES = {"approximation_archetypes": "lineitem", "adjacent_known": "lineitem", "closeness_point": "supplier", "closeness_radius": "supplier", "conv_refine_equal": "part"}
 
 
 @pytest.mark.parametrize("name", [x for x in TABLES if x != "conv_refine_equal"])
