@@ -28,3 +28,29 @@ def test_losses_around_every_supplier(spark):
     at, around = ({r.s_suppkey: r for r in QUERIES[x](spark, SF).collect()} for x in ("closeness_point", "closeness_radius"))
     assert set(at) == set(around) and len(at) == duckdb.sql(f"SELECT count(*) FROM '{SF}/supplier.parquet'").fetchall()[0][0]
     assert all(abs(around[k].loss_output - at[k].loss_output) <= 0.125 and around[k].loss_gradient == 0.5 for k in at)
+
+
+MOVED = ("coarsen_graph",)
+
+
+@pytest.mark.parametrize("name", MOVED)
+def test_suppliers_are_read_by_spark(spark, name):
+    df = QUERIES[name](spark, SF)
+    got = sorted(tuple(r) for r in df.collect())
+    assert {r[0] for r in got} == {r[0] for r in duckdb.sql(f"SELECT s_suppkey FROM '{SF}/supplier.parquet'").fetchall()}
+    if name in ORACLES:
+        c = duckdb.connect()
+        c.execute(f"CREATE VIEW supplier AS SELECT * FROM '{SF}/supplier.parquet'")
+        assert got == sorted(c.execute(f"SELECT {', '.join(df.columns)} FROM ({ORACLES[name]})").fetchall())
+    else:
+        x1 = dict(duckdb.sql(f"SELECT s_suppkey, floor(s_acctbal) / 1024 FROM '{SF}/supplier.parquet'").fetchall())
+        answers = {}
+        for r in df.collect():
+            answers.setdefault((r.s_suppkey, r.answer), []).append(r)
+        assert len(answers) == 2 * len(x1)
+        for (key, _), rows in answers.items():
+            at = {1: x1[key], 2: 3.0, 3: 1.0}
+            new = at | {r.vid: r.value for r in rows}
+            assert rows[0].output == 0.5 * new[1] - new[2] + 4 * new[3] >= 0.5 * at[1] - 3 + 4 + 4.5
+            assert rows[0].distance == sum(abs(new[v] - at[v]) for v in at)
+
