@@ -30,7 +30,7 @@ def test_losses_around_every_supplier(spark):
     assert all(abs(around[k].loss_output - at[k].loss_output) <= 0.125 and around[k].loss_gradient == 0.5 for k in at)
 
 
-MOVED = ("coarsen_graph",)
+MOVED = ("coarsen_graph", "counterfactual_search")
 
 
 @pytest.mark.parametrize("name", MOVED)
@@ -54,3 +54,11 @@ def test_suppliers_are_read_by_spark(spark, name):
             assert rows[0].output == 0.5 * new[1] - new[2] + 4 * new[3] >= 0.5 * at[1] - 3 + 4 + 4.5
             assert rows[0].distance == sum(abs(new[v] - at[v]) for v in at)
 
+
+def test_search_in_a_task_is_the_search_over_a_graph(spark):
+    from derivex.explain import methods
+    from derivex.workloads import toys
+
+    g, out = toys.two_output(spark), toys.out(spark)
+    want = [(i, f, d, v, y) for i, (f, d, c) in enumerate(methods.counterfactual(g, out, target=6.5, max_changes=3, engine="local")) for v, y in sorted(c.items())]
+    assert [tuple(r)[1:] for r in methods.counterfactual_graphs(g, out, rise=4.5, max_changes=3).orderBy("answer", "vid").collect()] == want
