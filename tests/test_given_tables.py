@@ -30,7 +30,7 @@ def test_losses_around_every_supplier(spark):
     assert all(abs(around[k].loss_output - at[k].loss_output) <= 0.125 and around[k].loss_gradient == 0.5 for k in at)
 
 
-MOVED = ("coarsen_graph", "counterfactual_search")
+MOVED = ("coarsen_graph", "counterfactual_search", "counterfactual_check")
 
 
 @pytest.mark.parametrize("name", MOVED)
