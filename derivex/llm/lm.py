@@ -9,8 +9,11 @@ the background all documents; every row counts in either.  The score of a docume
 model less that under the background model; lower is closer to the target.
 
 The model is two tables of counts, of words and of bigrams.  Up to ``MODEL_ROWS`` bigrams, counted first, are sent to the workers,
-in up to ``SHARDS`` passes of a part of the keys each; a larger model is joined to the documents' bigrams.  All ways give the same
-sums.  Words and bigrams are told by 63-bit hashes.
+in up to ``SHARDS`` passes of a part of the keys each; a larger model stays in parts, and the documents' distinct words and bigrams
+are sent to the parts and answered there.  All ways give the same sums.  Words and bigrams are told by 63-bit hashes.
+
+Keys are shuffled as packed blocks, not as rows: a worker sorts the distinct keys of its texts, cuts them into the ranges of the
+parts and writes the differences, which take half the bytes of the keys.
 
 Defined results: null and empty texts have no tokens and score 0; labels without doc_id or quality are ignored; without target
 documents both models are the background, and all scores are 0; rows that repeat count each time and score alike; empty tables
@@ -25,6 +28,9 @@ from functools import reduce
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.ipc  # noqa: F401  (pa.ipc)
+import zstandard
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -41,6 +47,10 @@ MODEL_ROWS, SHARDS = 4_000_000, 4
 BROADCAST_IDS = 1_000_000
 #: Tokens whose counts a worker adds up before it hands them on.
 FLUSH_TOKENS = 700_000
+#: Bytes of text for each part (range of keys) of the counts: about a million and a half keys come to it.
+PART_BYTES = 6 << 20
+#: Bytes of text that ask for their counts together (one text may have more).
+CHUNK_BYTES = 4 << 20
 
 #: What stands before a text's first word.
 START = 2
@@ -61,34 +71,82 @@ def _pair_keys(before: np.ndarray, own: np.ndarray) -> np.ndarray:
     return mix(before * np.uint64(BASE) + own) | np.uint64(1)
 
 
+def _packed(keys: np.ndarray, *counts: np.ndarray) -> bytes:
+    """Ascending keys, and counts of 32 bits beside them, as zstandard blocks of byte planes of the keys' differences and the counts."""
+    steps = keys.copy()
+    steps[1:] -= keys[:-1]
+    planes = [np.ascontiguousarray(x.view(np.uint8).reshape(len(keys), -1).T) for x in (steps, *(np.minimum(c, 0xFFFFFFFF).astype(np.uint32) for c in counts))]
+    return zstandard.ZstdCompressor(level=1).compress(b"".join(x.tobytes() for x in planes))
+
+
+def _unpacked(blob: bytes, counts: int) -> tuple[np.ndarray, ...]:
+    data = np.frombuffer(zstandard.ZstdDecompressor().decompress(blob), np.uint8)
+    n = len(data) // (8 + 4 * counts)
+    wide = lambda x, kind: np.ascontiguousarray(x.reshape(-1, n).T).view(kind).ravel()
+    return np.cumsum(wide(data[: 8 * n], np.uint64), dtype=np.uint64), *(wide(data[(8 + 4 * i) * n : (12 + 4 * i) * n], np.uint32) for i in range(counts))
+
+
+def _cut(keys: np.ndarray, parts: int) -> tuple[np.ndarray, np.ndarray]:
+    """Bounds of the parts of ascending keys, and the parts that have some."""
+    lowest = ((np.arange(parts, dtype=np.uint64) << np.uint64(32)) + np.uint64(parts - 1)) // np.uint64(parts)
+    at = np.append(np.searchsorted(keys >> np.uint64(32), lowest), len(keys))
+    return at, np.flatnonzero(at[1:] > at[:-1])
+
+
 def _summed(keys: np.ndarray, good: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """First place, all rows and good rows of each distinct key."""
-    _, first, at = np.unique(keys, return_index=True, return_inverse=True)
-    return first, np.bincount(at[good], minlength=len(first)), np.bincount(at, minlength=len(first))
+    """Distinct keys in order, and how often they occur in good rows and in all."""
+    order = np.argsort(keys)
+    ordered = keys[order]
+    first = np.flatnonzero(np.append(True, ordered[1:] != ordered[:-1])) if len(keys) else order
+    return ordered[first], np.add.reduceat(good[order].astype(np.int64), first) if len(keys) else order, np.diff(np.append(first, len(keys)))
 
 
-def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Partial counts (key, both) of bigrams and of words, START among these: target in the upper, background in the lower half."""
-    held: list[tuple[np.ndarray, ...]] = []
+def _counter(parts: int):
+    """Partial counts of words, START among these, and of bigrams: packed blocks of key, target, background for each part."""
 
-    def rows(keys: np.ndarray, good: np.ndarray) -> pa.RecordBatch:
-        first, t, b = _summed(keys, good)
-        return pa.RecordBatch.from_arrays([pa.array(keys[first].view(np.int64)), pa.array(t.astype(np.int64) << 32 | b)], names=["key", "both"])
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[tuple[np.ndarray, ...]] = []
+
+        def out() -> pa.RecordBatch:
+            own, before, good, starts = (np.concatenate(x) for x in zip(*held))
+            held.clear()
+            # words come again and again, and are added up apart before the two lists are put in order together
+            both = [np.concatenate(x) for x in zip(_summed(_pair_keys(before, own), good), _summed(np.concatenate([own, np.full(len(starts), START, np.uint64)]), np.concatenate([good, starts])))]
+            order = np.argsort(both[0], kind="stable")
+            keys, target, background = (x[order] for x in both)
+            at, some = _cut(keys, parts)
+            return pa.RecordBatch.from_arrays([pa.array(some.astype(np.int32)), pa.array([_packed(*(x[at[p] : at[p + 1]] for x in (keys, target, background))) for p in some.tolist()], pa.binary())], names=["part", "block"])
 
-    def out() -> Iterator[pa.RecordBatch]:
-        own, before, good, starts = (np.concatenate(x) for x in zip(*held))
-        held.clear()
-        yield rows(_pair_keys(before, own), good)
-        yield rows(np.concatenate([own, np.full(len(starts), START, np.uint64)]), np.concatenate([good, starts]))
+        for batch, texts in blocks(batches, "text", 1 << 20):
+            own, before, counts = _tokens(texts)
+            good = np.array([bool(x) for x in batch.column(batch.schema.get_field_index("good")).to_pylist()], bool)
+            held.append((own, before, np.repeat(good, counts), good[counts > 0]))
+            if sum(len(x[0]) for x in held) > FLUSH_TOKENS:
+                yield out()
+        if held:
+            yield out()
 
-    for batch, texts in blocks(batches, "text", 1 << 20):
-        own, before, counts = _tokens(texts)
-        good = np.array([bool(x) for x in batch.column(batch.schema.get_field_index("good")).to_pylist()], bool)
-        held.append((own, before, np.repeat(good, counts), good[counts > 0]))
-        if sum(len(x[0]) for x in held) > FLUSH_TOKENS:
-            yield from out()
-    if held:
-        yield from out()
+    return run
+
+
+def _add_up(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Counts of a part's keys.  Words under ``LEAST`` are summed in one row without key, and bigrams under it are not in the model."""
+    found = [_unpacked(x, 2) for batch in batches for x in batch.column(batch.schema.get_field_index("block")).to_pylist()]
+    if not found:
+        return
+    keys, target, background = (np.concatenate(x) for x in zip(*found))
+    del found
+    order = np.argsort(keys)
+    keys = keys[order]
+    first = np.flatnonzero(np.append(True, keys[1:] != keys[:-1]))
+    target, background = (np.add.reduceat(x[order], first, dtype=np.int64) for x in (target, background))
+    keys, order = keys[first], None
+    is_word, rare = keys & np.uint64(1) == 0, (background < LEAST) & (keys != START)
+    for at in range(0, len(keys), 1 << 18):
+        kept = np.flatnonzero(~rare[at : at + (1 << 18)]) + at
+        yield pa.RecordBatch.from_arrays([pa.array(keys[kept].view(np.int64)), pa.array(is_word[kept]), pa.array(target[kept]), pa.array(background[kept])], names=["key", "is_word", "target", "background"])
+    few = rare & is_word
+    yield pa.RecordBatch.from_arrays([pa.array([None], pa.int64()), pa.array([True]), pa.array([int(target[few].sum())]), pa.array([int(background[few].sum())])], names=["key", "is_word", "target", "background"])
 
 
 @dataclass(frozen=True)
@@ -115,22 +173,25 @@ def _counted(docs: DataFrame, labels: DataFrame, holdout: int) -> DataFrame:
         good = good.where(F.pmod(F.xxhash64("doc_id"), F.lit(holdout)) != 0)
     good = stash(good)
     flagged = slim.join(checked_broadcast(good, good.count(), BROADCAST_IDS), "doc_id", "left").select("text", F.coalesce("good", F.lit(False)).alias("good"))
-    # the workers have added up each key once per FLUSH_TOKENS, so no key is hot; adding up again before the shuffle saves nothing
-    partial = flagged.mapInArrow(_count, "key long, both long").repartition("key")
-    halves = (F.sum(F.call_function("shiftright", F.col("both"), F.lit(32))).alias("target"), F.sum(F.col("both").bitwiseAND(0xFFFFFFFF)).alias("background"))
-    is_word = (F.col("key").bitwiseAND(1) == 0).alias("is_word")
-    return partial.groupBy("key").agg(*halves).select("key", is_word, "target", "background").where((F.col("background") >= LEAST) | F.col("is_word"))
+    # a key comes once per FLUSH_TOKENS, so no part is hot
+    parts = _parts(slim)
+    blocks_ = flagged.mapInArrow(_counter(parts), "part int, block binary").repartitionById(parts, "part")
+    return blocks_.mapInArrow(_add_up, "key long, is_word boolean, target long, background long")
+
+
+def _parts(texts: DataFrame) -> int:
+    return max(1, -(-(texts.agg(F.sum(F.octet_length("text"))).first()[0] or 0) // PART_BYTES))
 
 
 def fit(docs: DataFrame, labels: DataFrame, holdout: int = 0) -> Model:
     """Train both models over all rows.  With ``holdout`` = n, good documents whose hash falls on 0 of n are left out of the target, for measuring."""
     counted = stash(_counted(docs, labels, holdout))
-    rare = F.col("background") < LEAST
-    n = counted.agg(*[F.sum(F.when(F.col("is_word") & (F.col("key") != START), F.col(c))).alias(c) for c in ("target", "background")], F.count_if(F.col("is_word") & ~rare & (F.col("key") != START)).alias("known"),
-                    *[F.sum(F.when(F.col("is_word") & rare & (F.col("key") != START), F.col(c))).alias(f"rare_{c}") for c in ("target", "background")], F.count_if(~F.col("is_word")).alias("rows")).first()
+    rare, word = F.col("key").isNull(), F.col("is_word") & (F.col("key").isNull() | (F.col("key") != START))
+    n = counted.agg(*[F.sum(F.when(word, F.col(c))).alias(c) for c in ("target", "background")], F.count_if(word & ~rare).alias("known"),
+                    *[F.sum(F.when(rare, F.col(c))).alias(f"rare_{c}") for c in ("target", "background")], F.count_if(~F.col("is_word")).alias("rows")).first()
     target = "target" if n["target"] else "background"
-    rows = counted.select("is_word", "key", F.col(target).alias("target"), "background")
-    words = rows.where(F.col("is_word") & (~rare | (F.col("key") == START))).drop("is_word")
+    rows = counted.where(~rare).select("is_word", "key", F.col(target).alias("target"), "background")
+    words = rows.where("is_word").drop("is_word")
     return Model(words, rows.where(~F.col("is_word")).drop("is_word"), n["rows"] or 0, (n[target] or 1, n["background"] or 1), (n[f"rare_{target}"] or 0, n["rare_background"] or 0), (n["known"] or 0) + 1)
 
 
@@ -175,6 +236,13 @@ def _means(sums: DataFrame) -> DataFrame:
     return sums.select("doc_id", "n_tokens", mean("t").alias("loss_target"), mean("b").alias("loss_background")).withColumn("score", F.round(F.col("loss_target") - F.col("loss_background"), 7))
 
 
+def _losses(of_pair: np.ndarray, of_word: np.ndarray, seen: np.ndarray, share: float, total: int, size: int) -> np.ndarray:
+    """Losses of tokens by the counts of their bigram, their word (-1: the unknown one) and the word before."""
+    unigram = np.where(of_word >= 0, (of_word / total + SMOOTHING / size) / (1 + SMOOTHING), share)
+    both = BIGRAM_SHARE * np.minimum(of_pair / np.maximum(seen, 1), 1.0) + (1 - BIGRAM_SHARE) * unigram
+    return -np.log(np.where(seen > 0, both, unigram))
+
+
 def _scorer(sent, shard: int, shards: int, shares: list[float], totals: tuple[int, int], size: int):
     def find(keys: np.ndarray, wanted: np.ndarray) -> np.ndarray:
         """Places of the wanted keys, or -1; the distinct ones are looked up in order, as neighbours are near in the table."""
@@ -197,54 +265,167 @@ def _scorer(sent, shard: int, shards: int, shares: list[float], totals: tuple[in
             sums = []
             for side in (0, 1):
                 of_word, of_pair = word_table[side + 1], pair_table[side + 1]
-                unigram = np.where(w >= 0, (of_word[w] / totals[side] + SMOOTHING / size) / (1 + SMOOTHING), shares[side])
-                seen = of_word[c]
-                both = BIGRAM_SHARE * np.minimum(of_pair[p] / np.maximum(seen, 1), 1.0) + (1 - BIGRAM_SHARE) * unigram
-                sums.append(np.bincount(doc, -np.log(np.where(seen > 0, both, unigram)), len(texts)))
+                sums.append(np.bincount(doc, _losses(of_pair[p], np.where(w >= 0, of_word[w], -1), of_word[c], shares[side], totals[side], size), len(texts)))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(batch.schema.get_field_index("h")), pa.array(counts), *map(pa.array, sums)], names=["doc_id", "h", "n_tokens", "t", "b"])
 
     return run
 
 
-def _document_pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(row, before, word, key, n): how often each bigram occurs in a text."""
+def _chunks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(chunk, body): ids and texts that ask for their counts together, as one compressed Arrow stream."""
+    press, number, held, size = zstandard.ZstdCompressor(level=3), 0, [], 0
+
+    def out() -> pa.RecordBatch:
+        nonlocal number, size
+        sink = pa.BufferOutputStream()
+        with pa.ipc.new_stream(sink, held[0].schema) as stream:
+            for x in held:
+                stream.write_batch(x)
+        row = pa.RecordBatch.from_arrays([pa.array([TaskContext.get().partitionId() << 32 | number]), pa.array([press.compress(sink.getvalue())], pa.binary())], names=["chunk", "body"])
+        held.clear()
+        number, size = number + 1, 0
+        return row
+
     for batch, texts in blocks(batches, "text", 1 << 20):
+        held.append(batch)
+        size += sum(map(len, texts))
+        if size >= CHUNK_BYTES:
+            yield out()
+    if held:
+        yield out()
+
+
+def _body(data: bytes) -> tuple[list, list[str]]:
+    """Ids and texts of a chunk."""
+    whole = pa.ipc.open_stream(zstandard.ZstdDecompressor().decompress(data)).read_all()
+    return whole.column("doc_id"), [x or "" for x in whole.column("text").to_pylist()]
+
+
+def _asked(own: np.ndarray, before: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Distinct keys of bigrams, words and START in order, and which of them each token's bigram and word are."""
+    pairs, pair_at = np.unique(_pair_keys(before, own), return_inverse=True)
+    some, word_at = np.unique(np.append(own, np.uint64(START)), return_inverse=True)
+    keys = np.concatenate([pairs, some])
+    order = np.argsort(keys)
+    place = np.empty(len(keys), np.int64)
+    place[order] = np.arange(len(keys))
+    return keys[order], place[pair_at], place[len(pairs) + word_at]
+
+
+def _ask(parts: int):
+    """(part, chunk, block): the keys a chunk asks for, packed for each part."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for chunk, data in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+                own, before, _ = _tokens(_body(data)[1])
+                keys = _asked(own, before)[0]
+                at, some = _cut(keys, parts)
+                yield pa.RecordBatch.from_arrays([pa.array(some.astype(np.int32)), pa.array(np.full(len(some), chunk)), pa.array([_packed(keys[at[p] : at[p + 1]]) for p in some.tolist()], pa.binary())], names=["part", "chunk", "block"])
+
+    return run
+
+
+def _model_blocks(parts: int):
+    """(part, chunk, block): the model's keys and counts, packed for each part; they have no chunk."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+
+        def out() -> pa.RecordBatch:
+            got = pa.Table.from_batches(held)
+            held.clear()
+            key, target, background = (got.column(c).to_numpy() for c in ("key", "target", "background"))
+            order = np.argsort(key.view(np.uint64))
+            keys, target, background = key.view(np.uint64)[order], target[order], background[order]
+            at, some = _cut(keys, parts)
+            return pa.RecordBatch.from_arrays([pa.array(some.astype(np.int32)), pa.nulls(len(some), pa.int64()), pa.array([_packed(*(x[at[p] : at[p + 1]] for x in (keys, target, background))) for p in some.tolist()], pa.binary())], names=["part", "chunk", "block"])
+
+        for batch in batches:
+            held.append(batch)
+            if sum(map(len, held)) >= FLUSH_TOKENS:
+                yield out()
+        if held:
+            yield out()
+
+    return run
+
+
+def _answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(chunk, part, block): target and background counts of the keys that a chunk asked of this part, in their order."""
+    model, asks = [], []
+    for batch in batches:
+        for part, chunk, block in zip(*(batch.column(batch.schema.get_field_index(c)).to_pylist() for c in ("part", "chunk", "block"))):
+            if chunk is None:
+                model.append(_unpacked(block, 2))
+            else:
+                asks.append((chunk, part, block))
+    keys, target, background = (np.concatenate(x) for x in zip(*model)) if model else (np.zeros(0, np.uint64), *[np.zeros(0, np.uint32)] * 2)
+    model = None
+    order = np.argsort(keys)
+    keys, target, background = keys[order], np.append(target[order], np.uint32(0)), np.append(background[order], np.uint32(0))
+    press = zstandard.ZstdCompressor(level=3)
+    for at in range(0, len(asks), 100):
+        out = []
+        for _, _, block in asks[at : at + 100]:
+            wanted = _unpacked(block, 0)[0]
+            place = np.searchsorted(keys, wanted)
+            if len(keys):
+                place[keys[np.minimum(place, len(keys) - 1)] != wanted] = -1  # the zero past the end
+            out.append(press.compress(b"".join(np.ascontiguousarray(x[place].view(np.uint8).reshape(-1, 4).T).tobytes() for x in (target, background))))
+        yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in asks[at : at + 100]]), pa.array([x[1] for x in asks[at : at + 100]], pa.int32()), pa.array(out, pa.binary())], names=["chunk", "part", "block"])
+
+
+def _with_answers(shares: list[float], totals: tuple[int, int], size: int):
+    """Losses of the documents of chunks; a chunk's rows follow each other by part, its body (part -1) first."""
+
+    def finished(data: bytes, answers: list[bytes]) -> pa.RecordBatch:
+        ids, texts = _body(data)
         own, before, counts = _tokens(texts)
-        key, owner = _pair_keys(before, own), np.repeat(np.arange(len(texts)), counts)
-        rows = batch.column(batch.schema.get_field_index("row")).to_numpy()
-        order = np.lexsort((key, owner))
-        new = np.ones(len(order), bool)
-        new[1:] = (key[order][1:] != key[order][:-1]) | (owner[order][1:] != owner[order][:-1])
-        first = np.flatnonzero(new)
-        at = order[first]
-        yield pa.RecordBatch.from_arrays([pa.array(rows[owner[at]]), *(pa.array(x[at].view(np.int64)) for x in (before, own, key)), pa.array(np.diff(np.append(first, len(order))))], names=["row", "before", "word", "key", "n"])
+        _, pair_at, word_at = _asked(own, before)
+        start, word_at = word_at[-1], word_at[:-1]
+        before_at = np.append(start, word_at[:-1])[: len(own)]
+        before_at[before == START] = start
+        unpack = zstandard.ZstdDecompressor().decompress
+        sides = [np.frombuffer(unpack(x), np.uint8).reshape(2, 4, -1) for x in answers]
+        doc, sums = np.repeat(np.arange(len(texts)), counts), []
+        found = [np.concatenate([np.ascontiguousarray(x[side].T).view(np.uint32).ravel() for x in sides] or [np.zeros(0, np.uint32)]) for side in (0, 1)]
+        known = found[1][word_at] > 0
+        for side in (0, 1):
+            losses = _losses(found[side][pair_at], np.where(known, found[side][word_at].astype(np.int64), -1), found[side][before_at], shares[side], totals[side], size)
+            sums.append(np.bincount(doc, losses, len(texts)))
+        return pa.RecordBatch.from_arrays([pa.concat_arrays(ids.chunks), pa.array(counts), *map(pa.array, sums)], names=["doc_id", "n_tokens", "t", "b"])
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        body, answers = None, []
+        for batch in batches:
+            for part, block in zip(batch.column(batch.schema.get_field_index("part")).to_pylist(), batch.column(batch.schema.get_field_index("block")).to_pylist()):
+                if part < 0:
+                    if body is not None:
+                        yield finished(body, answers)
+                    body, answers = block, []
+                else:
+                    answers.append(block)
+        if body is not None:
+            yield finished(body, answers)
 
-def _count_tokens(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch, texts in blocks(batches, "text"):
-        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(batch.schema.get_field_index("row")), pa.array(words(texts)[1])], names=["doc_id", "row", "n_tokens"])
+    return run
 
 
 def _joined_scores(docs: DataFrame, model: Model) -> DataFrame:
-    """Scores by a model of any size: the documents' bigrams are joined to the counts and summed per document.
+    """Scores by a model of any size: chunks of documents ask the parts of the model for the counts of their keys.
 
-    A bigram has one row per document at most; AQE splits what is hot in the joins.  Rows are told by a number of their own, fixed
-    by being written.
+    Keys are asked for once per chunk, so no part is hot; the answers go back in the keys' order and name no key.  Chunks are
+    fixed by being written.
     """
-    rows = stash(docs.withColumn("row", F.monotonically_increasing_id()))
-    named = lambda df, key, prefix: df.select(F.col("key").alias(key), F.col("target").alias(f"{prefix}0"), F.col("background").alias(f"{prefix}1"))
-    held = rows.mapInArrow(_document_pairs, "row long, before long, word long, key long, n long")
-    joined = held.join(named(model.pairs, "key", "pair"), "key", "left").join(named(model.words, "word", "word"), "word", "left").join(named(model.words, "before", "before"), "before", "left")
-
-    def loss(side: int):
-        unigram = F.coalesce(model.flat(F.col(f"word{side}"), side), F.lit(float(model.flat(model.rare[side], side))))
-        seen = F.coalesce(f"before{side}", F.lit(0))
-        both = BIGRAM_SHARE * F.least(F.coalesce(f"pair{side}", F.lit(0)) / F.greatest(seen, F.lit(1)), F.lit(1.0)) + (1 - BIGRAM_SHARE) * unigram
-        return F.sum(-F.col("n") * F.log(F.when(seen > 0, both).otherwise(unigram)))
-
-    sums = joined.groupBy("row").agg(loss(0).alias("t"), loss(1).alias("b"))
-    counted = rows.mapInArrow(_count_tokens, "doc_id long, row long, n_tokens long").join(sums, "row", "left")
-    return _means(counted)
+    parts = _parts(docs)
+    chunks = stash(docs.mapInArrow(_chunks, "chunk long, body binary"))
+    kind = "part int, chunk long, block binary"
+    asks = chunks.mapInArrow(_ask(parts), kind).union(model.pairs.union(model.words).mapInArrow(_model_blocks(parts), kind))
+    answers = stash(asks.repartitionById(parts, "part").mapInArrow(_answer, "chunk long, part int, block binary"))
+    rows = chunks.select("chunk", F.lit(-1).alias("part"), F.col("body").alias("block")).union(answers).repartition("chunk").sortWithinPartitions("chunk", "part")
+    shares = [float(model.flat(np.float64(x), side)) for side, x in enumerate(model.rare)]
+    return _means(rows.mapInArrow(_with_answers(shares, model.totals, model.size), "doc_id long, n_tokens long, t double, b double"))
 
 
 def score(docs: DataFrame, model: Model, model_rows: int = MODEL_ROWS, shards: int = SHARDS) -> DataFrame:
